@@ -9,16 +9,21 @@ from __future__ import annotations
 
 import os
 import re
+from array import array
 from itertools import chain
 
 import numpy as np
 
-_ODD_SPACE = re.compile(r"\s\s|^\s|\s$")
 _SAFE_CUT = re.compile(r"(?<=\S)(?= \S)")
-WORDS_KEPT, RUNS_KEPT = 250_000, 600_000
+WORDS_KEPT, RUNS_KEPT = 500_000, 1_000_000
 _loaded: dict = {}
 
 
+def _odd_space(text: str) -> bool:
+    """False only if all white space is single spaces and line ends between other characters."""
+    return not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or "\n\n" in text or " \n" in text or "\n " in text or not text.replace("\n", "").isprintable()
+
+
 class PieceEncoder:
     """``kind``: 'byte' for byte-level BPE that joins one space to the word after it, 'word' for BPE that drops white space."""
 
@@ -37,7 +42,7 @@ class PieceEncoder:
         """Keys of ``words``: a string stands for itself after one space, a 1-tuple for itself at the start of a line."""
         if self.kind == "word":
             return text.replace("\n", " ").split(" ")
-        if _ODD_SPACE.search(text):
+        if _odd_space(text):
             first, *rest = _SAFE_CUT.split(text)
             return [(first,), *(x[1:] for x in rest)]
         out: list = []
@@ -49,41 +54,48 @@ class PieceEncoder:
             out += words
         return out
 
-    def _runs_of(self, key) -> list[str]:
-        first = isinstance(key, tuple)
-        word, lead = (key[0], "") if first else (key, " ")
-        if self.kind == "word":
-            lead = ""
-            if word.isascii():
-                word = word.lower()
-        if not word.isalpha() and word[-1:] in (".", ",") and word[:-1].isalpha():
-            return [lead + word[:-1], word[-1]]
-        return [lead + word]
-
     def _learn(self, keys: set) -> None:
-        runs_of = {k: self._runs_of(k) for k in keys}
-        if len(self.runs) > RUNS_KEPT:
-            self.runs.clear()
-        need = list(set(chain.from_iterable(runs_of.values())).difference(self.runs))
-        for at in range(0, len(need), 4096):
-            part = need[at : at + 4096]
-            for run, e in zip(part, self.lib.encode_batch_fast(part, add_special_tokens=False)):
-                self.runs[run] = np.asarray(e.ids, dtype=self.dtype).tobytes()
+        """Encode what the tables lack. A letter run with one full stop or comma behind it is two runs for any vocabulary here."""
+        lead_of, lower = (" ", False) if self.kind == "byte" else ("", True)
+        one, two = {}, {}
+        for k in keys:
+            word, lead = (k[0], "") if k.__class__ is tuple else (k, lead_of)
+            if lower and word.isascii():
+                word = word.lower()
+            if not word.isalpha() and word[-1:] in (".", ",") and word[:-1].isalpha():
+                two[k] = (lead + word[:-1], word[-1])
+            else:
+                one[k] = lead + word
         runs, words = self.runs, self.words
-        for k, parts in runs_of.items():
-            words[k] = runs[parts[0]] if len(parts) == 1 else runs[parts[0]] + runs[parts[1]]
+        if len(runs) > RUNS_KEPT:
+            runs.clear()
+        need = set(one.values())
+        need.update(chain.from_iterable(two.values()))
+        need = list(need.difference(runs))
+        code = "H" if self.dtype.itemsize == 2 else "I"
+        for at in range(0, len(need), 8192):
+            part = need[at : at + 8192]
+            runs.update(zip(part, [array(code, e.ids).tobytes() for e in self.lib.encode_batch_fast(part, add_special_tokens=False)]))
+        words.update(zip(one, map(runs.__getitem__, one.values())))
+        for k, (a, b) in two.items():
+            words[k] = runs[a] + runs[b]
 
     def encode(self, texts: list[str]):
         """Yields one id array per text."""
-        for at in range(0, len(texts), 64):
-            pieces = [self._pieces(t) for t in texts[at : at + 64]]
+        for at in range(0, len(texts), 128):
+            pieces = [self._pieces(t) for t in texts[at : at + 128]]
             if len(self.words) > WORDS_KEPT:
                 self.words.clear()
-            if new := set(chain.from_iterable(pieces)).difference(self.words):
+            ids = [list(map(self.words.get, p)) for p in pieces]
+            new: set = set()
+            for p, v in zip(pieces, ids):
+                if None in v:
+                    new.update([k for k, x in zip(p, v) if x is None])
+            if new:
                 self._learn(new)
             get = self.words.__getitem__
-            for p in pieces:
-                yield np.frombuffer(b"".join(map(get, p)), dtype=self.dtype)
+            for p, v in zip(pieces, ids):
+                yield np.frombuffer(b"".join(map(get, p) if None in v else v), dtype=self.dtype)
 
 
 def encoder(path: str, kind: str) -> PieceEncoder:
