@@ -66,7 +66,7 @@ def capped_targets(sizes: list[int], weights: list[float], total: float, most: f
     return out
 
 
-def mix(docs: DataFrame, cycle: tuple[float, ...] = CYCLE, share: float = 1.5, most: int = 2, block_words: int = 64, shard_docs: int = 20_000, seed: int = 11) -> DataFrame:
+def mix(docs: DataFrame, cycle: tuple[float, ...] = CYCLE, share: float = 1.5, most: int = 2, block_words: int = 64, shard_docs: int = 5_000, seed: int = 11) -> DataFrame:
     """Words to take of each row of ``docs(doc_id, text, source)``: ``doc_id, size, source, source_size, target, taken``.
 
     The size of a row is its number of words (null text: 0). Sources weigh ``cycle`` in code-point order, null last, and share
@@ -88,7 +88,7 @@ def mix(docs: DataFrame, cycle: tuple[float, ...] = CYCLE, share: float = 1.5, m
         "source_no int, name string, source_size long, target double, shards int",
     )
     key = F.xxhash64(F.lit(seed), "doc_id", "size")
-    # The two small tables hold a row per source and per 20,000 documents of one; Spark broadcasts them while they are small.
+    # The two small tables hold a row per source and per few thousand documents of one; Spark broadcasts them while they are small.
     placed = sized.join(sources, F.col("source").eqNullSafe(F.col("name"))).drop("name").withColumn("shard", F.pmod(key, F.col("shards")).cast("int"))
     placed = placed.withColumn("turn", F.xxhash64(F.lit(seed + 1), "doc_id", "size"))
     totals = sorted((r.source_no, r.shard, r.words) for r in placed.groupBy("source_no", "shard").agg(F.sum("size").alias("words")).collect())
