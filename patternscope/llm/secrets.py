@@ -51,7 +51,11 @@ RULES = BASE + MORE
 
 SPAN = "struct<start:bigint,turn:int,end:bigint,kind:string>"
 LEDGER = f"blob binary, scanned array<string>, spans array<{SPAN}>"
-NONE = F.expr(f"cast(array() as array<{SPAN}>)")
+
+
+def none() -> Column:
+    """No spans. A function, as columns need a running session."""
+    return F.expr(f"cast(array() as array<{SPAN}>)")
 
 
 def spans_of(text: Column, low: Column, rule: Rule, turn: int) -> Column:
@@ -69,7 +73,7 @@ def spans_of(text: Column, low: Column, rule: Rule, turn: int) -> Column:
         one = F.array(F.struct(start.alias("start"), F.lit(turn).alias("turn"), (start + s["len"]).alias("end"), F.lit(rule.kind).alias("kind")))
         return F.struct((start + s["len"]).alias("at"), F.when(s["part"] >= rule.least, F.concat(acc["out"], one)).otherwise(acc["out"]).alias("out"))
 
-    spans = F.aggregate(steps, F.struct(F.lit(0).cast("long").alias("at"), NONE.alias("out")), add, lambda acc: acc["out"])
+    spans = F.aggregate(steps, F.struct(F.lit(0).cast("long").alias("at"), none().alias("out")), add, lambda acc: acc["out"])
     maybe = F.lit(True)
     if rule.hints:
         maybe = F.lit(False)
@@ -77,7 +81,7 @@ def spans_of(text: Column, low: Column, rule: Rule, turn: int) -> Column:
             maybe = maybe | low.contains(h)
     else:
         maybe = text.rlike(rule.pattern)
-    return F.when(maybe, spans).otherwise(NONE)
+    return F.when(maybe, spans).otherwise(none())
 
 
 def read_ledger(spark: SparkSession, path: str) -> DataFrame | None:
@@ -104,7 +108,7 @@ def scan(versions: DataFrame, ledger_path: str, rules: tuple[Rule, ...] = RULES,
         known = seen.groupBy("blob").agg(F.array_distinct(F.flatten(F.collect_list("scanned"))).alias("known"))
         due = blobs.join(known, "blob", "left").withColumn("due", F.array_except(tags, F.coalesce("known", F.expr("cast(array() as array<string>)")))).filter(F.size("due") > 0)
     due = due.withColumn("low_", F.lower("text_"))
-    each = [F.when(F.array_contains("due", r.tag), spans_of(F.col("text_"), F.col("low_"), r, i)).otherwise(NONE) for i, r in enumerate(rules)]
+    each = [F.when(F.array_contains("due", r.tag), spans_of(F.col("text_"), F.col("low_"), r, i)).otherwise(none()) for i, r in enumerate(rules)]
     due.select("blob", F.col("due").alias("scanned"), F.concat(*each).alias("spans")).write.mode("append").parquet(ledger_path)
 
     # What other rules or earlier versions of these have found stays in the ledger but is not reported.
@@ -114,7 +118,7 @@ def scan(versions: DataFrame, ledger_path: str, rules: tuple[Rule, ...] = RULES,
     current = current.select("blob", F.transform(F.filter("spans", lambda s: s["kind"] == F.substring_index(F.col("tag"), "@", 1)), lambda s: F.struct(s["start"].alias("start"), turn[F.col("tag")].alias("turn"), s["end"].alias("end"), s["kind"].alias("kind"))).alias("spans"))
     findings = current.filter(F.size("spans") > 0).groupBy("blob").agg(F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"))
     paths = versions.withColumn("blob", address).drop(content)
-    return paths.join(findings, "blob", "left").withColumn("spans", F.coalesce("spans", NONE))
+    return paths.join(findings, "blob", "left").withColumn("spans", F.coalesce("spans", none()))
 
 
 def span_text(spans: Column) -> Column:
