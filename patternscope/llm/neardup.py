@@ -18,8 +18,7 @@ from pyspark.sql import functions as F
 
 from ._common import materialise
 
-SLOTS, BANDS, ROWS = 64, 16, 4  # a link of likeness 0.8 meets in no band with probability (1 - 0.8^4)^16 = 2e-4 for ROWS=4
-BLOCK = 256
+SLOTS, BLOCK = 128, 256
 _FACTOR = np.uint64(0x9E3779B97F4A7C15 | 1)
 
 
@@ -213,7 +212,16 @@ def links_between(x: _Sets, y: _Sets | None, percent: int, sure: float) -> list[
     return out
 
 
-FEATURES = "doc_id long, row_id long, n_shingles long, digest binary, bands array<long>, sig binary"
+def _spans(texts: list[str], most: int = 1_500_000):
+    """Runs of texts of at most ``most`` characters (or one longer text), so that memory does not follow the batch."""
+    at = 0
+    while at < len(texts):
+        upto, chars = at, 0
+        while upto < len(texts) and (upto == at or chars + len(texts[upto]) <= most):
+            chars += len(texts[upto])
+            upto += 1
+        yield at, upto
+        at = upto
 
 
 def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: int = 128, bands: int = 32, rows: int = 4, sure: float = 0.5, block: int = BLOCK) -> DataFrame:
@@ -232,12 +240,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
     def features(batches):
         for b in batches:
             ids, texts = b.column("doc_id").to_pylist(), [t or "" for t in b.column("text").to_pylist()]
-            at = 0
-            while at < len(texts):
-                upto, chars = at, 0
-                while upto < len(texts) and (upto == at or chars + len(texts[upto]) <= 4_000_000):
-                    chars += len(texts[upto])
-                    upto += 1
+            for at, upto in _spans(texts):
                 s, n = shingle_sets(texts[at:upto], words)
                 sig = super_minhash(s, n, slots)
                 keys = band_keys(sig, bands, rows).view(np.int64)
@@ -249,7 +252,6 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
                     [pa.array(ids[at:upto], pa.int64()), pa.array(n, pa.int64()), pa.array(digest, pa.binary()), pa.array([k if m else None for k, m in zip(keys, n)], pa.list_(pa.int64())), pa.array([x.tobytes() if m else None for x, m in zip(short, n)], pa.binary())],
                     names=["doc_id", "n_shingles", "digest", "bands", "sig"],
                 )
-                at = upto
 
     told = materialise(docs.select("doc_id", "text").mapInArrow(features, "doc_id long, n_shingles long, digest binary, bands array<long>, sig binary"), "shingles")
     # Equal sets: one representative, the smallest id.
@@ -268,10 +270,12 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
 
     def sets(batches):
         for b in batches:
-            s, n = shingle_sets([t or "" for t in b.column("text").to_pylist()], words)
-            edge = np.concatenate([[0], np.cumsum(n)])
-            blobs = pa.array([s[edge[i] : edge[i + 1]].astype("<u8").tobytes() for i in range(len(n))], pa.binary())
-            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in ("rep", "component", "blocks", "block", "sig")), blobs], names=["rep", "component", "blocks", "block", "sig", "shingles"])
+            texts = [t or "" for t in b.column("text").to_pylist()]
+            for at, upto in _spans(texts):
+                s, n = shingle_sets(texts[at:upto], words)
+                edge = np.concatenate([[0], np.cumsum(n)])
+                blobs = pa.array([s[edge[i] : edge[i + 1]].astype("<u8").tobytes() for i in range(len(n))], pa.binary())
+                yield pa.RecordBatch.from_arrays([*(b.column(c).slice(at, upto - at) for c in ("rep", "component", "blocks", "block", "sig")), blobs], names=["rep", "component", "blocks", "block", "sig", "shingles"])
 
     whole = docs.select(F.col("doc_id").alias("rep"), "text").join(members, "rep").select("rep", "text", "component", "blocks", "block", "sig")
     ready = materialise(whole.mapInArrow(sets, "rep long, component long, blocks int, block int, sig binary, shingles binary"), "member-sets")
