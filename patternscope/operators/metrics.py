@@ -20,13 +20,12 @@ def with_oer(rows: DataFrame) -> DataFrame:
 
 def support_accuracy(g: PropertyGraph, name: str, k: int = 20, measures=("density", "min_image", "fractional"), reference: str = "greedy", max_edges: int = 2) -> DataFrame:
     """Each measure's own top-k against the greedy or exact independent reference: one row per measure and pattern."""
-    spark, rows, known = g.edges.sparkSession, [], {}
-    for m in measures:
-        for s, p in mine_topk(g, k, "min_image" if m == "fractional" else m, max_edges).answers if m != "fractional" else fractional_topk(g, k, max_edges):
-            if p.code not in known:
-                known[p.code] = S.mis_exact(g, p) if reference == "exact" else S.greedy_disjoint(g, p)
-            rows.append((name, m, str(p), topology(p), float(s), known[p.code]))
-    return with_oer(spark.createDataFrame(rows, ROWS))
+    spark = g.edges.sparkSession
+    tops = [(m, s, p) for m in measures for s, p in (fractional_topk(g, k, max_edges) if m == "fractional" else mine_topk(g, k, m, max_edges).answers)]
+    unique = list({p.code: p for _, _, p in tops}.values())
+    found = S.mis_exact_many(g, unique) if reference == "exact" else S.greedy_disjoint_many(g, unique)
+    known = {p.code: n for p, n in zip(unique, found)}
+    return with_oer(spark.createDataFrame([(name, m, str(p), topology(p), float(s), known[p.code]) for m, s, p in tops], ROWS))
 
 
 def fractional_topk(g: PropertyGraph, k: int, max_edges: int) -> list[tuple[float, Pattern]]:

@@ -38,10 +38,11 @@ class Run:
 
 
 class Measure:
-    """Scores of patterns in batches, and whether the score never rises along extensions."""
+    """Scores of patterns in batches. ``options`` go to the density solver (``level``, ``solver``, ``separable``) or, where
+    ``progressive``, to the evaluation (``use_lb``, ``select``)."""
 
-    def __init__(self, g: PropertyGraph, name: str, progressive: bool = False):
-        self.g, self.name, self.progressive = g, name, progressive
+    def __init__(self, g: PropertyGraph, name: str, progressive: bool = False, options: dict | None = None):
+        self.g, self.name, self.progressive, self.options = g, name, progressive, options or {}
         self.cache: dict = {}
 
     def edge(self, row) -> float:
@@ -53,10 +54,10 @@ class Measure:
             if self.name == "fractional":
                 got = S.fractional_of(self.g, need)
             elif self.name == "density" and self.progressive:
-                got = [float(evaluate(self.g, p, int(max(tau, 0))).value) for p in need]
+                got = [float(evaluate(self.g, p, int(max(tau, 0)), **self.options).value) for p in need]
                 return [got[need.index(p)] if p in need else self.cache[p.code] for p in patterns]
             else:
-                score = S.density_of if self.name == "density" else S.min_image_of
+                score = (lambda h, p: S.density_of(h, p, **self.options)) if self.name == "density" else S.min_image_of
                 got = [float(score(h, p)) for h, p in zip(S.histograms(self.g, need), need)]
             self.cache.update((p.code, s) for p, s in zip(need, got))
         return [self.cache[p.code] for p in patterns]
@@ -72,14 +73,14 @@ def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Patter
     return [(s, from_code(p.code)) for s, p in zip(scores, ps)], pairs, by_pair
 
 
-def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 16, timeout_s: float | None = None, progressive: bool = False) -> Run:
+def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 16, timeout_s: float | None = None, progressive: bool = False, options: dict | None = None) -> Run:
     """Best-first search for the ``k`` patterns of highest support ('density', or 'min_image' as the rival top-k engine does).
 
     A child's upper bound is the least support of its parent and of its own edges. The heap's best ``batch`` entries are
     evaluated in one job per shape. ``ties='strict'`` keeps only what beats the k-th value, 'complete' also what equals it, and
     orders answers by support and code. Patterns of support 0 are no answers.
     """
-    m, run, began = Measure(g, measure, progressive), Run(), time.time()
+    m, run, began = Measure(g, measure, progressive, options), Run(), time.time()
     edges, pairs, by_pair = _edges(g, m)
     answers = sorted(((s, p) for s, p in edges if s > 0), key=lambda x: (-x[0], str(x[1])))
     if ties == "strict":

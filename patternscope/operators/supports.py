@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import density as D
 from ..graph import PropertyGraph
 from ..pattern import Pattern, automorphisms, shape
-from ..plans.match import embeddings, pattern_embeddings, shape_embeddings
+from ..plans.match import pattern_embeddings, shape_embeddings
 from ..plans.scratch import cut
 
 
@@ -115,12 +115,9 @@ def histograms(g: PropertyGraph, patterns: list[Pattern]) -> list[dict[int, int]
     """Coverage histogram of each pattern; one job for all patterns that share an unlabelled edge list. At most 2^n rows of a
     pattern reach the driver."""
     out: list[dict[int, int]] = [{} for _ in patterns]
-    groups: dict = {}
-    for i, p in enumerate(patterns):
-        groups.setdefault((p.n, p.edges), []).append(i)
-    for (n, _), places in groups.items():
+    for places in _by_shape(patterns):
         emb = pattern_embeddings(g, [patterns[i] for i in places])
-        for r in coverage_histogram(emb, "pattern_id", n).collect():
+        for r in coverage_histogram(emb, "pattern_id", patterns[places[0]].n).collect():
             out[places[r.pattern_id]][r.mask] = r.cnt
     return out
 
@@ -134,45 +131,104 @@ def density_of(hist: dict[int, int], p: Pattern, level: str = "orbit", solver: s
     return D.density_support(D.orbit_histogram(hist, p.orbits), [len(o) for o in p.orbits], solver, separable)
 
 
+def variants_of(hist: dict[int, int], p: Pattern) -> dict[str, float]:
+    """The measure and its variants from one histogram: full, mean over all groups of vertices, whole vertex set, singletons."""
+    f = {u: D.coverage(hist, u) for u in range(1, 1 << p.n)}
+    mean = sum(c / u.bit_count() for u, c in f.items()) / len(f)
+    return {"full": float(density_of(hist, p)), "average": mean, "full_set": f[(1 << p.n) - 1] / p.n, "singleton": float(min_image_of(hist, p))}
+
+
 def min_image_of(hist: dict[int, int], p: Pattern) -> int:
     return min((D.coverage(hist, 1 << v) for v in range(p.n)), default=0) if hist else 0
 
 
-def vertex_sets(g: PropertyGraph, p: Pattern) -> DataFrame:
-    """``id, vs``: distinct vertex sets of embeddings; embeddings on one set always overlap."""
-    sets = embeddings(g, p).select(F.array_sort(F.array(*(f"u{v}" for v in range(p.n)))).alias("vs")).distinct()
-    return sets.select(F.xxhash64("vs").alias("id"), "vs")
+def _by_shape(patterns: list[Pattern]):
+    """Places of the patterns that share an unlabelled edge list."""
+    groups: dict = {}
+    for i, p in enumerate(patterns):
+        groups.setdefault((p.n, p.edges), []).append(i)
+    return groups.values()
+
+
+def embedding_items(g: PropertyGraph, patterns: list[Pattern], conflict: str = "vertex") -> DataFrame:
+    """``pid, items``: what an embedding occupies, once each. Vertices sorted ('vertex'), data edges sorted ('edge'), or the
+    image of each role in order ('harmful')."""
+    out = None
+    for places in _by_shape(patterns):
+        p = patterns[places[0]]
+        emb = pattern_embeddings(g, [patterns[i] for i in places])
+        if conflict == "edge":
+            item = F.array_sort(F.array(*(F.concat_ws("-", F.least(f"u{a}", f"u{b}"), F.greatest(f"u{a}", f"u{b}")) for a, b in sorted(p.edges))))
+        else:
+            item = F.array(*(F.col(f"u{v}").cast("string") for v in range(p.n)))
+            item = F.array_sort(item) if conflict == "vertex" else item
+        at = F.array(*(F.lit(i) for i in places))[F.col("pattern_id")].alias("pid")
+        rows = emb.select(at, item.alias("items")).distinct()
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
-def greedy_disjoint(g: PropertyGraph, p: Pattern, seed: int = 0) -> int:
-    """A maximal family of disjoint embeddings in order of (conflict degree, seeded hash), chosen in parallel rounds: a set goes
-    in when it is the first at all of its vertices; what touches it goes out. Equal to the sequential scan of that order."""
-    sets = vertex_sets(g, p)
-    rows = sets.select("id", "vs", F.explode("vs").alias("v")).withColumn("here", F.count("*").over(Window.partitionBy("v")))
-    prio = F.struct(F.sum("here").alias("c"), F.xxhash64(F.lit(seed), F.col("id")).alias("h"), F.col("id"))
-    left = cut(rows.groupBy("id").agg(F.first("vs").alias("vs"), prio.alias("p")), "disjoint")
-    total = 0
+def greedy_disjoint_many(g: PropertyGraph, patterns: list[Pattern], seed: int = 0) -> list[int]:
+    """Size of a maximal family of disjoint embeddings of each pattern, in order of (conflict degree, seeded hash), chosen in
+    parallel rounds for all patterns at once: a set goes in when it is the first at all of its vertices; what touches it goes
+    out. Equal to the sequential scan of that order. Per-vertex values are aggregates joined back, which a hub cannot overload."""
+    total = [0] * len(patterns)
+    if not patterns:
+        return total
+    sets = cut(embedding_items(g, patterns).select("pid", F.xxhash64("items").alias("id"), "items"), "sets")
+    at = sets.select("pid", "id", F.explode("items").alias("v"))
+    degree = at.join(at.groupBy("pid", "v").agg(F.count("*").alias("here")), ["pid", "v"]).groupBy("pid", "id").agg(F.sum("here").alias("c"))
+    prio = F.struct(F.col("c"), F.xxhash64(F.lit(seed), F.col("id")).alias("h"), F.col("id")).alias("p")
+    left = cut(sets.join(degree, ["pid", "id"]).select("pid", "id", "items", prio), "disjoint")
     while True:
-        at = left.select("id", "p", F.explode("vs").alias("v")).withColumn("best", F.min("p").over(Window.partitionBy("v")))
-        chosen = at.groupBy("id").agg(F.min((F.col("p.id") == F.col("best.id")).cast("int")).alias("ok")).filter("ok = 1").select("id")
+        at = left.select("pid", "id", "p", F.explode("items").alias("v"))
+        best = at.groupBy("pid", "v").agg(F.min("p").alias("best"))
+        chosen = at.join(best, ["pid", "v"]).groupBy("pid", "id").agg(F.min((F.col("p.id") == F.col("best.id")).cast("int")).alias("ok")).filter("ok = 1").select("pid", "id")
         chosen = cut(chosen, "chosen")
-        n = chosen.count()
-        total += n
-        if not n:
+        got = chosen.groupBy("pid").agg(F.count("*").alias("n")).collect()  # a row per pattern
+        if not got:
             return total
-        taken = left.join(chosen, "id", "left_semi").select(F.explode("vs").alias("v")).distinct()
-        hit = left.select("id", F.explode("vs").alias("v")).join(taken, "v", "left_semi").select("id").distinct()
-        left = cut(left.join(hit, "id", "left_anti"), "disjoint")
+        for r in got:
+            total[r.pid] += r.n
+        taken = left.join(chosen, ["pid", "id"], "left_semi").select("pid", F.explode("items").alias("v")).distinct()
+        hit = at.select("pid", "id", "v").join(taken, ["pid", "v"], "left_semi").select("pid", "id").distinct()
+        left = cut(left.join(hit, ["pid", "id"], "left_anti"), "disjoint")
 
 
-def mis_exact(g: PropertyGraph, p: Pattern, max_embeddings: int = 20_000) -> int | None:
-    """The most vertex-disjoint embeddings, by branch and bound over connected groups; None beyond ``max_embeddings`` sets."""
-    sets = [frozenset(r.vs) for r in vertex_sets(g, p).limit(max_embeddings + 1).collect()]
-    return None if len(sets) > max_embeddings else disjoint_most(sets)
+def greedy_disjoint(g: PropertyGraph, p: Pattern, seed: int = 0) -> int:
+    return greedy_disjoint_many(g, [p], seed)[0]
+
+
+def mis_exact_many(g: PropertyGraph, patterns: list[Pattern], max_embeddings: int = 20_000, conflict: str = "vertex") -> list[int | None]:
+    """The most mutually compatible embeddings of each pattern, by branch and bound on the executors; None beyond
+    ``max_embeddings``, so no task meets a larger group. ``conflict``: shared vertex, shared 'edge', or 'harmful' overlap (some
+    role's two images both lie in the common part)."""
+    out: list[int | None] = [0] * len(patterns)
+    if not patterns:
+        return out
+    items = cut(embedding_items(g, patterns, conflict), "embeddings")
+    sizes = items.groupBy("pid").agg(F.count("*").alias("n")).collect()  # a row per pattern
+    for r in sizes:
+        out[r.pid] = None if r.n > max_embeddings else 0
+    small = [r.pid for r in sizes if r.n <= max_embeddings]
+    if small:
+
+        def solve(df):
+            rows = [tuple(x) for x in df["items"]]
+            best = most_independent(harmful_clashes(rows)) if conflict == "harmful" else disjoint_most([frozenset(x) for x in rows])
+            return df.head(1)[["pid"]].assign(best=best)
+
+        for r in items.filter(F.col("pid").isin(small)).groupBy("pid").applyInPandas(solve, "pid int, best long").collect():
+            out[r.pid] = r.best
+    return out
 
 
-def disjoint_most(sets: list[frozenset]) -> int:
-    """Exact largest disjoint subfamily of vertex sets."""
+def mis_exact(g: PropertyGraph, p: Pattern, max_embeddings: int = 20_000, conflict: str = "vertex") -> int | None:
+    return mis_exact_many(g, [p], max_embeddings, conflict)[0]
+
+
+def _meeting(sets: list) -> list[set]:
+    """Per set the others that share an element with it."""
     at: dict = {}
     for i, s in enumerate(sets):
         for v in s:
@@ -183,6 +239,22 @@ def disjoint_most(sets: list[frozenset]) -> int:
             clash[i].update(ids)
     for i, c in enumerate(clash):
         c.discard(i)
+    return clash
+
+
+def harmful_clashes(maps: list[tuple]) -> list[set]:
+    """Pairs of embeddings with a role whose images under both lie in their common part."""
+    sets = [frozenset(m) for m in maps]
+    return [{j for j in near if any(a in sets[j] and b in sets[i] for a, b in zip(maps[i], maps[j]))} for i, near in enumerate(_meeting(sets))]
+
+
+def disjoint_most(sets: list[frozenset]) -> int:
+    """Exact largest disjoint subfamily."""
+    return most_independent(_meeting(sets))
+
+
+def most_independent(clash: list[set]) -> int:
+    """Exact largest independent set of a conflict graph."""
 
     def best(live: frozenset) -> int:
         if not live:
@@ -206,16 +278,14 @@ def disjoint_most(sets: list[frozenset]) -> int:
 
     import sys
 
-    sys.setrecursionlimit(max(sys.getrecursionlimit(), 4 * len(sets) + 1000))
-    return best(frozenset(range(len(sets))))
+    sys.setrecursionlimit(max(sys.getrecursionlimit(), 4 * len(clash) + 1000))
+    return best(frozenset(range(len(clash))))
 
 
 def fractional_of(g: PropertyGraph, patterns: list[Pattern], weights: str = "label") -> list[float]:
     """Fractional support of each pattern, one job for all that share an unlabelled edge list."""
-    out, groups = [0.0] * len(patterns), {}
-    for i, p in enumerate(patterns):
-        groups.setdefault((p.n, p.edges), []).append(i)
-    for places in groups.values():
+    out = [0.0] * len(patterns)
+    for places in _by_shape(patterns):
         ps = [patterns[i] for i in places]
         img = image_table(pattern_embeddings(g, ps), "pattern_id", ps[0].n)
         for r in fractional_table(g, img, "pattern_id", ps[0], weights).collect():

@@ -7,6 +7,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import experiments as E
+from . import sql as sql_surface
 from .operators import index as I
 from .operators import metrics as C
 from .operators import mine as M
@@ -217,10 +219,11 @@ _add("g9_topk_greedy", lambda s, d: M.mine_topk_greedy(graph(s, d, "g9").stored(
 def support_order(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Greedy <= exact <= density <= min-image on the conversation paths."""
     g = graph(spark, sf_dir, "g9").stored()
+    top = M.mine_topk(g, 6, "density", 3).answers
+    ps = [p for _, p in top]
     rows = []
-    for s, p in M.mine_topk(g, 6, "density", 3).answers:
-        h = S.histograms(g, [p])[0]
-        a, b, c = S.greedy_disjoint(g, p), S.mis_exact(g, p), S.min_image_of(h, p)
+    for (s, p), a, b, h in zip(top, S.greedy_disjoint_many(g, ps), S.mis_exact_many(g, ps), S.histograms(g, ps)):
+        c = S.min_image_of(h, p)
         rows.append((str(p), a, b, int(s), c, C.check_order(b, a, int(s), c)))
     return spark.createDataFrame(rows, "code string, greedy long, mis long, density long, min_image long, ok boolean")
 
@@ -229,7 +232,23 @@ def _accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return C.support_accuracy(graph(spark, sf_dir, "g9").stored(), "g9", k=6, reference="exact", max_edges=2)
 
 
+def conflict_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact independent supports of the conversation paths under the three conflict rules."""
+    g = graph(spark, sf_dir, "g9").stored()
+    ps = [p for _, p in M.mine_topk(g, 6, "density", 2).answers]
+    rows = list(zip(map(str, ps), *(S.mis_exact_many(g, ps, conflict=c) for c in ("vertex", "harmful", "edge"))))
+    return spark.createDataFrame(rows, "code string, vertex long, harmful long, edge long")
+
+
+def sql_wedge_density(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The wedge support written as SQL text over the registered functions."""
+    sql_surface.register(spark, graph(spark, sf_dir, "g1"))
+    return spark.sql(sql_surface.WEDGE_DENSITY)
+
+
 _add("g9_support_order", support_order)
+_add("g9_conflict_rules", conflict_rules)
+_add("sql_wedge_density", sql_wedge_density, f"SELECT split_part(labels, '|', 2) AS centre, split_part(labels, '|', 1) AS ends, density FROM ({_density_sql('g1', 'wedge')}) WHERE split_part(labels, '|', 1) = split_part(labels, '|', 3)")
 _add("g9_oer", _accuracy)
 _add("g9_oer_stats", lambda s, d: C.oer_statistics(_accuracy(s, d)))
 _add("oer_by_family", lambda s, d: C.oer_by_family(_accuracy(s, d)))
@@ -259,6 +278,15 @@ def query_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("g1_query_pruning", query_pruning)
 _add("g1_index_postings", lambda s, d: I.build_index(graph(s, d, "g1"), [from_code(Pattern.of(("MEDIUM", "STANDARD"), [(0, 1)]).code)]), f"WITH {graph_sql('g1')} SELECT DISTINCT '0:MEDIUM-1:STANDARD' AS code, CASE WHEN src_label = 'MEDIUM' THEN 0 ELSE 1 END::INTEGER AS orbit, src AS v FROM adj WHERE (src_label, dst_label) IN (('MEDIUM', 'STANDARD'), ('STANDARD', 'MEDIUM'))")
 
+# --- experiments: small settings of the workloads, the full ones are the defaults of ``experiments`` -------------------
+
+_add("exp_accuracy_statistics", lambda s, d: E.accuracy_statistics(s, d, names=("g1", "g9"), k=20))
+_add("exp_synthetic_accuracy", lambda s, d: E.synthetic_accuracy(s, d, models=("ws",)))
+_add("exp_measure_variants", lambda s, d: E.measure_variants(s, d))
+_add("exp_case_study", lambda s, d: E.case_study(s, d))
+_add("exp_ablation", lambda s, d: E.ablation(s, d, variants=("full", "direct_solver", "no_separability", "vertex_level")))
+_add("exp_engine_runtimes", lambda s, d: E.engine_runtimes(s, d, names=("g9",), ks=(5,), repeats=1, with_greedy=True))
+
 # --- synthetic graphs ------------------------------------------------------------------------------------------------
 
 for _m in ("ba", "er", "ws"):

@@ -5,6 +5,8 @@ Ids of mixed graphs are ``kind * 10^12 + key``.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -84,7 +86,43 @@ def conversation_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     return PropertyGraph.from_edges(c.select("v", "label"), c.select(F.col("v").alias("a"), nxt.alias("b")).filter("b is not null"))
 
 
-BUILDERS = {"g1": copurchase_graph, "g2": lambda s, d: copurchase_graph(s, d, 1, "p_brand"), "g3": event_graph, "g4": trade_graph, "g5": customer_supplier_graph, "g8": page_link_graph, "g9": conversation_graph}
+def knn_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 4096) -> PropertyGraph:
+    """Vectors (label), each tied to its ``k`` most similar others by cosine, ties to the smaller id.
+
+    Exact: every block of vectors meets every other in one matrix product, which keeps ``k`` rows per query and block. That is
+    quadratic work by nature; memory is two blocks a task. Vectors that are null, empty or without a length take no part.
+    """
+    rows = read(spark, sf_dir, "embeddings").select("vec_id", "label", F.col("embedding").cast("array<double>").alias("x"))
+    norm = F.sqrt(F.aggregate("x", F.lit(0.0), lambda a, y: a + y * y))
+    rows = rows.withColumn("norm", norm).filter("norm > 0 and norm < double('infinity')").select("vec_id", "label", F.transform("x", lambda y: y / F.col("norm")).alias("x"))
+    blocks = max(1, -(-rows.count() // block))
+    at = F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int")
+    other = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    query = rows.select(at.alias("q"), other.alias("c"), "vec_id", "x")
+    candidate = rows.select(at.alias("c"), other.alias("q"), "vec_id", "x")
+
+    def nearest(q, c):
+        if not len(q) or not len(c):
+            return pd.DataFrame({"a": [], "b": [], "cos": []})
+        c = c.sort_values("vec_id")
+        ids = c["vec_id"].to_numpy()
+        right, out = np.stack(c["x"].to_numpy()), []
+        for i in range(0, len(q), 512):
+            part = q.iloc[i : i + 512]
+            cos = np.round(np.stack(part["x"].to_numpy()) @ right.T, 9)
+            cos[part["vec_id"].to_numpy()[:, None] == ids[None, :]] = -np.inf
+            best = np.argsort(-cos, axis=1, kind="stable")[:, :k]
+            out.append(pd.DataFrame({"a": np.repeat(part["vec_id"].to_numpy(), best.shape[1]), "b": ids[best].ravel(), "cos": np.take_along_axis(cos, best, 1).ravel()}))
+        got = pd.concat(out)
+        return got[np.isfinite(got["cos"])]
+
+    found = query.groupBy("q", "c").cogroup(candidate.groupBy("q", "c")).applyInPandas(nearest, "a long, b long, cos double")
+    best = F.row_number().over(Window.partitionBy("a").orderBy(F.desc("cos"), "b"))
+    pairs = found.withColumn("place", best).filter(F.col("place") <= k).select("a", "b")
+    return PropertyGraph.from_edges(rows.select(F.col("vec_id").alias("v"), F.col("label").cast("string").alias("label")), pairs)
+
+
+BUILDERS = {"g1": copurchase_graph, "g2": lambda s, d: copurchase_graph(s, d, 1, "p_brand"), "g3": event_graph, "g4": trade_graph, "g5": customer_supplier_graph, "g6": knn_graph, "g8": page_link_graph, "g9": conversation_graph}
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
@@ -144,6 +182,10 @@ SQL = {
         "SELECT 2000000000000 + c_custkey AS v, c_mktsegment AS label FROM customer UNION ALL SELECT 3000000000000 + s_suppkey, r_name FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey",
         "SELECT 2000000000000 + o_custkey AS a, 3000000000000 + l_suppkey AS b FROM lineitem JOIN orders ON l_orderkey = o_orderkey",
     ),
+    "g6": (
+        "SELECT vec_id AS v, label::VARCHAR AS label FROM embeddings",
+        "SELECT a, b FROM (SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 9) DESC, y.vec_id) AS place FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE place <= 5",
+    ),
     "g9": ("SELECT conv_id * 10000 + turn AS v, role AS label FROM conversations", "SELECT conv_id * 10000 + turn AS a, lead(conv_id * 10000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations"),
 }
 
