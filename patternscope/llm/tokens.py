@@ -3,6 +3,9 @@
 A text is cut where the vocabulary's own pre-tokenizer must cut it; the library encodes each distinct piece once per
 Python worker and the ids of a text are the ids of its pieces, one after the other. Two bounded tables hold pieces: whole
 space-delimited words, and the letter runs in them. Texts with unusual white space take wider pieces, never other ids.
+
+A run of Latin letters is one pre-token that normalisation leaves alone, so it goes straight to the vocabulary's merge model.
+That way is proven for each vocabulary at load, on its own entries, and not taken where a single one differs.
 """
 
 from __future__ import annotations
@@ -15,10 +18,27 @@ from itertools import chain
 import numpy as np
 
 _SAFE_CUT = re.compile(r"(?<=\S)(?= \S)")
+#: Runs that may go straight to the merge model: letters up to U+00FF, in lower case where the vocabulary folds case.
+_LETTERS = {"byte": re.compile(" [A-Za-zÀ-ÖØ-öø-ÿ]+"), "word": re.compile("[a-zß-öø-ÿ]+")}
 WORDS_KEPT, RUNS_KEPT = 500_000, 1_000_000
 _loaded: dict = {}
 
 
+def _byte_letters() -> dict[int, int]:
+    """Bytes as byte-level vocabularies spell them: printable Latin-1 stands for itself, the others follow from U+0100 on."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    return dict(zip((b for b in range(256) if b not in set(plain)), range(256, 512)))
+
+
+_SPELL = _byte_letters()
+
+
+def _spelling(run: str) -> str:
+    if run.isascii():
+        return run.replace(" ", chr(_SPELL[32]))
+    return run.encode().decode("latin-1").translate(_SPELL)
+
+
 def _odd_space(text: str) -> bool:
     """False only if all white space is single spaces and line ends between other characters."""
     return not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or "\n\n" in text or " \n" in text or "\n " in text or not text.replace("\n", "").isprintable()
@@ -37,6 +57,21 @@ class PieceEncoder:
         self.dtype = np.dtype("<u2") if self.vocab <= 1 << 16 else np.dtype("<u4")
         self.words: dict = {}
         self.runs: dict[str, bytes] = {}
+        self.letters = self._direct(_LETTERS[kind])
+
+    def _direct(self, letters: re.Pattern):
+        """Matcher of runs for the merge model, or of none if any vocabulary entry (or two of them joined) comes out otherwise."""
+        added = [t.content for t in self.lib.get_added_tokens_decoder().values()]
+        if any(x.isalpha() for x in added):
+            return lambda run: None
+        back = {v: k for k, v in [*_SPELL.items(), *((b, b) for b in range(256) if b not in _SPELL)]}
+        names = sorted(self.lib.get_vocab())[::16]
+        names = ["".join(chr(back.get(ord(c), 63)) for c in x.removesuffix("</w>")).encode("latin-1", "replace").decode("utf-8", "replace").strip() for x in names]
+        lead = " " if self.kind == "byte" else ""
+        probes = [p for a, b in zip(names, names[1:]) for p in (lead + a, lead + a + b) if letters.fullmatch(p)] + [lead + w for w in ("größe", "niño", "été", "ÿß", "ça") if letters.fullmatch(lead + w)]
+        tokenize = self.lib.model.tokenize
+        same = all([t.id for t in tokenize(_spelling(p))] == e.ids for p, e in zip(probes, self.lib.encode_batch_fast(probes, add_special_tokens=False)))
+        return letters.fullmatch if same else lambda run: None
 
     def _pieces(self, text: str) -> list:
         """Keys of ``words``: a string stands for itself after one space, a 1-tuple for itself at the start of a line."""
@@ -71,8 +106,13 @@ class PieceEncoder:
             runs.clear()
         need = set(one.values())
         need.update(chain.from_iterable(two.values()))
-        need = list(need.difference(runs))
-        code = "H" if self.dtype.itemsize == 2 else "I"
+        code, tokenize, letters, rest = "H" if self.dtype.itemsize == 2 else "I", self.lib.model.tokenize, self.letters, []
+        for run in need.difference(runs):
+            if letters(run):
+                runs[run] = array(code, [t.id for t in tokenize(_spelling(run))]).tobytes()
+            else:
+                rest.append(run)
+        need = rest
         for at in range(0, len(need), 8192):
             part = need[at : at + 8192]
             runs.update(zip(part, [array(code, e.ids).tobytes() for e in self.lib.encode_batch_fast(part, add_special_tokens=False)]))
