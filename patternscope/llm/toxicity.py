@@ -1,8 +1,9 @@
 """Toxicity from the nearest labelled examples by exact TF-IDF cosine over a block-max inverted index.
 
 Terms are word beginnings (whole short words, and prefixes of 4 to 8 characters) that a bounded labelled sample ties to the
-label; an automaton finds them in whole texts. Document frequencies are counted over all documents. The index holds the
-labelled examples' unit vectors by term in blocks of example numbers with each block's greatest weight; a query visits blocks
+label; an automaton finds them in whole texts. A term's frequency is its count in a hundred characters, and one more
+component of fixed weight stands for the rest of the text, so that a chance hit in a long text stays far from a text full of
+hits. Document frequencies are counted over all documents. The index holds the labelled examples' unit vectors by term in blocks of example numbers with each block's greatest weight; a query visits blocks
 in the order of their upper bound and stops when no bound reaches its k-th cosine, so the k nearest are exact. Their votes,
 weighted by closeness, are calibrated on the sample by leave-one-out isotonic regression; the neighbours are the evidence.
 """
@@ -23,6 +24,7 @@ SAMPLE = 4000  # labelled rows of each label that the model is fitted on
 VOCABULARY = 3000
 NEIGHBOURS = 15
 BLOCK = 64
+PER = 100  # characters that a term's frequency refers to
 PREFIXES = (4, 5, 6, 7, 8)
 _WORD = re.compile(r"\w+")
 _matchers: dict = {}
@@ -41,8 +43,10 @@ def beginnings(text: str) -> set[str]:
     return out
 
 
-def choose_terms(texts: list[str], toxic: list[int], most: int = VOCABULARY, least: int = 8, lift: float = 4.0) -> list[str]:
-    """Terms in at least ``least`` toxic examples and ``lift`` times as frequent there as in the others, best first.
+def choose_terms(texts: list[str], toxic: list[int], most: int = VOCABULARY, least: int = 4, share: float = 0.02, lift: float = 4.0, surprise: float = 16.0) -> list[str]:
+    """Terms in ``least`` toxic examples and a ``share`` of them, and ``lift`` times as frequent there as in the others, best first.
+
+    ``surprise`` is the least chi-square of a term with the label; at 16, one term in 16,000 passes by chance.
 
     Near copies count once: an example that shares a sampled run of five words with an earlier one is left out of the counts.
     """
@@ -61,11 +65,13 @@ def choose_terms(texts: list[str], toxic: list[int], most: int = VOCABULARY, lea
     scored = []
     for t, a in pos.items():
         b = neg[t]
-        if a < least or (a / n_pos) < lift * ((b + 0.5) / n_neg):
+        if a < least or a < share * n_pos or (a / n_pos) < lift * ((b + 0.5) / n_neg):
             continue
         # chi-square of the 2 x 2 table
         n, c, d = n_pos + n_neg, n_pos - a, n_neg - b
-        scored.append((n * (a * d - b * c) ** 2 / ((a + b) * (c + d) * n_pos * n_neg + 1e-9), t))
+        chi = n * (a * d - b * c) ** 2 / ((a + b) * (c + d) * n_pos * n_neg + 1e-9)
+        if chi >= surprise:
+            scored.append((chi, t))
     return [t for _, t in sorted(scored, key=lambda x: (-x[0], x[1]))[:most]]
 
 
@@ -111,12 +117,13 @@ def matcher(terms: tuple[str, ...]) -> Matcher:
     return _matchers[terms]
 
 
-def unit_vector(counts: dict[int, int], idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def unit_vector(counts: dict[int, int], size: int, idf: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Terms and weights of a text of ``size`` characters; the last component, number ``len(idf)``, is the rest of the text."""
     terms = np.array(sorted(counts), np.int64)
     if not len(terms):
         return terms, np.zeros(0)
-    w = (1 + np.log([counts[t] for t in terms])) * idf[terms]
-    return terms, w / np.sqrt((w * w).sum())
+    w = np.append(np.array([counts[t] for t in terms]) * idf[terms] * (PER / max(1, size)), 1.0)
+    return np.append(terms, len(idf)), w / np.sqrt((w * w).sum())
 
 
 class BlockMaxIndex:
@@ -198,13 +205,13 @@ def isotonic(x: np.ndarray, y: np.ndarray) -> tuple[list[float], list[float]]:
 class Model:
     """Index of labelled examples, weights and calibration. Small: bounded by the sample."""
 
-    def __init__(self, terms: tuple[str, ...], counts: list[dict[int, int]], toxic: list[int], doc_ids: list, weight: list[float], idf: np.ndarray, k: int = NEIGHBOURS):
+    def __init__(self, terms: tuple[str, ...], counts: list[dict[int, int]], sizes: list[int], toxic: list[int], doc_ids: list, weight: list[float], idf: np.ndarray, k: int = NEIGHBOURS):
         self.terms, self.idf, self.k = terms, idf, k
-        vectors = [unit_vector(c, idf) for c in counts]
+        vectors = [unit_vector(c, n, idf) for c, n in zip(counts, sizes)]
         some = [i for i, (t, _) in enumerate(vectors) if len(t)]
         self.doc_ids = [doc_ids[i] for i in some]
         self.toxic = np.array([toxic[i] for i in some], float)
-        self.index = BlockMaxIndex([vectors[i] for i in some], len(terms))
+        self.index = BlockMaxIndex([vectors[i] for i in some], len(terms) + 1)
         # Examples without terms have no neighbours; they share one score, their own rate, weighted back to the labels' shares.
         none = [i for i in range(len(counts)) if not len(vectors[i][0])]
         hit = sum(weight[i] for i in none if toxic[i])
@@ -216,8 +223,8 @@ class Model:
             ys.append(toxic[i])
         self.at, self.level = isotonic(np.array(votes), np.array(ys, float)) if votes else ([], [])
 
-    def score(self, counts: dict[int, int]) -> tuple[float, list]:
-        ids, sims = self.index.nearest(*unit_vector(counts, self.idf), self.k)
+    def score(self, counts: dict[int, int], size: int) -> tuple[float, list]:
+        ids, sims = self.index.nearest(*unit_vector(counts, size, self.idf), self.k)
         if not len(ids):
             return self.blank, []
         i = int(np.searchsorted(self.at, vote(sims, self.toxic[ids]) + 1e-12, side="right")) - 1
@@ -251,13 +258,14 @@ def toxicity_report(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, th
     def find(batches):
         m = matcher(terms)
         for b in batches:
-            got = [m.counts(t or "") for t in b.column("text").to_pylist()]
+            texts = [t or "" for t in b.column("text").to_pylist()]
+            got = [m.counts(t) for t in texts]
             yield pa.RecordBatch.from_arrays(
-                [b.column("doc_id").cast(pa.int64()), b.column("held_out"), pa.array([list(c) for c in got], pa.list_(pa.int32())), pa.array([list(c.values()) for c in got], pa.list_(pa.int32()))],
-                names=["doc_id", "held_out", "terms", "times"],
+                [b.column("doc_id").cast(pa.int64()), b.column("held_out"), pa.array([list(c) for c in got], pa.list_(pa.int32())), pa.array([list(c.values()) for c in got], pa.list_(pa.int32())), pa.array([len(t) for t in texts], pa.int32())],
+                names=["doc_id", "held_out", "terms", "times", "size"],
             )
 
-    found = materialise(docs.select("doc_id", held_out("doc_id").alias("held_out"), "text").mapInArrow(find, "doc_id long, held_out boolean, terms array<int>, times array<int>"), "toxic-terms")
+    found = materialise(docs.select("doc_id", held_out("doc_id").alias("held_out"), "text").mapInArrow(find, "doc_id long, held_out boolean, terms array<int>, times array<int>, size int"), "toxic-terms")
     total = found.count()
     df = np.zeros(len(terms))
     for r in found.select(F.explode("terms").alias("t")).groupBy("t").agg(F.count("*").alias("n")).collect():  # the vocabulary's size
@@ -265,15 +273,15 @@ def toxicity_report(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, th
     idf = np.log((1 + total) / (1 + df)) + 1
     m = Matcher(terms)
     share = {y: sizes.get(y, 0) / max(1, toxic.count(y)) for y in (0, 1)}
-    model = Model(terms, [m.counts(r[1]) for r in rows], toxic, [r[0] for r in rows], [share[y] for y in toxic], idf)
+    model = Model(terms, [m.counts(r[1]) for r in rows], [len(r[1]) for r in rows], toxic, [r[0] for r in rows], [share[y] for y in toxic], idf)
     blank, shared = float(model.blank), spark.sparkContext.broadcast(model)  # bounded by the sample
 
     def judge(batches):
         mine = shared.value
         for b in batches:
             scores, proof = [], []
-            for ts, ns in zip(b.column("terms").to_pylist(), b.column("times").to_pylist()):
-                s, e = mine.score(dict(zip(ts, ns))) if ts else (blank, [])
+            for ts, ns, size in zip(b.column("terms").to_pylist(), b.column("times").to_pylist(), b.column("size").to_pylist()):
+                s, e = mine.score(dict(zip(ts, ns)), size) if ts else (blank, [])
                 scores.append(min(1.0, max(0.0, s)))
                 proof.append(e)
             yield pa.RecordBatch.from_arrays(

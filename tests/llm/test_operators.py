@@ -183,12 +183,12 @@ def test_toxicity(spark, docs):
     rows, labels = table(spark, d, "documents"), table(spark, d, "labels")
     got = {r.doc_id: r for r in toxicity.toxicity_report(rows, labels).collect()}
     held = [(r.toxic, got[r.doc_id].predicted) for r in labels.collect() if got[r.doc_id].held_out]
-    assert sum(p for t, p in held if t == 0) == 0 and sum(p for t, p in held if t == 1) >= 0.6 * sum(t for t, _ in held)
+    assert sum(p for t, p in held if t == 0) == 0 and sum(p for t, p in held if t == 1) >= 0.8 * sum(t for t, _ in held)
     assert toxicity.toxicity_report(docs[0], labels.limit(0)).count() == len(docs[1])
     rng = np.random.default_rng(2)
-    vecs = [toxicity.unit_vector({int(t): 1 for t in rng.choice(30, 4)}, rng.random(30) + 1) for _ in range(300)]
-    ix = toxicity.BlockMaxIndex(vecs, 30, block=16)
-    dense = np.zeros((300, 30))
+    vecs = [toxicity.unit_vector({int(t): 1 for t in rng.choice(30, 4)}, int(rng.integers(1, 900)), rng.random(30) + 1) for _ in range(300)]
+    ix = toxicity.BlockMaxIndex(vecs, 31, block=16)
+    dense = np.zeros((300, 31))
     for i, (t, w) in enumerate(vecs):
         dense[i, t] = w
     for q in range(20):
