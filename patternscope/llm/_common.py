@@ -6,13 +6,51 @@ loss of an executor and is visible to all of them.
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
+from collections.abc import Callable, Iterable, Iterator
+
+import pyarrow as pa
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 _fallback: dict[str, str] = {}
+_resident: dict = {}
+
+
+def release() -> None:
+    """Give freed memory back to the system: workers live on, idle, beside later stages that need the room."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
+
+
+def resident(key, build: Callable):
+    """The one large model that a worker holds; one of another key takes its place."""
+    if key not in _resident:
+        _resident.clear()
+        _resident[key] = build()
+    return _resident[key]
+
+
+def tidy(run: Callable[[Iterable], Iterator], holds_model: bool = True) -> Callable[[Iterable], Iterator]:
+    """``run`` over Arrow batches, then :func:`release`. Without a model of its own it first drops the one that is held."""
+
+    def whole(batches):
+        if not holds_model:
+            _resident.clear()
+        try:
+            yield from run(batches)
+        finally:
+            release()
+
+    return whole
 
 
 def scratch_dir(spark: SparkSession) -> str:

@@ -16,14 +16,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import held_out
+from ._common import held_out, resident, tidy
 
 SAMPLE_DOCS = 90  # per language
 SAMPLE_CHARS = 30_000  # per language, after cleaning
 CHUNK_WORDS = 40
 WORDS_KEPT = 300_000
 _LETTERS = re.compile(r"[^\W\d_]+")
-_parsers: dict = {}
 
 
 def suffix_automaton(text: str) -> tuple[np.ndarray, dict[str, int]]:
@@ -148,10 +147,7 @@ class CrossParser:
 
 
 def parser(samples: tuple[tuple[str, str], ...]) -> CrossParser:
-    if samples not in _parsers:
-        _parsers.clear()
-        _parsers[samples] = CrossParser(samples)
-    return _parsers[samples]
+    return resident(samples, lambda: CrossParser(samples))
 
 
 def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> tuple[tuple[str, str], ...]:
@@ -218,7 +214,7 @@ def identify(docs: DataFrame, samples: tuple[tuple[str, str], ...], bits: float
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("held_out"), pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(rate, pa.float64())], names=["doc_id", "held_out", "lang_pred", "score", "phrases_per_letter"])
 
     rows = docs.select("doc_id", held_out("doc_id").alias("held_out"), "text")
-    return rows.mapInArrow(run, "doc_id long, held_out boolean, lang_pred string, score double, phrases_per_letter double")
+    return rows.mapInArrow(tidy(run), "doc_id long, held_out boolean, lang_pred string, score double, phrases_per_letter double")
 
 
 def language_report(docs: DataFrame) -> DataFrame:
@@ -244,4 +240,4 @@ def keep_identified(docs: DataFrame, samples: tuple[tuple[str, str], ...]) -> Da
                 cols[lang_at] = pa.array([v if v is not None else g for v, g in zip(cols[lang_at].to_pylist(), best)], cols[lang_at].type)
             yield pa.RecordBatch.from_arrays(cols, names=names).filter(keep)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run), docs.schema)

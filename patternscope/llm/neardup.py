@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import materialise
+from ._common import materialise, tidy
 
 SLOTS, BLOCK = 128, 256
 _FACTOR = np.uint64(0x9E3779B97F4A7C15 | 1)
@@ -253,7 +253,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
                     names=["doc_id", "n_shingles", "digest", "bands", "sig"],
                 )
 
-    told = materialise(docs.select("doc_id", "text").mapInArrow(features, "doc_id long, n_shingles long, digest binary, bands array<long>, sig binary"), "shingles")
+    told = materialise(docs.select("doc_id", "text").mapInArrow(tidy(features, holds_model=False), "doc_id long, n_shingles long, digest binary, bands array<long>, sig binary"), "shingles")
     # Equal sets: one representative, the smallest id.
     alike = told.filter("digest is not null and doc_id is not null")
     reps = materialise(alike.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("bands").alias("bands"), F.first("sig").alias("sig")), "distinct-sets")
@@ -278,7 +278,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
                 yield pa.RecordBatch.from_arrays([*(b.column(c).slice(at, upto - at) for c in ("rep", "component", "blocks", "block", "sig")), blobs], names=["rep", "component", "blocks", "block", "sig", "shingles"])
 
     whole = docs.select(F.col("doc_id").alias("rep"), "text").join(members, "rep").select("rep", "text", "component", "blocks", "block", "sig")
-    ready = materialise(whole.mapInArrow(sets, "rep long, component long, blocks int, block int, sig binary, shingles binary"), "member-sets")
+    ready = materialise(whole.mapInArrow(tidy(sets, holds_model=False), "rep long, component long, blocks int, block int, sig binary, shingles binary"), "member-sets")
     # Repeated ids may hold other texts: the one of the smallest hash list stands for the id; links of the others follow below.
     partner = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
     met = ready.withColumn("with", partner).select("component", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "rep", "block", "sig", "shingles")

@@ -16,7 +16,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import materialise
+from ._common import materialise, tidy
 from .tokens import encoder
 
 
@@ -112,7 +112,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, kind: str, end_id: int, c
             types = [pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names=["doc_id", "piece", "start", "length", "ids_crc32", "shard", "rank_in_shard"])
 
-    return docs.select("doc_id", "text").mapInArrow(cut, PIECES)
+    return docs.select("doc_id", "text").mapInArrow(tidy(cut, holds_model=False), PIECES)
 
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, kind: str = "word", end_id: int = 0, capacity: int = 2048) -> DataFrame:
