@@ -138,21 +138,22 @@ def secret_report(docs: DataFrame, ledger_path: str | None = None) -> DataFrame:
 def redact(docs: DataFrame, mark: str = "[secret]", ledger_path: str | None = None) -> DataFrame:
     """``docs`` with every found span replaced by ``mark`` and ``n_chars``, where there is one, counted again.
 
-    Only texts that hold a secret change; a null text stays null. The replacement follows the ledger's spans from the end of
-    the text to its start, so overlapping kinds are covered once.
+    Only texts that hold a secret change; a null text stays null. Spans that overlap, whatever their kinds, give one mark that
+    covers all of them; spans that only touch give one each.
     """
     ledger_path = ledger_path or fresh_path(docs.sparkSession, "secret-ledger")
     columns = docs.columns
     found = scan(docs.withColumn("whole_", F.col("text")), ledger_path)
 
     def cut(acc: Column, s: Column) -> Column:
-        start, end = s["start"], F.least(s["end"], acc["next"])
-        free = start < end
-        out = F.concat(F.substring(acc["text"], F.lit(1), start.cast("int")), F.lit(mark), F.substring(acc["text"], (end + 1).cast("int"), F.length(acc["text"])))
-        return F.struct(F.when(free, out).otherwise(acc["text"]).alias("text"), F.least(start, acc["next"]).alias("next"))
+        apart = s["start"] >= acc["end"]  # spans come by start, so nothing before acc.end is left to cut
+        between = F.substring(F.col("whole_"), (acc["end"] + 1).cast("int"), (s["start"] - acc["end"]).cast("int"))
+        return F.struct(F.when(apart, F.concat(acc["out"], between, F.lit(mark))).otherwise(acc["out"]).alias("out"), F.greatest(acc["end"], s["end"]).alias("end"))
 
-    merged = F.reverse(F.col("spans"))
-    text = F.when(F.size("spans") == 0, F.col("whole_")).otherwise(F.aggregate(merged, F.struct(F.col("whole_").alias("text"), F.length("whole_").cast("long").alias("next")), cut, lambda acc: acc["text"]))
+    def rest(acc: Column) -> Column:
+        return F.concat(acc["out"], F.substring(F.col("whole_"), (acc["end"] + 1).cast("int"), F.length("whole_")))
+
+    text = F.when(F.size("spans") == 0, F.col("whole_")).otherwise(F.aggregate("spans", F.struct(F.lit("").alias("out"), F.lit(0).cast("long").alias("end")), cut, rest))
     done = found.withColumn("text", text)
     if "n_chars" in columns:
         done = done.withColumn("n_chars", F.when(F.size("spans") == 0, F.col("n_chars")).otherwise(F.length("text").cast(docs.schema["n_chars"].dataType)))
