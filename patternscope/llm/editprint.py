@@ -16,10 +16,11 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import materialise
+from ._common import materialise, tidy
+from .neardup import _spans, components
 
 SLOTS = 128
 CLASSES = 256
@@ -196,35 +197,116 @@ def fingerprints(docs: DataFrame, slots: int = SLOTS, seed: int = 7) -> DataFram
 
 
 def edit_distance(a: str, b: str, most: int) -> int:
-    """Levenshtein distance if at most ``most``, else ``most`` + 1: furthest-reaching diagonals, O((n + m) + most^2) steps."""
-    if abs(len(a) - len(b)) > most:
+    """Levenshtein distance if at most ``most``, else ``most`` + 1: furthest-reaching diagonals, O((n + m) + most^2) steps.
+    Diagonal k holds the points i of ``a`` and i - k of ``b``."""
+    n, m = len(a), len(b)
+    if abs(n - m) > most:
         return most + 1
-    reach = {1: -1}
+    reach: dict = {}
     for d in range(most + 1):
         nxt = {}
         for k in range(-d, d + 1):
-            i = max(reach.get(k - 1, -2), reach.get(k, -2) + 1, reach.get(k + 1, -2) + 1) if d else 0
-            i = min(i, len(a), len(b) + k) if d else 0
-            if i < 0 or i - k < 0:
+            # From the left a character of a goes, from the same diagonal one is replaced, from the right one of b comes in.
+            i = max(reach.get(k - 1, -2) + 1, reach.get(k, -2) + 1, reach.get(k + 1, -2)) if d else 0
+            i = min(i, n, m + k)
+            j = i - k
+            if i < 0 or j < 0:
                 continue
-            while i < len(a) and i - k < len(b) and a[i] == b[i - k]:
-                i += 1
-            if i >= len(a) and i - k >= len(b):
+            while i + 64 <= n and j + 64 <= m and a[i : i + 64] == b[j : j + 64]:
+                i, j = i + 64, j + 64
+            while i < n and j < m and a[i] == b[j]:
+                i, j = i + 1, j + 1
+            if i >= n and j >= m:
                 return d
             nxt[k] = i
         reach = nxt
     return most + 1
 
 
-def banded_candidates(prints: DataFrame, bands: int = 16, width: int = 4, seed: int = 7) -> DataFrame:
-    """Star-shaped candidate pairs ``a, b`` (the smallest id of a band bucket with each other one of it) by bit-sampled bands
-    of ``width`` random slots. Fingerprints that are equal meet through one representative, ``copy_of`` rows not given."""
-    reps = prints.groupBy("fingerprint").agg(F.min("doc_id").alias("doc_id"))
-    picks = np.random.default_rng([seed, 3])
-    keys = []
-    for i in range(bands):
-        slots = sorted(int(x) for x in picks.choice(SLOTS, width, replace=False))
-        keys.append(F.concat_ws("-", F.lit(str(i)), *(F.substring("fingerprint", 2 * s + 1, 2) for s in slots)))
-    rows = reps.select("doc_id", F.explode(F.array(*keys)).alias("bucket"))
-    hubs = rows.groupBy("bucket").agg(F.min("doc_id").alias("a"), F.count("*").alias("n")).filter("n > 1")
-    return rows.join(hubs, "bucket").filter("doc_id > a").select("a", F.col("doc_id").alias("b")).distinct()
+def band_keys(prints: np.ndarray, bands: int, seed: int) -> np.ndarray:
+    """texts x bands 64-bit keys, each the bytes of eight random slots."""
+    rng = np.random.default_rng([seed, 3])
+    picks = np.array([rng.choice(prints.shape[1], 8, replace=False) for _ in range(bands)])
+    return np.ascontiguousarray(prints[:, picks]).view(np.int64)[:, :, 0]
+
+
+def links_between(x: list[tuple[int, str]], y: list[tuple[int, str]] | None, percent: int) -> list[tuple[int, int]]:
+    """A spanning forest of the links in a block (``y`` None) or between two. What two texts have more of a class of characters
+    than the other bounds their distance from below; pairs within that bound are measured, the closest first, unless joined."""
+    both = x if y is None else x + y
+    counts = np.array([np.bincount(classes_of(t), minlength=CLASSES) for _, t in both], np.int64)
+    lengths = counts.sum(axis=1)
+    found = []
+    for i in range(len(x)):
+        at = i + 1 if y is None else len(x)
+        gap = counts[at:] - counts[i]
+        least = np.maximum(np.maximum(gap, 0).sum(axis=1), np.maximum(-gap, 0).sum(axis=1))
+        most = percent * np.maximum(lengths[at:], lengths[i]) // 100
+        found += [(int(least[j]), i, at + int(j), int(most[j])) for j in np.flatnonzero(least <= most)]
+    root: dict = {}
+
+    def find(v: int) -> int:
+        while root.setdefault(v, v) != v:
+            root[v] = root[root[v]]
+            v = root[v]
+        return v
+
+    out = []
+    for _, i, j, most in sorted(found):
+        ra, rb = find(both[i][0]), find(both[j][0])
+        if ra != rb and edit_distance(both[i][1], both[j][1], most) <= most:
+            root[max(ra, rb)] = min(ra, rb)
+            out.append((both[i][0], both[j][0]))
+    return out
+
+
+def edit_near_duplicates(docs: DataFrame, percent: int = 2, walks: int = 8, bands: int = 16, slots: int = SLOTS, seed: int = 7, block: int = 128) -> DataFrame:
+    """``doc_id, n_chars, component_id, kept`` of every row of ``docs(doc_id, text)``.
+
+    Two texts are linked if their edit distance is at most ``percent`` hundredths of the longer one's length; a component's id
+    is its smallest ``doc_id``, which is kept. Null texts count as empty, rows of one ``doc_id`` as one node; rows without an
+    id are left out: null component, kept. Texts that share a band of eight slots are candidates; a candidate component is
+    compared pair by pair in blocks of ``block`` texts, each pair exactly, so a pair needs no band of its own. One walk may
+    never fall into step again after an edit, so bands come from several independent ones.
+    """
+
+    def features(batches):
+        for b in batches:
+            ids, texts = b.column("doc_id").to_pylist(), b.column("text").to_pylist()
+            for at, upto in _spans(texts):
+                parts = [classes_of(t) for t in texts[at:upto]]
+                keys = np.hstack([band_keys(walk(parts, seed + w, slots), bands, seed + w) for w in range(walks)])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[at:upto], pa.int64()), pa.array(list(keys), pa.list_(pa.int64()))], names=["rep", "bands"])
+
+    text = F.coalesce("text", F.lit(""))
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.unhex(F.sha2(text, 256)).alias("digest"))
+    told = materialise(rows.select("doc_id", F.length("text").cast("long").alias("n_chars"), "digest"), "edit-rows")
+    copies = told.filter("doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("n_chars").alias("n_chars"))
+    # A shorter text has no room for one edit, not even towards a longer one.
+    reps = materialise(copies.filter((F.col("n_chars") + 1) * percent >= 100).select("rep", "digest"), "edit-texts")
+    whole = rows.withColumnRenamed("doc_id", "rep").join(reps, ["rep", "digest"]).dropDuplicates(["rep", "digest"]).select("rep", "digest", "text")
+    prints = whole.select(F.col("rep").alias("doc_id"), "text").mapInArrow(tidy(features, holds_model=False), "rep long, bands array<long>")
+    keyed = prints.select("rep", F.posexplode("bands").alias("band", "key")).select("rep", F.xxhash64("band", "key").alias("key"))
+    stars = keyed.select(F.min("rep").over(Window.partitionBy("key")).alias("a"), F.col("rep").alias("b")).filter("b > a")
+    groups = materialise(components(stars, "edit-candidates"), "edit-groups")
+
+    n_blocks = F.ceil(F.col("size") / block).cast("int")
+    sizes = groups.groupBy("component").agg(F.count("*").alias("size"))
+    dealt = groups.join(sizes, "component").select(F.col("node").alias("rep"), "component", n_blocks.alias("blocks"), F.pmod(F.xxhash64("node", F.lit(9)), n_blocks).cast("int").alias("block"))
+    partner = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    met = whole.join(dealt, "rep").withColumn("with", partner).select("component", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "rep", "block", "text")
+
+    def compare(key, table):
+        i, j = key[1].as_py(), key[2].as_py()
+        sides: dict = {i: [], j: []}
+        for r, b, t in zip(*(table.column(c).to_pylist() for c in ("rep", "block", "text"))):
+            sides[b].append((r, t))
+        found = links_between(sides[i], None if i == j else sides[j], percent) if sides[i] and sides[j] else []
+        return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
+
+    links = met.groupBy("component", "i", "j").applyInArrow(compare, "a long, b long")
+    same = told.join(copies.select("digest", "rep"), "digest").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
+    joined = components(links.unionByName(same), "edit-links")
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
+    out = told.join(joined.withColumnRenamed("node", "doc_id").distinct(), "doc_id", "left").select("doc_id", "n_chars", component.alias("component_id"))
+    return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

@@ -45,6 +45,10 @@ def op7_edit_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return editprint.neighbour_fingerprints(table(spark, sf_dir, "documents"))
 
 
+def op7_edit_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return editprint.edit_near_duplicates(table(spark, sf_dir, "documents"), percent=2)
+
+
 def op8_inner_product_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return balltree.top_inner_products(table(spark, sf_dir, "embeddings"))
 
@@ -58,7 +62,7 @@ def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_toxicity, op2_html_text, op3_token_shards, op4_best_fit_packing, op5_source_mix, op6_secret_scan, op7_edit_fingerprints, op8_inner_product_topk, op9_language_id, op10_near_duplicates)}
+    return {f.__name__: f for f in (op1_toxicity, op2_html_text, op3_token_shards, op4_best_fit_packing, op5_source_mix, op6_secret_scan, op7_edit_fingerprints, op7_edit_near_duplicates, op8_inner_product_topk, op9_language_id, op10_near_duplicates)}
 
 
 def _secret_sql() -> str:

@@ -159,6 +159,62 @@ def test_fingerprints(spark, docs):
     assert editprint.edit_distance("kitten", "sitting", 5) == 3 and editprint.edit_distance("abc", "xyz", 2) == 3
 
 
+def plain_distance(a, b):
+    row = list(range(len(b) + 1))
+    for i, x in enumerate(a, 1):
+        last, row[0] = row[0], i
+        for j, y in enumerate(b, 1):
+            last, row[j] = row[j], min(row[j] + 1, row[j - 1] + 1, last + (x != y))
+    return row[-1]
+
+
+def test_edit_distance_is_exact():
+    rnd = random.Random(5)
+    assert editprint.edit_distance("bc", "XXc", 5) == 2
+    for _ in range(400):
+        a, b = ("".join(rnd.choices("ab", k=rnd.randint(0, 9))) for _ in range(2))
+        for most in (1, 3, 9):
+            assert editprint.edit_distance(a, b, most) == min(plain_distance(a, b), most + 1)
+
+
+def test_edit_near_duplicates(spark):
+    rnd = random.Random(3)
+    words = ["".join(rnd.choices("abcdefghijklmnop", k=rnd.randint(2, 8))) for _ in range(400)]
+    opening = " ".join(words[:12]) + " "
+    rows: list = [(9000, None), (9001, ""), (9002, "short"), (9003, "shore"), (9004, "short"), (None, "no id"), (9005, "x" * 50), (9006, "x" * 49)]
+    for i in range(25):
+        text = (opening if i % 2 else "") + " ".join(rnd.choices(words, k=rnd.randint(30, 60)))
+        rows.append((10 * i, text))
+        for c in range(1, rnd.randint(1, 4)):
+            t = list(text)
+            for _ in range(rnd.randint(0, 5)):
+                p = rnd.randrange(len(t))
+                t[p : p + rnd.randint(0, 1)] = rnd.choice(["", "z", "q"])
+            rows.append((10 * i + c, "".join(t)))
+    rows.append((9002, rows[8][1]))  # a second text of one id
+    ids = sorted({i for i, _ in rows if i is not None})
+    root = {i: i for i in ids}
+
+    def find(v):
+        return v if root[v] == v else find(root[v])
+
+    for k, (i, a) in enumerate(rows):
+        for j, b in rows[:k]:
+            a, b = a or "", b or ""
+            most = 2 * max(len(a), len(b)) // 100
+            if None not in (i, j) and abs(len(a) - len(b)) <= most and plain_distance(a, b) <= most:
+                x, y = find(i), find(j)
+                root[max(x, y)] = min(x, y)
+    want = sorted((-1 if i is None else i, len(t or ""), -1 if i is None else find(i), i is None or find(i) == i) for i, t in rows)
+    for block in (128, 2):
+        got = editprint.edit_near_duplicates(docs_of(spark, rows), percent=2, block=block).collect()
+        assert sorted((-1 if r.doc_id is None else r.doc_id, r.n_chars, -1 if r.component_id is None else r.component_id, r.kept) for r in got) == want
+    # A bucket's smallest id need not be like the other two.
+    base = "the quick brown fox jumps over the lazy dog " * 3
+    far, near = base + "0123456789" * 4, base + "zyxwvutsrq" * 4
+    assert sorted(editprint.links_between([(1, far), (2, near), (3, near[:-1] + "!")], None, 2)) == [(2, 3)]
+
+
 def test_inner_products(spark):
     rng = np.random.default_rng(1)
     rows = [(i, [float(x) for x in rng.integers(-3, 4, 6) / 7]) for i in range(400)] + [(50, [0.1] * 6), (400, None), (401, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (402, [float("nan")] * 6), (450, [1.0, 2.0]), (None, [1.0] * 6)]
