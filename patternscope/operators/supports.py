@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import density as D
 from ..graph import PropertyGraph
 from ..pattern import Pattern, automorphisms, shape
+from ..plans.components import components
 from ..plans.match import pattern_embeddings, shape_embeddings
 from ..plans.scratch import cut
 
@@ -200,26 +201,31 @@ def greedy_disjoint(g: PropertyGraph, p: Pattern, seed: int = 0) -> int:
 
 
 def mis_exact_many(g: PropertyGraph, patterns: list[Pattern], max_embeddings: int = 20_000, conflict: str = "vertex") -> list[int | None]:
-    """The most mutually compatible embeddings of each pattern, by branch and bound on the executors; None beyond
-    ``max_embeddings``, so no task meets a larger group. ``conflict``: shared vertex, shared 'edge', or 'harmful' overlap (some
-    role's two images both lie in the common part)."""
+    """The most mutually compatible embeddings of each pattern: embeddings that share items, however far round, are one
+    component, solved by branch and bound on the executors, and components are summed. None only where a single component has
+    more than ``max_embeddings``, the most that a task meets. ``conflict``: shared vertex, shared 'edge', or 'harmful' overlap
+    (some role's two images both lie in the common part)."""
     out: list[int | None] = [0] * len(patterns)
     if not patterns:
         return out
-    items = cut(embedding_items(g, patterns, conflict), "embeddings")
-    sizes = items.groupBy("pid").agg(F.count("*").alias("n")).collect()  # a row per pattern
-    for r in sizes:
-        out[r.pid] = None if r.n > max_embeddings else 0
-    small = [r.pid for r in sizes if r.n <= max_embeddings]
-    if small:
-
-        def solve(df):
-            rows = [tuple(x) for x in df["items"]]
-            best = most_independent(harmful_clashes(rows)) if conflict == "harmful" else disjoint_most([frozenset(x) for x in rows])
-            return df.head(1)[["pid"]].assign(best=best)
-
-        for r in items.filter(F.col("pid").isin(small)).groupBy("pid").applyInPandas(solve, "pid int, best long").collect():
-            out[r.pid] = r.best
+    items = cut(embedding_items(g, patterns, conflict).withColumn("id", F.xxhash64("pid", "items")), "embeddings")
+    at = items.select("pid", "id", F.explode("items").alias("v"))
+    hubs = at.groupBy("pid", "v").agg(F.min("id").alias("a"))
+    stars = at.join(hubs, ["pid", "v"]).select("a", F.col("id").alias("b")).distinct()
+    parted = cut(items.join(components(stars), F.col("id") == F.col("node")).select("pid", "component", "items"), "parted")
+    large = parted.groupBy("pid", "component").agg(F.count("*").alias("n")).filter(F.col("n") > max_embeddings).select("pid").distinct()
+    over = [r.pid for r in large.collect()]  # at most a row per pattern
+
+    def solve(df):
+        rows = [tuple(x) for x in df["items"]]
+        best = most_independent(harmful_clashes(rows)) if conflict == "harmful" else disjoint_most([frozenset(x) for x in rows])
+        return df.head(1)[["pid"]].assign(best=best)
+
+    solved = parted.filter(~F.col("pid").isin(over)).groupBy("pid", "component").applyInPandas(solve, "pid int, best long")
+    for r in solved.groupBy("pid").agg(F.sum("best").alias("best")).collect():  # a row per pattern
+        out[r.pid] = r.best
+    for i in over:
+        out[i] = None
     return out
 
 

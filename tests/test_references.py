@@ -79,3 +79,12 @@ def test_sql_surface(spark):
     assert sorted(tuple(r) for r in spark.sql("SELECT * FROM subsets(2)").collect()) == [(1, 1), (2, 1), (3, 2)]
     assert spark.table("top_patterns").count() == 2
     assert spark.sql("SELECT density_of_masks(NULL, array(1)) AS d").first().d == 0
+
+
+def test_exact_support_is_solved_by_component(spark):
+    # Ten separate paths of three edges A-B-A-B: more embeddings in all than the limit, few in each.
+    g = make(spark, "ABAB" * 10, [(4 * i + j, 4 * i + j + 1) for i in range(10) for j in range(3)])
+    ps = [Pattern.of(("A", "B"), [(0, 1)]), Pattern.of(("A", "B", "A"), [(0, 1), (1, 2)])]
+    for rule in ("vertex", "edge", "harmful"):
+        assert S.mis_exact_many(g, ps, max_embeddings=3, conflict=rule) == [30 if rule == "edge" else 20, 10]
+    assert S.mis_exact_many(g, ps, max_embeddings=2) == [None, 10]
