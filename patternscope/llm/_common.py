@@ -53,6 +53,18 @@ def tidy(run: Callable[[Iterable], Iterator], holds_model: bool = True) -> Calla
     return whole
 
 
+def spans(texts: list[str], most: int = 1_500_000):
+    """Runs of texts of at most ``most`` characters (or one longer text), so that memory does not follow the batch."""
+    at = 0
+    while at < len(texts):
+        upto, chars = at, 0
+        while upto < len(texts) and (upto == at or chars + len(texts[upto]) <= most):
+            chars += len(texts[upto])
+            upto += 1
+        yield at, upto
+        at = upto
+
+
 def scratch_dir(spark: SparkSession) -> str:
     """The session's shared folder; a private temporary one only where the session names none (tests)."""
     named = spark.conf.get("spark.checkpoint.dir", None)

@@ -17,7 +17,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ._common import fresh_path
+from ._common import fresh_path, tidy
 from .tokens import encoder
 
 MAGIC = b"BITSHRD1"
@@ -136,7 +136,7 @@ def write_token_shards(docs: DataFrame, path: str, tokenizer_path: str, kind: st
     spark = docs.sparkSession
     parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
     ordered = docs.select("doc_id", "text").repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "text")
-    ordered.mapInArrow(encode, SHARD_SCHEMA).write.parquet(path)
+    ordered.mapInArrow(tidy(encode), SHARD_SCHEMA).write.parquet(path)
 
 
 def read_token_shards(spark: SparkSession, path: str) -> DataFrame:
@@ -157,7 +157,7 @@ def read_token_shards(spark: SparkSession, path: str) -> DataFrame:
     # One slim row per shard of two million ids, not per document.
     before = Window.orderBy("part", "seq").rowsBetween(Window.unboundedPreceding, -1)
     bases = shards.select("part", "seq", F.coalesce(F.sum("n_ids").over(before), F.lit(0)).alias("base"))
-    rows = shards.select("part", "seq", "payload").mapInArrow(decode, "part int, seq int, doc_id long, local long, n_tokens long, ids_crc32 long")
+    rows = shards.select("part", "seq", "payload").mapInArrow(tidy(decode, holds_model=False), "part int, seq int, doc_id long, local long, n_tokens long, ids_crc32 long")
     return rows.join(bases, ["part", "seq"]).select("doc_id", (F.col("base") + F.col("local")).alias("start"), "n_tokens", "ids_crc32")
 
 

@@ -19,8 +19,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ._common import materialise, tidy
-from .neardup import _spans, components
+from ._common import materialise, spans, tidy
+from .neardup import components
 
 SLOTS = 128
 CLASSES = 256
@@ -273,7 +273,7 @@ def edit_near_duplicates(docs: DataFrame, percent: int = 2, walks: int = 8, band
     def features(batches):
         for b in batches:
             ids, texts = b.column("doc_id").to_pylist(), b.column("text").to_pylist()
-            for at, upto in _spans(texts):
+            for at, upto in spans(texts):
                 parts = [classes_of(t) for t in texts[at:upto]]
                 keys = np.hstack([band_keys(walk(parts, seed + w, slots), bands, seed + w) for w in range(walks)])
                 yield pa.RecordBatch.from_arrays([pa.array(ids[at:upto], pa.int64()), pa.array(list(keys), pa.list_(pa.int64()))], names=["rep", "bands"])

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._common import materialise, tidy
+from ._common import materialise, spans, tidy
 
 SLOTS, BLOCK = 128, 256
 _FACTOR = np.uint64(0x9E3779B97F4A7C15 | 1)
@@ -212,18 +212,6 @@ def links_between(x: _Sets, y: _Sets | None, percent: int, sure: float) -> list[
     return out
 
 
-def _spans(texts: list[str], most: int = 1_500_000):
-    """Runs of texts of at most ``most`` characters (or one longer text), so that memory does not follow the batch."""
-    at = 0
-    while at < len(texts):
-        upto, chars = at, 0
-        while upto < len(texts) and (upto == at or chars + len(texts[upto]) <= most):
-            chars += len(texts[upto])
-            upto += 1
-        yield at, upto
-        at = upto
-
-
 def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: int = 128, bands: int = 32, rows: int = 4, sure: float = 0.5, block: int = BLOCK) -> DataFrame:
     """``doc_id, n_shingles, component_id, kept`` of every row of ``docs(doc_id, text)``.
 
@@ -240,7 +228,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
     def features(batches):
         for b in batches:
             ids, texts = b.column("doc_id").to_pylist(), [t or "" for t in b.column("text").to_pylist()]
-            for at, upto in _spans(texts):
+            for at, upto in spans(texts):
                 s, n = shingle_sets(texts[at:upto], words)
                 sig = super_minhash(s, n, slots)
                 keys = band_keys(sig, bands, rows).view(np.int64)
@@ -271,7 +259,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
     def sets(batches):
         for b in batches:
             texts = [t or "" for t in b.column("text").to_pylist()]
-            for at, upto in _spans(texts):
+            for at, upto in spans(texts):
                 s, n = shingle_sets(texts[at:upto], words)
                 edge = np.concatenate([[0], np.cumsum(n)])
                 blobs = pa.array([s[edge[i] : edge[i + 1]].astype("<u8").tobytes() for i in range(len(n))], pa.binary())

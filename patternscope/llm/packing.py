@@ -90,6 +90,7 @@ def best_fit_decreasing(counts: dict[int, int], capacity: int) -> tuple[list[tup
     return out, bins
 
 
+RUN = 1 << 14
 PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long, shard int, rank_in_shard long"
 
 
@@ -112,7 +113,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, kind: str, end_id: int, c
             types = [pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, types)], names=["doc_id", "piece", "start", "length", "ids_crc32", "shard", "rank_in_shard"])
 
-    return docs.select("doc_id", "text").mapInArrow(tidy(cut, holds_model=False), PIECES)
+    return docs.select("doc_id", "text").mapInArrow(tidy(cut), PIECES)
 
 
 def pack_documents(docs: DataFrame, tokenizer_path: str, kind: str = "word", end_id: int = 0, capacity: int = 2048) -> DataFrame:
@@ -130,8 +131,10 @@ def pack_documents(docs: DataFrame, tokenizer_path: str, kind: str = "word", end
     before = Window.partitionBy("length").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     bases = local.select("shard", "length", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
     ranked = pieces.join(bases, ["shard", "length"]).withColumn("rank", F.col("base") + F.col("rank_in_shard"))
-    # The plan's size depends on the capacity alone (at most capacity^2 / 2 rows), so it may be broadcast.
-    found = ranked.join(F.broadcast(plan), (F.col("length") == F.col("of_length")) & (F.col("rank") >= F.col("from_rank")) & (F.col("rank") < F.col("to_rank")))
+    # Placements meet pieces by length and run of ranks, so neither a frequent length nor the plan lands in one task whole.
+    runs = plan.withColumn("run", F.explode(F.sequence(F.floor(F.col("from_rank") / RUN), F.floor((F.greatest("to_rank", F.col("from_rank") + 1) - 1) / RUN))))
+    ranked = ranked.withColumn("run", F.floor(F.col("rank") / RUN))
+    found = ranked.join(runs, (F.col("length") == F.col("of_length")) & (ranked["run"] == runs["run"]) & (F.col("rank") >= F.col("from_rank")) & (F.col("rank") < F.col("to_rank")))
     slot = F.col("rank") - F.col("from_rank")
     return found.select(
         "doc_id", "piece", "start", F.col("length").cast("long").alias("length"), "ids_crc32",
