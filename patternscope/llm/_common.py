@@ -45,9 +45,11 @@ def tidy(run: Callable[[Iterable], Iterator], holds_model: bool = True) -> Calla
     def whole(batches):
         if not holds_model:
             _resident.clear()
+        gc.disable()  # nothing here makes cycles that grow; passes over large tables cost a tenth of the time
         try:
             yield from run(batches)
         finally:
+            gc.enable()
             release()
 
     return whole

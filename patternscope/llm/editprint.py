@@ -5,7 +5,7 @@ pointer moves on or stays by a random bit that all texts share for (j, character
 into step again soon after an edit, so the Hamming distance of their walks follows their edit distance. A fingerprint samples
 the walk: slot k keeps the symbol at the step with the least random rank among the steps j = k mod slots that the walk has
 made, so fingerprints of texts of different length compare steps of the same number, and the share of equal slots estimates
-the Hamming likeness of the walks over the longer one. Samples also give band keys for candidate search before verification.
+the Hamming likeness of the walks over the longer one; slots that neither walk reaches do not count. Samples also give band keys for candidate search before verification.
 """
 
 from __future__ import annotations
@@ -84,15 +84,17 @@ def walk(parts: list[np.ndarray], seed: int = 7, slots: int = SLOTS) -> np.ndarr
                 # The symbol is mixed with the step, as the same class at another step is another sample.
                 mark = ((c.astype(np.uint32) + np.uint32((block * _ROWS + j) * 2654435761 & 0xFFFFFFFF)) * np.uint32(2246822519) + salt[k]) >> np.uint32(24)
                 live = c != 0
-                out[lane[live], k] = mark[live]
+                out[lane[live], k] = np.maximum(mark[live], 1)
             at += moves[j].take(c)
         block += 1
     return out
 
 
-def likeness(a: bytes | np.ndarray, b: bytes | np.ndarray) -> float:
-    a, b = (np.frombuffer(x, np.uint8) if isinstance(x, bytes) else x for x in (a, b))
-    return float(np.mean(a == b))
+def likeness(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Share of equal slots, row by row, among those that at least one of two walks has reached; 1 where neither has any."""
+    met = (a != 0) | (b != 0)
+    many = met.sum(axis=-1)
+    return np.where(many > 0, ((a == b) & met).sum(axis=-1) / np.maximum(many, 1), 1.0)
 
 
 def edited(text: str, follower: str) -> str:
@@ -123,8 +125,8 @@ def _compare(rows: list[tuple], part: int, slots: int, seed: int) -> pa.RecordBa
             "edited_sha256": pa.array([hashlib.sha256(t.encode("utf-8", "surrogatepass")).hexdigest() for t in changed]),
             "fingerprint": pa.array([x.tobytes().hex() for x in own]),
             "edited_fingerprint": pa.array([x.tobytes().hex() for x in new]),
-            "near_edited": pa.array((own == new).mean(axis=1) if len(rows) else [], pa.float64()),
-            "near_next": pa.array((own == follow).mean(axis=1) if len(rows) else [], pa.float64()),
+            "near_edited": pa.array(likeness(own, new), pa.float64()),
+            "near_next": pa.array(likeness(own, follow), pa.float64()),
             "part": pa.array([part] * len(rows), pa.int32()),
             "role": pa.array(["row"] * len(rows)),
             "text": pa.array([None] * len(rows), pa.string()),

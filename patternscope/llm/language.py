@@ -1,28 +1,39 @@
 """Language identification by cross-parsing against suffix automata of labelled text.
 
 For each language a suffix automaton of a bounded labelled sample gives longest-match lengths: a text is parsed greedily into
-the longest phrases that the sample contains, and the language that needs the fewest phrases per letter wins. A phrase lies
-within one word (letters between other characters, one space before it), so the phrase counts of a word are computed once and
-a text's are sums over its words; every word of every text is parsed.
+the longest phrases that the sample contains, and the language that needs the fewest phrases per letter wins. Phrases run on
+over words (letter runs with one space before each). A text is parsed in windows of ``WINDOW`` characters, the only places
+where a phrase must end; the windows of many texts are parsed side by side under all languages.
 """
 
 from __future__ import annotations
 
 import re
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import held_out, resident, tidy
+from ._common import held_out, resident, spans, tidy
 
 SAMPLE_DOCS = 90  # per language
 SAMPLE_CHARS = 30_000  # per language, after cleaning
+PASSAGE_CHARS = 1_400  # of a sample document, from a place that its hash gives
 CHUNK_WORDS = 40
-WORDS_KEPT = 300_000
-_LETTERS = re.compile(r"[^\W\d_]+")
+WINDOW = 1024
+POOL_CHARS = 2_000_000
+_RUNS = re.compile(r"[^\W\d_]+")
+
+
+def letter_line(text: str) -> str:
+    """The letter runs of a text in lower case, one space before each."""
+    runs = _RUNS.findall(text.lower())
+    if not runs:
+        return ""
+    if not text.isascii() and not "".join(runs).isalpha():  # the pattern takes numerals such as a half for letters
+        runs = "".join(ch if ch.isalpha() else " " for ch in " ".join(runs)).split()
+    return " " + " ".join(runs) if runs else ""
 
 
 def suffix_automaton(text: str) -> tuple[np.ndarray, dict[str, int]]:
@@ -62,87 +73,64 @@ def suffix_automaton(text: str) -> tuple[np.ndarray, dict[str, int]]:
 
 
 class CrossParser:
-    """Phrase counts of words under each language's automaton, with a bounded table of words already parsed."""
+    """Phrase counts of texts under each language's automaton."""
 
     def __init__(self, samples: tuple[tuple[str, str], ...]):
         self.names = [n for n, _ in samples]
-        self.automata = []
-        for _, text in samples:
-            table, code = suffix_automaton(text)
-            lookup = np.zeros(0x110000, np.int16)
+        built = [suffix_automaton(text) for _, text in samples]
+        letters = sorted({ch for _, code in built for ch in code})
+        self.lookup = np.zeros(0x110000, np.int16)
+        self.lookup[[ord(ch) for ch in letters]] = np.arange(1, len(letters) + 1)
+        self.width = len(letters) + 1
+        # One table for all: a language's states follow those of the languages before it.
+        self.roots = np.cumsum([0, *(len(t) for t, _ in built)])[:-1, None]
+        tables = []
+        for root, (table, code) in zip(self.roots[:, 0], built):
+            wide = np.full((len(table), self.width), -1, np.int32)
             for ch, i in code.items():
-                lookup[ord(ch)] = i
-            self.automata.append((table, lookup))
-        self._reset()
-
-    def _reset(self) -> None:
-        self.row: dict[str, int] = {}
-        self.counts = np.zeros((4096, len(self.names) + 1), np.float32)
-
-    def phrases(self, words: list[str]) -> np.ndarray:
-        """words x languages numbers of phrases. A character that a sample lacks is a phrase of its own."""
-        sizes = np.array([len(w) for w in words], np.int64)
-        flat = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4")
+                wide[:, self.lookup[ord(ch)]] = np.where(table[:, i] < 0, -1, table[:, i] + root)
+            tables.append(wide)
+        self.table = np.concatenate(tables).ravel() if tables else np.zeros(0, np.int32)
+
+    def windows(self, codes: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """languages x windows numbers of phrases. A character that a sample lacks is a phrase of its own."""
         by_size = np.argsort(-sizes, kind="stable")
-        starts = (np.cumsum(sizes) - sizes)[by_size]
-        many = sizes[by_size]
-        out = np.zeros((len(words), len(self.names)), np.float32)
-        for a, (table, lookup) in enumerate(self.automata):
-            codes, width, flat_table = lookup[flat].astype(np.int64), table.shape[1], table.ravel()
-            state = np.zeros(len(words), np.int64)
-            count = np.zeros(len(words), np.float32)
-            live = len(words)
-            for j in range(int(many[0]) if len(many) else 0):
-                live = int(np.searchsorted(-many[:live], -j, side="left"))
-                c = codes[starts[:live] + j]
-                to = flat_table[state[:live] * width + c]
-                cut = to < 0
+        at, many = starts[by_size], sizes[by_size]
+        state = np.repeat(self.roots, len(at), axis=1)
+        count = np.zeros(state.shape, np.int32)
+        live = len(at)
+        for j in range(int(many[0]) if len(many) else 0):
+            live = int(np.searchsorted(-many[:live], -j, side="left"))
+            c, now = codes[at[:live] + j], state[:, :live]
+            to = self.table[now * self.width + c]
+            cut = to < 0
+            if cut.any():
                 # A new phrase begins with the character that the old one could not take.
-                again = flat_table[c]
-                state[:live] = np.where(cut, np.maximum(again, 0), to)
-                count[:live] += cut
-                count[:live] += (state[:live] == 0) & ~cut
-            out[by_size, a] = count + 1
+                row, lane = np.nonzero(cut)
+                root = self.roots[row, 0]
+                again = self.table[root * self.width + c[lane]]
+                count[row, lane] += (now[row, lane] != root).astype(np.int32) + (again < 0)
+                to[row, lane] = np.where(again < 0, root, again)
+            state[:, :live] = to
+        count += state != self.roots
+        out = np.empty_like(count)
+        out[:, by_size] = count
         return out
 
-    def _learn(self, tokens: list[str]) -> None:
-        if len(self.row) + len(tokens) > WORDS_KEPT:
-            self._reset()
-        words, owner = [], []
-        for i, t in enumerate(tokens):
-            if t.isalpha():
-                words.append(" " + t)
-                owner.append(i)
-            else:
-                for w in _LETTERS.findall(t):
-                    words.append(" " + w)
-                    owner.append(i)
-        at, n = len(self.row), len(tokens)
-        while at + n > len(self.counts):
-            self.counts = np.concatenate([self.counts, np.zeros_like(self.counts)])
-        self.counts[at : at + n] = 0
-        if words:
-            found = self.phrases(words)
-            np.add.at(self.counts, (np.array(owner) + at, slice(0, len(self.names))), found)
-            np.add.at(self.counts, (np.array(owner) + at, len(self.names)), np.array([len(w) - 1 for w in words], np.float32))
-        self.row.update(zip(tokens, range(at, at + n)))
-
     def totals(self, texts: list[str]) -> np.ndarray:
         """texts x (languages + 1): phrases under each language, and letters."""
         out = np.zeros((len(texts), len(self.names) + 1))
-        for at in range(0, len(texts), 256):
-            tokens = [t.lower().split() for t in texts[at : at + 256]]
-            new = list(set(chain.from_iterable(tokens)).difference(self.row))
-            if len(self.row) + len(new) > WORDS_KEPT and self.row:
-                self._reset()
-                new = list(set(chain.from_iterable(tokens)))
-            self._learn(new)
-            rows = np.fromiter(map(self.row.__getitem__, chain.from_iterable(tokens)), np.int64)
-            sizes = np.array([len(t) for t in tokens])
-            some = np.flatnonzero(sizes)
-            if len(some):
-                starts = (np.cumsum(sizes) - sizes)[some]
-                out[at + some] = np.add.reduceat(self.counts[rows].astype(np.float64), starts, axis=0)
+        for at, upto in spans(texts, POOL_CHARS):
+            lines = [letter_line(t) for t in texts[at:upto]]
+            sizes = np.array([len(x) for x in lines], np.int64)
+            out[at:upto, -1] = sizes - [x.count(" ") for x in lines]
+            codes = self.lookup[np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), "<u4")].astype(np.int64)
+            parts = -(-sizes // WINDOW)
+            owner = np.repeat(np.arange(len(lines)), parts)
+            place = np.arange(len(owner)) - np.repeat(np.cumsum(parts) - parts, parts)
+            starts = (np.cumsum(sizes) - sizes)[owner] + place * WINDOW
+            found = self.windows(codes, starts, np.minimum(WINDOW, sizes[owner] - place * WINDOW))
+            np.add.at(out[at:upto, :-1], owner, found.T)
         return out
 
 
@@ -150,10 +138,11 @@ def parser(samples: tuple[tuple[str, str], ...]) -> CrossParser:
     return resident(samples, lambda: CrossParser(samples))
 
 
-def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS) -> tuple[tuple[str, str], ...]:
+def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAMPLE_CHARS, passage_chars: int = PASSAGE_CHARS) -> tuple[tuple[str, str], ...]:
     """A bounded sample of text for each language: the rows of least hash among those with a language that are not held out.
 
-    At most about ``sample_docs`` documents and exactly at most ``sample_chars`` characters of a language reach the driver.
+    At most about ``sample_docs`` documents of a language, a passage of ``passage_chars`` characters of each, reach the driver;
+    the sample keeps ``sample_chars`` of them.
     """
     rows = docs.filter(~held_out("doc_id") & F.col("lang").isNotNull() & (F.length("text") > 0)).select("doc_id", "lang", "text")
     many = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row per language
@@ -161,9 +150,10 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAM
         return ()
     keep = F.create_map(*(x for k, n in many.items() for x in (F.lit(k), F.lit(min(1.0, 2.0 * sample_docs / n)))))
     hashed = F.xxhash64(F.lit(5), "doc_id", "text")
+    place = 1 + F.pmod(F.xxhash64(F.lit(6), "doc_id", "text"), F.greatest(F.length("text") - passage_chars, F.lit(0)) + 1)
     # Hash sampling first, so that the rest is small whatever the table's size; then the least hashes of each language.
     few = rows.filter(F.pmod(hashed, F.lit(1_000_000)) < keep[F.col("lang")] * 1_000_000)
-    few = few.select("lang", F.struct(hashed.alias("h"), F.substring("text", 1, max(400, 4 * sample_chars // sample_docs)).alias("t")).alias("x"))
+    few = few.select("lang", F.struct(hashed.alias("h"), F.substring("text", place.cast("int"), F.lit(passage_chars)).alias("t")).alias("x"))
     got = few.groupBy("lang").agg(F.slice(F.array_sort(F.collect_list("x")), 1, sample_docs).alias("xs")).collect()
     chunks = {r.lang: [c for x in r.xs for c in _chunks(x.t)] for r in got}
     chunks = {k: v for k, v in sorted(chunks.items()) if v}
@@ -172,7 +162,7 @@ def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, sample_chars: int = SAM
 
 
 def _chunks(text: str) -> list[str]:
-    words = _LETTERS.findall(text.lower())
+    words = letter_line(text).split()
     return [" ".join(words[i : i + CHUNK_WORDS]) for i in range(0, len(words), CHUNK_WORDS)]
 
 
@@ -222,7 +212,9 @@ def language_report(docs: DataFrame) -> DataFrame:
 
 
 def keep_identified(docs: DataFrame, samples: tuple[tuple[str, str], ...]) -> DataFrame:
-    """``docs`` without the rows that :func:`identify` rejects (``und``), ``lang`` filled in where it is null."""
+    """``docs`` without the rows that :func:`identify` rejects (``und``), ``lang`` filled in where it is null.
+
+    Where nothing was learned (an unlabelled corpus), rows with a letter stay and ``lang`` is left as it is."""
     columns, names, at = docs.columns, docs.columns, docs.columns.index("text")
     lang_at = columns.index("lang") if "lang" in columns else None
 
@@ -230,7 +222,10 @@ def keep_identified(docs: DataFrame, samples: tuple[tuple[str, str], ...]) -> Da
         p = parser(samples) if samples else None
         for b in batches:
             texts = [t or "" for t in b.column(at).to_pylist()]
-            if not p or not texts:
+            if not texts:
+                continue
+            if not p:
+                yield pa.RecordBatch.from_arrays(list(b.columns), names=names).filter(pa.array([bool(letter_line(t)) for t in texts]))
                 continue
             tot = p.totals(texts)
             keep = pa.array(tot[:, -1] > 0)

@@ -3,7 +3,8 @@
 Each source is split by a seeded hash into shards of a bounded number of documents; a shard is a seeded stream of its words cut
 into blocks of equal size. Highest quotients give every source, and then every shard of it, an integer number of blocks; a
 seeded systematic draw says which blocks of the shard are taken once more than the others. All of it is closed form: no
-block is ever a row, and the driver sees one row per source and one per shard.
+block is ever a row. Shards get their blocks in two steps, groups of shards on the driver (at most ``FAN`` a source) and the
+shards of a group on the executors.
 """
 
 from __future__ import annotations
@@ -11,6 +12,7 @@ from __future__ import annotations
 import heapq
 import math
 
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,6 +21,8 @@ from ._common import materialise
 WORD = r"[^\x20\x09-\x0D]+"
 #: The weights of the sources in code-point order, repeating.
 CYCLE = (3.0, 1.0, 2.0)
+#: Groups of shards a source, at most.
+FAN = 256
 
 
 def sainte_lague(weights: list[float], seats: int, caps: list[int]) -> list[int]:
@@ -91,17 +95,24 @@ def mix(docs: DataFrame, cycle: tuple[float, ...] = CYCLE, share: float = 1.5, m
     # The two small tables hold a row per source and per few thousand documents of one; Spark broadcasts them while they are small.
     placed = sized.join(sources, F.col("source").eqNullSafe(F.col("name"))).drop("name").withColumn("shard", F.pmod(key, F.col("shards")).cast("int"))
     placed = placed.withColumn("turn", F.xxhash64(F.lit(seed + 1), "doc_id", "size"))
-    totals = sorted((r.source_no, r.shard, r.words) for r in placed.groupBy("source_no", "shard").agg(F.sum("size").alias("words")).collect())
+    group = F.pmod("shard", F.lit(FAN)).cast("int").alias("group")
+    totals = placed.groupBy("source_no", "shard").agg(F.sum("size").alias("words")).filter("words > 0").select("source_no", "shard", group, "words", F.ceil(F.col("words") / block).alias("blocks"))
+    totals = materialise(totals, "mix-shards")
+    groups = totals.groupBy("source_no", "group").agg(F.sum("words").alias("words"), F.sum("blocks").alias("blocks")).orderBy("source_no", "group").collect()  # FAN rows a source
 
-    blocks = [-(-w // block) for w in words]
-    of_source = sainte_lague(targets, round(sum(targets) / block), [most * b for b in blocks])
+    of_source = sainte_lague(targets, round(sum(targets) / block), [most * -(-w // block) for w in words])
     quotas = []
     for i, quota in enumerate(of_source):
-        mine = [(s, w) for no, s, w in totals if no == i and w > 0]
-        counts = [-(-w // block) for _, w in mine]
-        for (s, w), n, q in zip(mine, counts, sainte_lague([float(w) for _, w in mine], quota, [most * n for n in counts])):
-            quotas.append((i, s, n, q // n, q % n))
-    quota = spark.createDataFrame(quotas or [(-1, 0, 1, 0, 0)], "source_no int, shard int, blocks long, whole long, extra long")
+        mine = [r for r in groups if r.source_no == i]
+        quotas += [(i, r.group, q) for r, q in zip(mine, sainte_lague([float(r.words) for r in mine], quota, [most * r.blocks for r in mine]))]
+
+    def share(shards: pd.DataFrame) -> pd.DataFrame:
+        shards = shards.sort_values("shard")
+        got = pd.Series(sainte_lague(shards["words"].astype(float).tolist(), int(shards["quota"].iloc[0]), (most * shards["blocks"]).tolist()), index=shards.index)
+        return shards[["source_no", "shard", "blocks"]].assign(whole=got // shards["blocks"], extra=got % shards["blocks"])
+
+    of_group = spark.createDataFrame(quotas or [(-1, 0, 0)], "source_no int, group int, quota long")
+    quota = totals.join(of_group, ["source_no", "group"]).groupBy("source_no", "group").applyInPandas(share, "source_no int, shard int, blocks long, whole long, extra long")
 
     stream = Window.partitionBy("source_no", "shard").orderBy("turn", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     rows = placed.withColumn("end", F.sum("size").over(stream)).join(quota, ["source_no", "shard"], "left")
@@ -124,13 +135,12 @@ def mixed_documents(docs: DataFrame, seed: int = 11, **options) -> DataFrame:
     """``docs`` repeated 0 to ``most`` times by the mix, whole documents: the part of a document that the mix takes beyond whole
     copies is rounded by a seeded draw of that probability. Columns as given; rows without words go as often as not taken: once.
     """
-    columns = docs.columns
     most = options.get("most", 2)
     plan = mix(docs, seed=seed, **options)
     dice = F.pmod(F.xxhash64(F.lit(seed + 3), "doc_id", "size"), F.lit(1 << 20)) / float(1 << 20)
     copies = F.when(F.col("size") == 0, 1).otherwise(F.least(F.lit(most), F.floor(F.col("taken") / F.col("size") + dice))).cast("int")
     # Repeated ids: each row of an id gets the number of copies of one of its rows, so every row is joined once.
-    per_doc = plan.select("doc_id", copies.alias("copies_")).groupBy("doc_id").agg(F.max("copies_").alias("copies_"))
-    joined = docs.alias("d").join(per_doc.withColumnRenamed("doc_id", "key_"), F.col("d.doc_id").eqNullSafe(F.col("key_")))
-    repeated = joined.select(*(F.col(f"d.`{c}`") for c in columns), F.explode(F.array_repeat(F.lit(1), F.col("copies_"))).alias("copy_"))
-    return repeated.select(*(F.col(f"`{c}`") for c in columns))
+    per_doc = plan.groupBy(F.col("doc_id").alias("key")).agg(F.max(copies).alias("copies"))
+    rows = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("row"))
+    repeated = rows.join(per_doc, F.col("row.doc_id").eqNullSafe(F.col("key"))).select("row", F.explode(F.array_repeat(F.lit(1), F.col("copies"))))
+    return repeated.select("row.*")

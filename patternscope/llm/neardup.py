@@ -4,7 +4,9 @@ Each element of a set draws one random permutation of the signature's slots and
 permutation plus a fraction), so a slot's minimum has less variance than with independent hashes, and an element's ranks
 stop as soon as every slot of the set holds a smaller one. Bands of the signature propose candidates; candidates are grouped by
 connected components and compared in bounded blocks, a pair at a time where its ends are not linked yet, on their full sets.
-Documents of equal sets enter through one representative, so a group of copies of any size costs one row.
+In a component of many blocks a block first meets itself and a few pivots; what that joins to the main part of the component
+need not meet the rest of that part again. Documents of equal sets enter through one representative, so a group of copies of
+any size costs one row.
 """
 
 from __future__ import annotations
@@ -18,10 +20,14 @@ from pyspark.sql import functions as F
 
 from ._common import materialise, spans, tidy
 
-SLOTS, BLOCK = 128, 256
+SLOTS, BLOCK, PIVOTS = 128, 256, 16
 _FACTOR = np.uint64(0x9E3779B97F4A7C15 | 1)
 
 
+def digest_of(elements: np.ndarray) -> bytes:
+    return hashlib.blake2b(elements.tobytes(), digest_size=16).digest()
+
+
 def _mix(x: np.ndarray) -> np.ndarray:
     """A finaliser that spreads 64-bit values."""
     x = x ^ (x >> np.uint64(30))
@@ -150,7 +156,8 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
     mark = None
     while True:
         both = now.select(F.explode(F.array(F.struct(F.col("u").alias("x"), F.col("v").alias("y")), F.struct(F.col("v").alias("x"), F.col("u").alias("y")))).alias("e")).select("e.x", "e.y")
-        least = both.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("m"))
+        # A table of its own, so that the join below is between two shuffles, which adaptive execution splits at a hub.
+        least = materialise(both.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("m")), f"{tag}-least")
         large = both.filter("y > x").join(least, "x").select(F.col("y").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").filter("u <> v").distinct()
@@ -162,10 +169,11 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
 
 
 class _Sets:
-    """Documents of a block: ids, distinct shingle hashes, signature bytes."""
+    """Documents of a block: ids, distinct shingle hashes, signature bytes, what they are known to be joined to."""
 
-    def __init__(self, ids: list, blobs: list, sigs: list):
-        self.ids = np.array(ids, np.int64)
+    def __init__(self, rows: list[tuple]):
+        ids, blobs, sigs, roots = zip(*rows)
+        self.ids, self.roots = np.array(ids, np.int64), np.array(roots, np.int64)
         self.sets = [np.frombuffer(b, "<u8") for b in blobs]
         self.sig = np.array([np.frombuffer(s, np.uint8) for s in sigs])
 
@@ -183,19 +191,19 @@ def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
 def links_between(x: _Sets, y: _Sets | None, percent: int, sure: float) -> list[tuple[int, int]]:
     """A spanning forest of the links in a block (``y`` None) or between two. Most alike pairs come first; a pair whose ends are
     already joined is not compared, nor one whose signatures agree in less than ``sure`` of their slots."""
-    n = len(x.ids)
     ids = x.ids if y is None else np.concatenate([x.ids, y.ids])
     sets = x.sets if y is None else x.sets + y.sets
-    other, shift = (x, 0) if y is None else (y, n)
-    agree = np.zeros((n, len(other.ids)), np.uint8)
+    other, shift = (x, 0) if y is None else (y, len(x.ids))
+    agree = np.zeros((len(x.ids), len(other.ids)), np.uint8)
     for s in range(x.sig.shape[1]):
         agree += x.sig[:, s, None] == other.sig[None, :, s]
-    near = agree >= sure * x.sig.shape[1]
+    near = (agree >= sure * x.sig.shape[1]) & (x.roots[:, None] != other.roots[None, :])
     if y is None:
         near = np.triu(near, 1)
     i, j = np.nonzero(near)
     order = np.argsort(-agree[i, j].astype(np.int64), kind="stable")
-    root = list(range(len(ids)))
+    first: dict = {}
+    root = [first.setdefault(r, v) for v, r in enumerate((x.roots if y is None else np.concatenate([x.roots, y.roots])).tolist())]
 
     def find(v: int) -> int:
         while root[v] != v:
@@ -233,7 +241,7 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
                 sig = super_minhash(s, n, slots)
                 keys = band_keys(sig, bands, rows).view(np.int64)
                 edge = np.concatenate([[0], np.cumsum(n)])
-                digest = [hashlib.blake2b(s[edge[i] : edge[i + 1]].tobytes(), digest_size=16).digest() if n[i] else None for i in range(upto - at)]
+                digest = [digest_of(s[edge[i] : edge[i + 1]]) if n[i] else None for i in range(upto - at)]
                 with np.errstate(over="ignore"):
                     short = (_mix(sig.view(np.uint64)) & np.uint64(255)).astype(np.uint8)
                 yield pa.RecordBatch.from_arrays(
@@ -250,11 +258,11 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
     stars = bands_of.join(full, "key").filter("rep > hub").select(F.col("hub").alias("a"), F.col("rep").alias("b"))
     groups = materialise(components(stars, "candidate-edges"), "candidates")
 
-    # Blocks of bounded size in each candidate group, and every pair of blocks of a group once.
-    sizes = groups.groupBy("component").agg(F.count("*").alias("size"))
+    # Blocks of bounded size in each candidate group.
+    sizes = materialise(groups.groupBy("component").agg(F.count("*").alias("size")), "candidate-sizes")
     n_blocks = F.ceil(F.col("size") / block).cast("int")
     dealt = groups.join(sizes, "component").select(F.col("node").alias("rep"), "component", n_blocks.alias("blocks"), F.pmod(F.xxhash64(F.col("node"), F.lit(9)), n_blocks).cast("int").alias("block"))
-    members = materialise(dealt.join(reps.select("rep", "sig"), "rep"), "members")
+    members = materialise(dealt.join(reps.select("rep", "digest", "sig"), "rep"), "members")
 
     def sets(batches):
         for b in batches:
@@ -262,28 +270,45 @@ def near_duplicates(docs: DataFrame, words: int = 4, percent: int = 80, slots: i
             for at, upto in spans(texts):
                 s, n = shingle_sets(texts[at:upto], words)
                 edge = np.concatenate([[0], np.cumsum(n)])
-                blobs = pa.array([s[edge[i] : edge[i + 1]].astype("<u8").tobytes() for i in range(len(n))], pa.binary())
-                yield pa.RecordBatch.from_arrays([*(b.column(c).slice(at, upto - at) for c in ("rep", "component", "blocks", "block", "sig")), blobs], names=["rep", "component", "blocks", "block", "sig", "shingles"])
-
-    whole = docs.select(F.col("doc_id").alias("rep"), "text").join(members, "rep").select("rep", "text", "component", "blocks", "block", "sig")
+                own = [s[edge[i] : edge[i + 1]] for i in range(len(n))]
+                # Rows of one id may hold different texts, of which each has its own member.
+                same = pa.array([digest_of(x) == d for x, d in zip(own, b.column("digest").slice(at, upto - at).to_pylist())])
+                blobs = pa.array([x.astype("<u8").tobytes() for x in own], pa.binary())
+                names = ["rep", "component", "blocks", "block", "sig"]
+                yield pa.RecordBatch.from_arrays([*(b.column(c).slice(at, upto - at) for c in names), blobs], names=[*names, "shingles"]).filter(same)
+
+    whole = docs.select(F.col("doc_id").alias("rep"), "text").join(members, "rep").select("rep", "text", "component", "blocks", "block", "sig", "digest")
     ready = materialise(whole.mapInArrow(tidy(sets, holds_model=False), "rep long, component long, blocks int, block int, sig binary, shingles binary"), "member-sets")
-    # Repeated ids may hold other texts: the one of the smallest hash list stands for the id; links of the others follow below.
-    partner = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    met = ready.withColumn("with", partner).select("component", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "rep", "block", "sig", "shingles")
 
     def compare(key, table):
-        ids, sig, blob, blk = (table.column(c).to_pylist() for c in ("rep", "sig", "shingles", "block"))
+        rows = list(zip(*(table.column(c).to_pylist() for c in ("rep", "shingles", "sig", "root", "block"))))
         i, j = key[1].as_py(), key[2].as_py()
-        left = [k for k, b in enumerate(blk) if b == i]
-        x = _Sets([ids[k] for k in left], [blob[k] for k in left], [sig[k] for k in left])
-        y = None
-        if i != j:
-            right = [k for k, b in enumerate(blk) if b == j]
-            y = _Sets([ids[k] for k in right], [blob[k] for k in right], [sig[k] for k in right])
-        found = links_between(x, y, percent, sure) if len(x.ids) and (y is None or len(y.ids)) else []
+        x = [r[:4] for r in rows if i == j or r[4] == i]
+        y = [r[:4] for r in rows if i != j and r[4] == j]
+        found = links_between(_Sets(x), _Sets(y) if y else None, percent, sure) if x and (y or i == j) else []
         return pa.table({"a": pa.array([a for a, _ in found], pa.int64()), "b": pa.array([b for _, b in found], pa.int64())})
 
-    links = met.groupBy("component", "i", "j").applyInArrow(compare, "a long, b long")
+    met = ["component", "i", "j", "rep", "block", "sig", "shingles", "root"]
+    one = ready.withColumn("root", F.col("rep"))
+    pivots = one.filter((F.col("block") == 0) & (F.col("blocks") > 1) & (F.pmod(F.xxhash64(F.col("rep"), F.lit(17)), F.lit(block)) < PIVOTS))
+    own = one.withColumn("i", F.col("block")).withColumn("j", F.col("block")).select(met)
+    own = own.unionByName(pivots.withColumn("i", F.explode(F.sequence(F.lit(1), F.col("blocks") - 1))).withColumn("j", F.col("i")).select(met))
+    links = materialise(own.groupBy("component", "i", "j").applyInArrow(compare, "a long, b long"), "links")
+    if not sizes.filter(F.col("size") > block).isEmpty():
+        # Large components: what is outside the main part meets all, the main part does not meet itself.
+        known = components(links, "block-links").select(F.col("node").alias("rep"), F.col("component").alias("root"))
+        inside = materialise(dealt.filter("blocks > 1").select("rep", "component").join(known, "rep", "left").withColumn("root", F.coalesce("root", "rep")), "inside")
+        per = inside.groupBy("component", "root").agg(F.count("*").alias("c")).groupBy("component")
+        split = per.agg(F.max_by("root", F.struct(F.col("c"), -F.col("root"))).alias("main"), F.sum("c").alias("n"), F.max("c").alias("most"), F.count("*").alias("roots")).filter("roots > 1")
+        split = materialise(split.select("component", "main", F.ceil((F.col("n") - F.col("most")) / block).cast("int").alias("rest"), F.ceil(F.col("most") / block).cast("int").alias("mains")), "split")
+        out, turn = F.col("root") != F.col("main"), F.xxhash64(F.col("rep"), F.lit(23))
+        dealt = inside.join(split, "component").select(
+            "rep", "root", F.when(out, F.pmod(turn, F.col("rest"))).otherwise(F.col("rest") + F.pmod(turn, F.col("mains"))).cast("int").alias("block"),
+            F.when(out, F.sequence(F.lit(0), F.col("rest") + F.col("mains") - 1)).otherwise(F.sequence(F.lit(0), F.col("rest") - 1)).alias("partners"),
+        )
+        cross = ready.drop("block", "blocks").join(dealt, "rep").withColumn("with", F.explode("partners"))
+        cross = cross.withColumn("i", F.least("block", "with")).withColumn("j", F.greatest("block", "with")).select(met)
+        links = links.unionByName(cross.groupBy("component", "i", "j").applyInArrow(compare, "a long, b long"))
     joined = components(links, "links")
     rep_of = reps.select("digest", "rep").join(joined, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("component", "rep").alias("root"))
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id"))

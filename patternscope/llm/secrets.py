@@ -94,9 +94,11 @@ def scan(versions: DataFrame, ledger_path: str, rules: tuple[Rule, ...] = RULES,
     """``versions`` without ``content``, with ``blob`` and ``spans`` (sorted by start, then rule order) of every row.
 
     Appends to the ledger at ``ledger_path`` what it scans: each blob once, by the rule versions that have not seen it. A null
-    content is the empty blob. Rows repeat as given; an empty table scans nothing. Extra columns pass through untouched.
+    content is the empty blob. Rows repeat as given; an empty table scans nothing. Extra columns pass through untouched, but
+    for those named ``blob`` or ``spans``, which these replace.
     """
     spark = versions.sparkSession
+    versions = versions.drop(*({"blob", "spans"} - {content}))
     text = F.coalesce(F.col(content), F.lit(""))
     address = F.unhex(F.sha2(text, 256)).alias("blob")
     tags = F.array(*(F.lit(r.tag) for r in rules))
@@ -143,7 +145,7 @@ def redact(docs: DataFrame, mark: str = "[secret]", ledger_path: str | None = No
     """
     ledger_path = ledger_path or fresh_path(docs.sparkSession, "secret-ledger")
     columns = docs.columns
-    found = scan(docs.withColumn("whole_", F.col("text")), ledger_path)
+    found = scan(docs.select(F.struct(*(F.col(f"`{c}`") for c in columns)).alias("row"), F.col("text").alias("whole_"), "text"), ledger_path)
 
     def cut(acc: Column, s: Column) -> Column:
         apart = s["start"] >= acc["end"]  # spans come by start, so nothing before acc.end is left to cut
@@ -154,7 +156,8 @@ def redact(docs: DataFrame, mark: str = "[secret]", ledger_path: str | None = No
         return F.concat(acc["out"], F.substring(F.col("whole_"), (acc["end"] + 1).cast("int"), F.length("whole_")))
 
     text = F.when(F.size("spans") == 0, F.col("whole_")).otherwise(F.aggregate("spans", F.struct(F.lit("").alias("out"), F.lit(0).cast("long").alias("end")), cut, rest))
-    done = found.withColumn("text", text)
+    done = found.select("row", "spans", "whole_", text.alias("cut"))
+    new = {"text": F.col("cut")}
     if "n_chars" in columns:
-        done = done.withColumn("n_chars", F.when(F.size("spans") == 0, F.col("n_chars")).otherwise(F.length("text").cast(docs.schema["n_chars"].dataType)))
-    return done.select(*(F.col(f"`{c}`") for c in columns))
+        new["n_chars"] = F.when(F.size("spans") == 0, F.col("row.n_chars")).otherwise(F.length("cut").cast(docs.schema["n_chars"].dataType))
+    return done.select(*(new.get(c, F.col(f"row.`{c}`")).alias(c) for c in columns))

@@ -136,14 +136,13 @@ class PieceEncoder:
                 words[k] = (self.line if b == "\n" else b"") + words["\r" + r if b else r] + (words["\r" + s] if s else b"")
 
     def _values(self, keys: list[str]) -> list[bytes]:
+        if len(self.words) > PIECES_KEPT:
+            self.words.clear()
         values = list(map(self.words.get, keys))
-        if None in values:
-            if len(self.words) > PIECES_KEPT:
-                self.words.clear()
-                self._learn(keys)
-            else:
-                self._learn([k for k, v in zip(keys, values) if v is None])
-            values = list(map(self.words.__getitem__, keys))
+        missing = [i for i, v in enumerate(values) if v is None]
+        self._learn([keys[i] for i in missing])
+        for i in missing:
+            values[i] = self.words[keys[i]]
         return values
 
     def encode(self, texts: list[str]):

@@ -19,7 +19,9 @@ from pyspark.sql import DataFrame
 # Element names of the HTML standard by their role here.
 BLOCK = frozenset("address article aside blockquote body caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol optgroup option p pre search section summary table tbody td tfoot th thead tr ul select button".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe object svg math textarea title audio video canvas noframes noembed xmp".split())
+#: Elements whose content is no text of the page; without an end tag they reach to the end of the page, but for drawings.
+RAW = frozenset("script style noscript template iframe svg textarea title noframes noembed".split())
+SPEAKS = frozenset("nav header footer aside form article main".split())
 CLOSES_P = BLOCK - frozenset("head html body option optgroup select button caption tbody td tfoot th thead tr legend".split())
 #: An opening tag ends these open siblings; a tag of the second set bounds the search.
 IMPLIED = {
@@ -42,7 +44,12 @@ NAMES = {
     "text": "article content post entry story main body text blog single news page prose copy maincontent articlebody",
 }
 _GROUP = {w: g for g, ws in NAMES.items() for w in ws.split()}
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^'\">])*)>|<[!?][^>]*(?:>|\Z)|<(?=/?[a-zA-Z])[^>]*\Z", re.S)
+#: A comment, a tag (attributes as the standard reads them: a quote within an unquoted value or a name is a plain character), a
+#: declaration or other bogus comment, a tag that the page's end cuts off.
+TOKEN = re.compile(
+    r"<!--(?:-?>|.*?(?:--!?>|\Z))|<(/?)([a-zA-Z][^\s/>]*+)((?:[\s/]++|[^\s/>=]++|=\s*+(?:\"[^\"]*+\"|'[^']*+'|[^\s>\"'][^\s>]*+)?+)*+)>"
+    r"|<[!?][^>]*(?:>|\Z)|</(?![a-zA-Z])[^>]*>|<(?=/?[a-zA-Z])[^>]*\Z", re.S,
+)
 ATTRIBUTE = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _PART = re.compile(r"[a-z]+|[A-Z][a-z]*")
 
@@ -59,29 +66,54 @@ def name_groups(attributes: str) -> tuple[str, ...]:
     return tuple(sorted(out))
 
 
+#: What the ancestors of a place say: block elements, groups of names, the nearest block element, the nearest ancestor that
+#: speaks at all (by a name or by its kind). Bounded however deep the place is.
+ROOT = (frozenset(), frozenset(), "", None)
+
+
+@lru_cache(maxsize=65536)
+def enter(place: tuple, tag: str, groups: tuple[str, ...]) -> tuple:
+    """The place inside an element of ``place``."""
+    blocks, names, near, speaker = place
+    if tag in BLOCK:
+        near = tag
+        if tag not in ("html", "body", "div"):
+            blocks = blocks | {tag}
+    if groups or tag in SPEAKS:
+        names, speaker = names.union(groups), (tag, groups)
+    return blocks, names, near, speaker
+
+
 def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
-    """Blocks ``(ancestors, text, linked)``: ancestors as (tag, name groups) from the root, text with references decoded and
-    white space made single, and the number of its characters inside links. Text of scripts, styles and titles is left out."""
+    """Blocks ``(place, text, linked)``: what the ancestors say, text with references decoded and white space made single, and
+    the number of its characters inside links. Text of scripts, styles and titles is left out. Time is linear in the page: each
+    element is entered and left once, and open elements are found by their tag."""
     out: list = []
     stack: list[tuple[str, tuple]] = []
+    opened: dict[str, list[int]] = {}  # places in the stack by tag
     parts: list[str] = []
-    linked, links, at, end = 0, 0, 0, len(page)
+    linked, at, end = 0, 0, len(page)
+
+    def place() -> tuple:
+        return stack[-1][1] if stack else ROOT
 
     def flush() -> None:
         nonlocal linked
         if parts:
             text = " ".join("".join(parts).split())
             if text:
-                out.append((tuple(stack), text, linked))
+                out.append((place(), text, linked))
             parts.clear()
         linked = 0
 
+    def last(tags) -> int:
+        return max((opened[t][-1] for t in tags if opened.get(t)), default=-1)
+
     def pop_to(i: int) -> None:
-        nonlocal links
-        flush_needed = any(t in BLOCK for t, _ in stack[i:])
-        if flush_needed:
+        if any(t in BLOCK for t, _ in stack[i:]):
             flush()
-        links -= sum(t == "a" for t, _ in stack[i:])
+        for t, _ in stack[i:]:
+            opened[t].pop()
         del stack[i:]
 
     def say(raw: str) -> None:
@@ -89,7 +121,7 @@ def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
         if raw:
             text = html.unescape(raw) if "&" in raw else raw
             parts.append(text)
-            if links:
+            if opened.get("a"):
                 linked += len(text.strip())
 
     while at < end:
@@ -103,21 +135,22 @@ def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
             continue
         tag = m[2].lower()
         if m[1]:
-            if tag == "p" and all(t != "p" for t, _ in stack):
+            i = last((tag,))
+            if i >= 0:
+                pop_to(i)
+            elif tag in BLOCK:
                 flush()
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    pop_to(i)
-                    break
-            else:
-                if tag in BLOCK:
-                    flush()
             continue
-        if tag in RAW:
-            if not m[3].endswith("/") or tag not in ("svg", "math"):
-                close = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(page, at)
+        if tag in RAW and not (tag == "svg" and m[3].endswith("/")):
+            close = re.compile(rf"</{tag}(?=[\s/>])[^>]*>", re.I).search(page, at)
+            if close or tag != "svg":
                 at = close.end() if close else end
-            parts.append(" ")
+                parts.append(" ")
+                continue
+        if tag == "xmp":  # shown as it stands
+            close = re.compile(r"</xmp(?=[\s/>])[^>]*>", re.I).search(page, at)
+            parts.append(page[at : close.start() if close else end])
+            at = close.end() if close else end
             continue
         if tag in VOID:
             if tag == "hr":
@@ -125,43 +158,30 @@ def leaf_blocks(page: str) -> list[tuple[tuple, str, int]]:
             elif tag == "br":
                 parts.append(" ")
             continue
-        if tag in CLOSES_P:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == "p":
-                    pop_to(i)
-                    break
-        if tag in IMPLIED:
-            for i in range(len(stack) - 1, -1, -1):
-                t = stack[i][0]
-                if t in BOUND.get(tag, ("table",)):
-                    break
-                if t in IMPLIED[tag]:
-                    pop_to(i)
-                    if tag in BOUND:
-                        break
+        if tag in CLOSES_P and (i := last(("p",))) >= 0:
+            pop_to(i)
+        while tag in IMPLIED:
+            i = last(IMPLIED[tag])
+            if i < 0 or i < last(BOUND.get(tag, ("table",))):
+                break
+            pop_to(i)
+            if tag in BOUND:
+                break
         if tag in BLOCK:
             flush()
-        if tag == "a":
-            links += 1
-        stack.append((tag, name_groups(m[3])))
+        opened.setdefault(tag, []).append(len(stack))
+        stack.append((tag, enter(place(), tag, name_groups(m[3]))))
     flush()
     return out
 
 
 @lru_cache(maxsize=65536)
-def path_features(path: tuple) -> tuple[str, ...]:
-    """What the ancestors say: every tag and group of names above the block, and its nearest block element."""
-    tags = [t for t, _ in path]
-    near = next((t for t in reversed(tags) if t in BLOCK), "")
-    out = {f"in:{t}" for t in tags if t in BLOCK and t not in ("html", "body", "div")}
-    out |= {f"name:{g}" for _, gs in path for g in gs}
-    out.add(f"leaf:{near}")
-    if path:
-        # The nearest ancestor that speaks at all decides where outer ones disagree.
-        for t, gs in reversed(path):
-            if gs or t in ("nav", "header", "footer", "aside", "form", "article", "main"):
-                out |= {f"nearest:{t}", *(f"nearest:{g}" for g in gs)}
-                break
+def path_features(place: tuple) -> tuple[str, ...]:
+    blocks, names, near, speaker = place
+    out = {f"in:{t}" for t in blocks} | {f"name:{g}" for g in names} | {f"leaf:{near}"}
+    if speaker:
+        # The nearest ancestor that speaks decides where outer ones disagree.
+        out |= {f"nearest:{speaker[0]}", *(f"nearest:{g}" for g in speaker[1])}
     return tuple(sorted(out))
 
 
@@ -353,7 +373,7 @@ def main_text(page: str | None, model: ChainModel) -> str:
 
 def extract_pages(pages: DataFrame, model: ChainModel | None = None) -> DataFrame:
     """``page_id, url, text, n_chars`` of every row of ``pages(page_id, url, html)``; rows repeat as given, other columns are
-    ignored. The model is small and goes with the tasks."""
+    ignored, a null or empty page has no text. The model is small and goes with the tasks."""
     model = model or default_model()
 
     def run(batches):

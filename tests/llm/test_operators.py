@@ -219,7 +219,7 @@ def test_inner_products(spark):
     rng = np.random.default_rng(1)
     rows = [(i, [float(x) for x in rng.integers(-3, 4, 6) / 7]) for i in range(400)] + [(50, [0.1] * 6), (400, None), (401, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (402, [float("nan")] * 6), (450, [1.0, 2.0]), (None, [1.0] * 6)]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
-    got = balltree.top_inner_products(df, shard_rows=70, query_rows=5, pilot_rows=30).collect()
+    got = balltree.top_inner_products(df, shard_rows=70, query_rows=5, wave_bytes=300).collect()
     ok = [(i, np.floor(np.array(v) * 256).astype(int)) for i, v in rows if i is not None and v and None not in v and np.isfinite(v).all()]
     want = []
     for q in sorted({i for i, _ in ok if i % 50 == 0}):
