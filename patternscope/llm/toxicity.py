@@ -11,17 +11,17 @@ weighted by closeness, are calibrated on the sample by leave-one-out isotonic re
 from __future__ import annotations
 
 import re
-from collections import Counter
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ._common import held_out, materialise
+from ._common import held_out, materialise, tidy
 
 SAMPLE = 4000  # labelled rows of each label that the model is fitted on
 VOCABULARY = 3000
+SHARE = 0.005  # of the toxic examples that a term must occur in
 NEIGHBOURS = 15
 BLOCK = 64
 PER = 100  # characters that a term's frequency refers to
@@ -43,42 +43,47 @@ def beginnings(text: str) -> set[str]:
     return out
 
 
-def choose_terms(texts: list[str], toxic: list[int], most: int = VOCABULARY, least: int = 4, share: float = 0.02, lift: float = 4.0, surprise: float = 16.0) -> list[str]:
-    """Terms in ``least`` toxic examples and a ``share`` of them, and ``lift`` times as frequent there as in the others, best first.
+EXAMPLE = "doc_id long, toxic int, size int, runs array<long>, terms array<string>"
+
+
+def describe(batches):
+    """Examples (doc_id, toxic, text) to their terms, and to the least hashes of their runs of five words."""
+    for b in batches:
+        texts = b.column("text").to_pylist()
+        words = [t.lower().split() for t in texts]
+        runs = [sorted({hash_run(w[i : i + 5]) for i in range(max(1, len(w) - 4))})[:4] for w in words]
+        yield pa.RecordBatch.from_arrays(
+            [b.column("doc_id"), b.column("toxic"), pa.array([len(t) for t in texts], pa.int32()), pa.array(runs, pa.list_(pa.int64())), pa.array([sorted(beginnings(t)) for t in texts], pa.list_(pa.string()))],
+            names=["doc_id", "toxic", "size", "runs", "terms"],
+        )
 
-    ``surprise`` is the least chi-square of a term with the label; at 16, one term in 16,000 passes by chance.
 
-    Near copies count once: an example that shares a sampled run of five words with an earlier one is left out of the counts.
+def choose_terms(examples: DataFrame, most: int = VOCABULARY, least: int = 4, share: float = SHARE, lift: float = 4.0, surprise: float = 16.0) -> list[str]:
+    """Terms in ``least`` toxic examples and a ``share`` of them, and ``lift`` times as frequent there as in the others, best first.
+
+    ``surprise`` is the least chi-square of a term with the label; at 16, one term in 16,000 passes by chance. Near copies count
+    once: an example that shares a sampled run of five words with one of a smaller id is left out of the counts. At most
+    ``most`` terms and one row of totals reach the driver.
     """
-    seen: set[int] = set()
-    pos, neg, n_pos, n_neg = Counter(), Counter(), 0, 0
-    for text, y in zip(texts, toxic):
-        words = text.lower().split()
-        runs = sorted(hash_run(words[i : i + 5]) for i in range(max(1, len(words) - 4)))[:4]
-        if seen.intersection(runs):
-            continue
-        seen.update(runs)
-        (pos if y else neg).update(beginnings(text))
-        n_pos, n_neg = n_pos + (y == 1), n_neg + (y != 1)
-    if not n_pos or not n_neg:
+    first = examples.select("doc_id", F.explode("runs").alias("run")).groupBy("run").agg(F.min("doc_id").alias("first"))
+    copies = examples.select("doc_id", F.explode("runs").alias("run")).join(first, "run").filter("first < doc_id").select("doc_id").distinct()
+    own = examples.join(copies, "doc_id", "left_anti")
+    total = own.agg(F.count_if(F.col("toxic") == 1).alias("pos"), F.count_if(F.col("toxic") != 1).alias("neg")).first()
+    if not total.pos or not total.neg:
         return []
-    scored = []
-    for t, a in pos.items():
-        b = neg[t]
-        if a < least or a < share * n_pos or (a / n_pos) < lift * ((b + 0.5) / n_neg):
-            continue
-        # chi-square of the 2 x 2 table
-        n, c, d = n_pos + n_neg, n_pos - a, n_neg - b
-        chi = n * (a * d - b * c) ** 2 / ((a + b) * (c + d) * n_pos * n_neg + 1e-9)
-        if chi >= surprise:
-            scored.append((chi, t))
-    return [t for _, t in sorted(scored, key=lambda x: (-x[0], x[1]))[:most]]
+    n_pos, n_neg = float(total.pos), float(total.neg)
+    counts = own.select("toxic", F.explode("terms").alias("term")).groupBy("term").agg(F.count_if(F.col("toxic") == 1).cast("double").alias("a"), F.count_if(F.col("toxic") != 1).cast("double").alias("b"))
+    a, b = F.col("a"), F.col("b")
+    c, d = n_pos - a, n_neg - b
+    chi = (n_pos + n_neg) * (a * d - b * c) ** 2 / ((a + b) * (c + d) * n_pos * n_neg + 1e-9)  # of the 2 x 2 table
+    fit = counts.filter((a >= least) & (a >= share * n_pos) & (a / n_pos >= lift * ((b + 0.5) / n_neg))).withColumn("chi", chi).filter(F.col("chi") >= surprise)
+    return [r.term for r in fit.orderBy(F.desc("chi"), "term").limit(most).select("term").collect()]
 
 
 def hash_run(words: list[str]) -> int:
     import xxhash
 
-    return xxhash.xxh3_64_intdigest(" ".join(words).encode("utf-8", "surrogatepass"))
+    return xxhash.xxh3_64_intdigest(" ".join(words).encode("utf-8", "surrogatepass")) >> 1
 
 
 class Matcher:
@@ -231,16 +236,16 @@ class Model:
         return self.level[max(i, 0)], [self.doc_ids[j] for j in ids[:5]]
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, most: int):
-    """At most ``most`` rows of each label, those of least hash, not held out: tuples (doc_id, text, toxic)."""
-    known = labels.filter(~held_out("doc_id") & F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+def labelled_sample(docs: DataFrame, labels: DataFrame, most: int) -> tuple[DataFrame, dict[int, int]]:
+    """At most ``most`` ids of each label, those of least hash, not held out, as ``EXAMPLE`` rows; and how many there are of each
+    label. Of several texts of one id the least counts."""
+    known = labels.filter(~held_out("doc_id") & F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     sizes = {r.toxic: r.n for r in known.groupBy("toxic").agg(F.count("*").alias("n")).collect()}
     turn = F.xxhash64(F.lit(3), "doc_id")
     parts = [known.filter(F.col("toxic") == y).orderBy(turn, "doc_id").limit(most) for y in (0, 1)]
     few = parts[0].unionByName(parts[1])  # bounded by 2 * most rows, so it may be broadcast
-    rows = docs.filter(F.col("doc_id").isNotNull() & ~held_out("doc_id")).select("doc_id", F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(few), "doc_id").collect()
-    rows = sorted(((r.doc_id, r.text, r.toxic) for r in rows))[: 2 * most]
-    return rows, sizes
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).join(F.broadcast(few), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text"))
+    return materialise(rows.select("doc_id", "toxic", "text").mapInArrow(tidy(describe, holds_model=False), EXAMPLE), "toxic-examples"), sizes
 
 
 def toxicity_report(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, threshold: float = 0.7) -> DataFrame:
@@ -251,9 +256,8 @@ def toxicity_report(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, th
     there is nothing to learn and every score is that of a text without terms. Rows repeat as given.
     """
     spark = docs.sparkSession
-    rows, sizes = labelled_sample(docs, labels, sample)
-    toxic = [r[2] for r in rows]
-    terms = tuple(choose_terms([r[1] for r in rows], toxic))
+    examples, sizes = labelled_sample(docs, labels, sample)
+    terms = tuple(choose_terms(examples))
 
     def find(batches):
         m = matcher(terms)
@@ -265,15 +269,21 @@ def toxicity_report(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, th
                 names=["doc_id", "held_out", "terms", "times", "size"],
             )
 
-    found = materialise(docs.select("doc_id", held_out("doc_id").alias("held_out"), "text").mapInArrow(find, "doc_id long, held_out boolean, terms array<int>, times array<int>, size int"), "toxic-terms")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    found = materialise(docs.select("doc_id", held_out("doc_id").alias("held_out"), "text").mapInArrow(find, "doc_id long, held_out boolean, terms array<int>, times array<int>, size int").repartition(parts), "toxic-terms")
     total = found.count()
     df = np.zeros(len(terms))
     for r in found.select(F.explode("terms").alias("t")).groupBy("t").agg(F.count("*").alias("n")).collect():  # the vocabulary's size
         df[r.t] = r.n
     idf = np.log((1 + total) / (1 + df)) + 1
-    m = Matcher(terms)
+    # The examples' vectors, not their texts, make the model; their texts are found again among all.
+    text = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    label = F.broadcast(examples.select("doc_id", "toxic"))  # bounded by the sample
+    learn = text.join(label, "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text")).select("doc_id", (F.col("toxic") == 1).alias("held_out"), "text")
+    rows = sorted(learn.mapInArrow(find, "doc_id long, held_out boolean, terms array<int>, times array<int>, size int").collect(), key=lambda r: r.doc_id)
+    toxic = [int(r.held_out) for r in rows]  # the label rides in that column
     share = {y: sizes.get(y, 0) / max(1, toxic.count(y)) for y in (0, 1)}
-    model = Model(terms, [m.counts(r[1]) for r in rows], [len(r[1]) for r in rows], toxic, [r[0] for r in rows], [share[y] for y in toxic], idf)
+    model = Model(terms, [dict(zip(r.terms, r.times)) for r in rows], [r["size"] for r in rows], toxic, [r.doc_id for r in rows], [share[y] for y in toxic], idf)
     blank, shared = float(model.blank), spark.sparkContext.broadcast(model)  # bounded by the sample
 
     def judge(batches):
