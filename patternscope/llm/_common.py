@@ -55,7 +55,7 @@ def tidy(run: Callable[[Iterable], Iterator], holds_model: bool = True) -> Calla
     return whole
 
 
-def spans(texts: list[str], most: int = 1_500_000):
+def spans(texts: list[str], most: int = 1_000_000):
     """Runs of texts of at most ``most`` characters (or one longer text), so that memory does not follow the batch."""
     at = 0
     while at < len(texts):
@@ -68,10 +68,16 @@ def spans(texts: list[str], most: int = 1_500_000):
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The session's shared folder; a private temporary one only where the session names none (tests)."""
+    """``spark.checkpoint.dir``, or the directory set by ``setCheckpointDir``. A private temporary folder only where neither is
+    named and driver and executors are one process (tests); on a cluster that is an error."""
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        found = spark.sparkContext._jsc.sc().getCheckpointDir()
+        named = found.get() if found.isDefined() else None
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return _fallback.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="corpus-scratch-"))
 
 

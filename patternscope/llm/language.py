@@ -22,7 +22,7 @@ SAMPLE_CHARS = 30_000  # per language, after cleaning
 PASSAGE_CHARS = 1_400  # of a sample document, from a place that its hash gives
 CHUNK_WORDS = 40
 WINDOW = 1024
-POOL_CHARS = 2_000_000
+POOL_CHARS = 1_000_000
 _RUNS = re.compile(r"[^\W\d_]+")
 
 

@@ -12,7 +12,7 @@ from __future__ import annotations
 import heapq
 import math
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -106,13 +106,15 @@ def mix(docs: DataFrame, cycle: tuple[float, ...] = CYCLE, share: float = 1.5, m
         mine = [r for r in groups if r.source_no == i]
         quotas += [(i, r.group, q) for r, q in zip(mine, sainte_lague([float(r.words) for r in mine], quota, [most * r.blocks for r in mine]))]
 
-    def share(shards: pd.DataFrame) -> pd.DataFrame:
-        shards = shards.sort_values("shard")
-        got = pd.Series(sainte_lague(shards["words"].astype(float).tolist(), int(shards["quota"].iloc[0]), (most * shards["blocks"]).tolist()), index=shards.index)
-        return shards[["source_no", "shard", "blocks"]].assign(whole=got // shards["blocks"], extra=got % shards["blocks"])
+    def share(shards: pa.Table) -> pa.Table:
+        rows = sorted(zip(*(shards.column(c).to_pylist() for c in ("shard", "words", "blocks"))))
+        got = sainte_lague([float(w) for _, w, _ in rows], shards.column("quota")[0].as_py(), [most * n for _, _, n in rows])
+        out = [(s, n, q // n, q % n) for (s, _, n), q in zip(rows, got)]
+        types = {"shard": pa.int32(), "blocks": pa.int64(), "whole": pa.int64(), "extra": pa.int64()}
+        return pa.table({"source_no": shards.column("source_no"), **{n: pa.array(c, t) for (n, t), c in zip(types.items(), zip(*out))}})
 
     of_group = spark.createDataFrame(quotas or [(-1, 0, 0)], "source_no int, group int, quota long")
-    quota = totals.join(of_group, ["source_no", "group"]).groupBy("source_no", "group").applyInPandas(share, "source_no int, shard int, blocks long, whole long, extra long")
+    quota = totals.join(of_group, ["source_no", "group"]).groupBy("source_no", "group").applyInArrow(share, "source_no int, shard int, blocks long, whole long, extra long")
 
     stream = Window.partitionBy("source_no", "shard").orderBy("turn", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
     rows = placed.withColumn("end", F.sum("size").over(stream)).join(quota, ["source_no", "shard"], "left")
