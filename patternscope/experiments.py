@@ -35,7 +35,7 @@ def synthetic_accuracy(spark: SparkSession, sf_dir: str | None = None, n: int =
     return out.groupBy("graph", "against", "measure").agg(F.round(F.avg("oer"), 6).alias("mean"), F.count("oer").alias("patterns"))
 
 
-def accuracy_rows(spark: SparkSession, sf_dir: str, names=("g1", "g3", "g9"), k: int = 50, max_edges: int = 2) -> DataFrame:
+def accuracy_rows(spark: SparkSession, sf_dir: str, names=("g1", "g2", "g3", "g4", "g5", "g9"), k: int = 50, max_edges: int = 3) -> DataFrame:
     """One row per graph, measure and pattern of that measure's own top-k, against the greedy reference."""
     out = None
     for name, g in _graphs(spark, sf_dir, names).items():
@@ -48,27 +48,51 @@ def accuracy_statistics(spark: SparkSession, sf_dir: str, **options) -> DataFram
     return C.oer_statistics(accuracy_rows(spark, sf_dir, **options))
 
 
-def family_accuracy(spark: SparkSession, sf_dir: str, max_edges: int = 3, **options) -> DataFrame:
-    """Mean overestimation of each topology family and measure; patterns of three edges bring stars, paths and triangles."""
-    return C.oer_by_family(accuracy_rows(spark, sf_dir, max_edges=max_edges, **options))
-
-
-def index_use(spark: SparkSession, sf_dir: str, names=("g1",), ks=(10,), queries: int = 30, max_edges: int = 2) -> DataFrame:
-    """Pruning of query candidates and query time when the index holds each measure's top-k patterns."""
+def family_rows(spark: SparkSession, sf_dir: str, names=("g9",), models=("ws",), n: int = 150, labels: int = 2, k: int = 5, max_edges: int = 4) -> DataFrame:
+    """One row per graph, measure and pattern, against the greedy reference, for each measure's ``k`` best patterns of every
+    topology family: all patterns up to ``max_edges`` edges are scored, so that stars, trees, cycles and cliques are there too."""
+    graphs = _graphs(spark, sf_dir, names) | {m: synthetic_graph(spark, m, n, labels=labels).stored() for m in models}
     rows = []
+    for name, g in graphs.items():
+        tops = []
+        for measure in MEASURES:
+            taken: dict = {}
+            for s, p in M.mine_bruteforce(g, max_edges, measure):
+                family = C.topology(p)
+                if taken.setdefault(family, 0) < k:
+                    taken[family] += 1
+                    tops.append((measure, family, s, p))
+        unique = list({p.code: p for *_, p in tops}.values())
+        known = dict(zip((p.code for p in unique), S.greedy_disjoint_many(g, unique)))
+        rows += [(name, m, str(p), family, float(s), known[p.code]) for m, family, s, p in tops]
+    return cut(C.with_oer(spark.createDataFrame(rows, C.ROWS)), "family-rows")
+
+
+def family_accuracy(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
+    """Mean overestimation of each topology family and measure."""
+    return C.oer_by_family(family_rows(spark, sf_dir, **options))
+
+
+def index_use(spark: SparkSession, sf_dir: str, names=("g1",), ks=(10, 20, 30, 40, 50), queries: int = 30, max_edges: int = 2, answers: bool = True) -> DataFrame:
+    """Pruning of query candidates when the index holds each measure's top-k patterns, and with ``answers`` also each query's
+    answers and time."""
+    rows, schema = [], "graph string, measure string, k int, qid int, before long, after long, pruning double, answers long, seconds double"
     for name, g in _graphs(spark, sf_dir, names).items():
         asked = I.sample_queries(g, queries)
         for measure in MEASURES:
+            best = _topk(g, measure, max(ks), max_edges)
             for k in ks:
-                patterns = [p for _, p in _topk(g, measure, k, max_edges)]
+                patterns = [p for _, p in best[:k]]
                 index = cut(I.build_index(g, patterns), "postings")
-                for qid, before, after, pruning, answers, seconds in I.run_queries(g, asked, index, patterns):
-                    rows.append((name, measure, k, qid, before, after, pruning, answers, seconds))
-    return spark.createDataFrame(rows, "graph string, measure string, k int, qid int, before long, after long, pruning double, answers long, seconds double")
+                if answers:
+                    rows += [(name, measure, k, *r) for r in I.run_queries(g, asked, index, patterns)]
+                else:
+                    rows += [(name, measure, k, r.qid, r.before, r.after, r.pruning, None, None) for r in I.prune_queries(g, asked, index, patterns).collect()]
+    return spark.createDataFrame(rows, schema)
 
 
 def _topk(g: PropertyGraph, measure: str, k: int, max_edges: int):
-    return C.fractional_topk(g, k, max_edges) if measure == "fractional" else M.mine_topk(g, k, measure, max_edges).answers
+    return M.mine_topk(g, k, measure, max_edges).answers
 
 
 def _engines(g: PropertyGraph, k: int, max_edges: int, with_greedy: bool):
@@ -121,28 +145,31 @@ def _mined(spark: SparkSession, cases: list[tuple], max_edges: int) -> DataFrame
 
 #: name: (progressive, options, what it is measured against)
 ABLATIONS = {
+    "progressive": (True, {}, "progressive"),
+    "no_lower_bound": (True, {"use_lb": False}, "progressive"),
     "full": (False, {}, "full"),
     "direct_solver": (False, {"solver": "submodular"}, "full"),
     "no_separability": (False, {"separable": False}, "full"),
     "vertex_level": (False, {"level": "vertex"}, "full"),
-    "progressive": (True, {}, "progressive"),
-    "no_lower_bound": (True, {"use_lb": False}, "progressive"),
 }
 
 
-def ablation(spark: SparkSession, sf_dir: str, names=("g1",), k: int = 10, max_edges: int = 2, variants=tuple(ABLATIONS)) -> DataFrame:
-    """Seconds of the miner with one part of it replaced, and the ratio to the variant that has all parts. Answers are equal by
-    construction; ``agrees`` says so for the run. The lower bound exists only in the progressive evaluation."""
-    rows = []
+def ablation(spark: SparkSession, sf_dir: str, names=("g1", "g9"), k: int = 10, max_edges: int = 2, variants=tuple(ABLATIONS)) -> DataFrame:
+    """Seconds of the miner with one part of it replaced: by graph, and for all graphs the ratio of summed seconds to the variant
+    that has all parts. ``agrees``: the answers' supports are those of the first variant. The lower bound exists only in the
+    progressive evaluation; one unmeasured run warms up."""
+    seconds: dict = {v: {} for v in variants}
+    agrees: dict = {}
     for name, g in _graphs(spark, sf_dir, names).items():
-        runs = {}
+        first = [s for s, _ in M.mine_topk(g, k, "density", max_edges).answers]
         for variant in variants:
             progressive, options, _ = ABLATIONS[variant]
-            runs[variant] = M.mine_topk(g, k, "density", max_edges, progressive=progressive, options=options)
-        first = [s for s, _ in next(iter(runs.values())).answers]
-        for variant, run in runs.items():
-            base = runs.get(ABLATIONS[variant][2], run)
-            rows.append((name, variant, run.stats["seconds"], run.stats["seconds"] / base.stats["seconds"], [s for s, _ in run.answers] == first))
+            run = M.mine_topk(g, k, "density", max_edges, progressive=progressive, options=options)
+            seconds[variant][name], agrees[variant, name] = run.stats["seconds"], [s for s, _ in run.answers] == first
+    rows = [(n, v, s, s / seconds[ABLATIONS[v][2]][n] if ABLATIONS[v][2] in variants else None, agrees[v, n]) for v, of in seconds.items() for n, s in of.items()]
+    for base in {ABLATIONS[v][2] for v in variants} & set(variants):
+        mine = {v: seconds[v] for v in variants if ABLATIONS[v][2] == base}
+        rows += [("all", v, sum(mine[v].values()), ratio, all(agrees[v, n] for n in names)) for v, ratio in C.slowdown(mine, base).items()]
     return spark.createDataFrame(rows, "graph string, variant string, seconds double, ratio double, agrees boolean")
 
 

@@ -39,19 +39,34 @@ class PropertyGraph:
 
     def label_profile(self) -> DataFrame:
         """``v, label, near, cnt``: neighbours of each vertex by label."""
+        if "profile" in self.__dict__:
+            return self.__dict__["profile"]
         return self.adj.groupBy(F.col("src").alias("v"), F.col("src_label").alias("label"), F.col("dst_label").alias("near")).agg(F.count("*").alias("cnt"))
 
     def stored(self) -> "PropertyGraph":
         """The same graph over tables in the shared folder, for the many plans of a search."""
         g = PropertyGraph(cut(self.vertices, "vertices"), cut(self.edges, "edges"))
         g.__dict__["adj"] = cut(g.adj, "adjacency")
+        g.__dict__["profile"] = cut(g.label_profile(), "profile")
         return g
 
+    @cached_property
+    def rarity(self) -> dict[str, int]:
+        """Ends of edges by label, a row per label: joins start at the rarest."""
+        return {r.label: r.n for r in self.label_profile().groupBy("label").agg(F.sum("cnt").alias("n")).collect()}
+
     def save(self, path: str) -> None:
         """Edges in directories by label pair, so that a pattern edge reads only its own."""
         self.vertices.write.mode("overwrite").parquet(f"{path}/vertices")
         self.edges.write.mode("overwrite").partitionBy("src_label", "dst_label").parquet(f"{path}/edges")
 
+    @staticmethod
+    def from_files(spark: SparkSession, edges: str, labels: str, form: str = "csv") -> "PropertyGraph":
+        """From an edge list ``a, b`` and a label list ``v, label`` in 'csv', 'json', 'orc' or 'parquet' files; the schema is given,
+        not inferred."""
+        read = lambda path, schema: spark.read.schema(schema).format(form).load(path)
+        return PropertyGraph.from_edges(read(labels, "v long, label string"), read(edges, "a long, b long"))
+
     @staticmethod
     def load(spark: SparkSession, path: str) -> "PropertyGraph":
         edges = spark.read.parquet(f"{path}/edges").select("src", "dst", F.col("src_label").cast("string"), F.col("dst_label").cast("string"))

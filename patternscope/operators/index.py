@@ -5,26 +5,22 @@ from __future__ import annotations
 import random
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..graph import PropertyGraph
 from ..pattern import Pattern, subpattern_maps
 from ..plans.match import embeddings
-from .supports import image_table, pattern_embeddings
+from .supports import images_of
 
 
 def build_index(g: PropertyGraph, patterns: list[Pattern]) -> DataFrame:
-    """``code, orbit, v``: which data vertices can play which role, one job per shape."""
-    spark, out, groups = g.edges.sparkSession, None, {}
-    for p in patterns:
-        groups.setdefault((p.n, p.edges), []).append(p)
-    for ps in groups.values():
-        img = image_table(pattern_embeddings(g, ps), "pattern_id", ps[0].n)
-        roles = spark.createDataFrame([(i, u, str(p), k) for i, p in enumerate(ps) for k, part in enumerate(p.orbits) for u in part], "pattern_id int, u int, code string, orbit int")
-        rows = img.join(F.broadcast(roles), ["pattern_id", "u"]).select("code", "orbit", "v").distinct()
-        out = rows if out is None else out.unionByName(rows)
-    return out if out is not None else spark.createDataFrame([], "code string, orbit int, v long")
+    """``code, orbit, v``: which data vertices can play which role."""
+    spark = g.edges.sparkSession
+    if not patterns:
+        return spark.createDataFrame([], "code string, orbit int, v long")
+    roles = spark.createDataFrame([(i, u, str(p), k) for i, p in enumerate(patterns) for k, part in enumerate(p.orbits) for u in part], "pattern_id int, u int, code string, orbit int")
+    return images_of(g, patterns).join(F.broadcast(roles), ["pattern_id", "u"]).select("code", "orbit", "v").distinct()
 
 
 def save_index(index: DataFrame, table: str, buckets: int = 64) -> None:
@@ -59,41 +55,57 @@ def indexed_candidates(g: PropertyGraph, q: Pattern, index: DataFrame, patterns:
 
 def answers(g: PropertyGraph, q: Pattern, candidates: DataFrame | None = None) -> DataFrame:
     """Embeddings of the query, on reduced candidates where given."""
-    rows = embeddings(g, q)
+    rows = embeddings(g, q, g.rarity)
     for u in range(q.n) if candidates is not None else ():
         rows = rows.join(candidates.filter(F.col("u") == u).select(F.col("v").alias(f"u{u}")), f"u{u}", "left_semi")
     return rows
 
 
-def sample_queries(g: PropertyGraph, many: int = 30, least: int = 3, most: int = 6, seed: int = 42, start_edges: int = 2000) -> list[Pattern]:
-    """Connected queries drawn by edge expansion from the data graph, so each has an answer. Grown on a bounded seeded part of
-    the graph: the ``start_edges`` edges of least hash."""
-    rows = g.edges.orderBy(F.xxhash64(F.lit(seed), "src", "dst")).limit(start_edges).collect()
-    near: dict = {}
-    label = {}
-    for r in rows:
-        near.setdefault(r.src, set()).add(r.dst)
-        near.setdefault(r.dst, set()).add(r.src)
+def sample_queries(g: PropertyGraph, many: int = 30, least: int = 3, most: int = 6, seed: int = 42) -> list[Pattern]:
+    """Connected queries drawn by seeded edge expansion from the whole graph, so each has an answer. They start at the edges of
+    least hash; a step joins each query's vertices with the adjacency and takes its edge of least hash. A query that cannot grow
+    to ``least`` edges is left out, so twice as many are started. At most ``2 * many`` queries reach the driver."""
+    rng = random.Random(seed)
+    starts = g.edges.orderBy(F.xxhash64(F.lit(seed), "src", "dst")).limit(2 * many).collect()
+    label, grown = {}, []
+    for r in starts:
         label[r.src], label[r.dst] = r.src_label, r.dst_label
-    rng, out = random.Random(seed), []
-    starts = sorted(v for v, ns in near.items() if len(ns) > 1) or sorted(near)
-    for _ in range(50 * many):
-        if len(out) == many or not starts:
+        grown.append(([(r.src, r.dst)], rng.randint(least, most)))
+    spark = g.edges.sparkSession
+    for step in range(1, most):
+        open_ = [(q, v) for q, (es, size) in enumerate(grown) if len(es) == step and step < size for v in {x for e in es for x in e}]
+        if not open_:
             break
-        size, first = rng.randint(least, most), rng.choice(starts)
-        vs, es = [first], set()
-        while len(es) < size:
-            options = sorted({(min(a, b), max(a, b)) for a in vs for b in near[a]} - es)
-            if not options:
-                break
-            e = rng.choice(options)
-            es.add(e)
-            vs += [x for x in e if x not in vs]
-        if len(es) >= least:
+        used = [(q, a, b) for q, (es, _) in enumerate(grown) for a, b in es]
+        near = g.adj.join(F.broadcast(spark.createDataFrame(open_, "q int, src long")), "src")
+        near = near.withColumn("a", F.least("src", "dst")).withColumn("b", F.greatest("src", "dst")).join(F.broadcast(spark.createDataFrame(used, "q int, a long, b long")), ["q", "a", "b"], "left_anti")
+        turn = F.row_number().over(Window.partitionBy("q").orderBy(F.xxhash64(F.lit(seed + step), "q", "a", "b"), "src"))
+        for r in near.withColumn("turn", turn).filter("turn = 1").collect():
+            grown[r.q][0].append((r.a, r.b))
+            label[r.src], label[r.dst] = r.src_label, r.dst_label
+    out = []
+    for es, _ in grown:
+        vs = list(dict.fromkeys(x for e in es for x in e))
+        if len(es) >= least and len(out) < many:
             out.append(Pattern.of([label[v] for v in vs], [(vs.index(a), vs.index(b)) for a, b in es]))
     return out
 
 
+def prune_queries(g: PropertyGraph, queries: list[Pattern], index: DataFrame, patterns: list[Pattern]) -> DataFrame:
+    """``qid, before, after, pruning`` of all queries in one job: candidates by label and degree, and those that the index leaves."""
+    spark = g.edges.sparkSession
+    asked = [(i, u, q.labels[u], len(q.neighbours[u])) for i, q in enumerate(queries) for u in range(q.n)]
+    plain = g.degrees().join(F.broadcast(spark.createDataFrame(asked, "qid int, u int, label string, least int")), "label").filter("degree >= least").select("qid", "u", "v")
+    need = sorted({(i, m[u], str(p), k) for i, q in enumerate(queries) for p in patterns for m in subpattern_maps(p, q) for k, part in enumerate(p.orbits) for u in part})
+    roles = spark.createDataFrame(need, "qid int, u int, code string, orbit int")
+    many = roles.groupBy("qid", "u").agg(F.count("*").alias("needs"))
+    hits = index.join(F.broadcast(roles), ["code", "orbit"]).groupBy("qid", "u", "v").agg(F.count("*").alias("n"))
+    both = plain.join(F.broadcast(many), ["qid", "u"], "left").join(hits, ["qid", "u", "v"], "left")
+    kept = F.col("needs").isNull() | (F.col("n") == F.col("needs"))
+    out = both.groupBy("qid").agg(F.count("*").alias("before"), F.count_if(kept).alias("after"))
+    return out.withColumn("pruning", F.round(1 - F.col("after") / F.col("before"), 6))
+
+
 def run_queries(g: PropertyGraph, queries: list[Pattern], index: DataFrame, patterns: list[Pattern]) -> list[tuple]:
     """Per query ``(qid, before, after, pruning, answers, seconds)``; seconds cover candidates, pruning and verification."""
     out = []

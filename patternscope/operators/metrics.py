@@ -21,22 +21,19 @@ def with_oer(rows: DataFrame) -> DataFrame:
 def support_accuracy(g: PropertyGraph, name: str, k: int = 20, measures=("density", "min_image", "fractional"), reference: str = "greedy", max_edges: int = 2) -> DataFrame:
     """Each measure's own top-k against the greedy or exact independent reference: one row per measure and pattern."""
     spark = g.edges.sparkSession
-    tops = [(m, s, p) for m in measures for s, p in (fractional_topk(g, k, max_edges) if m == "fractional" else mine_topk(g, k, m, max_edges).answers)]
+    tops = [(m, s, p) for m in measures for s, p in mine_topk(g, k, m, max_edges).answers]
     unique = list({p.code: p for _, _, p in tops}.values())
     found = S.mis_exact_many(g, unique) if reference == "exact" else S.greedy_disjoint_many(g, unique)
     known = {p.code: n for p, n in zip(unique, found)}
     return with_oer(spark.createDataFrame([(name, m, str(p), topology(p), float(s), known[p.code]) for m, s, p in tops], ROWS))
 
 
-def fractional_topk(g: PropertyGraph, k: int, max_edges: int) -> list[tuple[float, Pattern]]:
-    return mine_topk(g, k, "fractional", max_edges, ties="strict").answers
-
-
 def oer_statistics(rows: DataFrame) -> DataFrame:
-    """Mean, population deviation, median and 90th percentile of each graph and measure."""
+    """Mean, population deviation, median and 90th percentile of each graph and measure; how many patterns there are, and how many
+    of them have a ratio (an exact reference may be unknown)."""
     return rows.groupBy("graph", "measure").agg(
         F.round(F.avg("oer"), 6).alias("mean"), F.round(F.stddev_pop("oer"), 6).alias("std"),
-        F.round(F.percentile("oer", F.lit(0.5)), 6).alias("p50"), F.round(F.percentile("oer", F.lit(0.9)), 6).alias("p90"), F.count("*").alias("patterns"),
+        F.round(F.percentile("oer", F.lit(0.5)), 6).alias("p50"), F.round(F.percentile("oer", F.lit(0.9)), 6).alias("p90"), F.count("*").alias("patterns"), F.count("oer").alias("counted"),
     )
 
 
@@ -57,6 +54,11 @@ def oer_cube(rows: DataFrame) -> DataFrame:
     return rows.cube("graph", "measure", "family").agg(F.round(F.avg("oer"), 6).alias("mean"), F.count("*").alias("patterns"))
 
 
+def oer_rollup(rows: DataFrame) -> DataFrame:
+    """Means by graph, by graph and measure, and over all; ``level`` says which."""
+    return rows.rollup("graph", "measure").agg(F.round(F.avg("oer"), 6).alias("mean"), F.grouping_id().cast("int").alias("level"), F.count("*").alias("patterns"))
+
+
 def rank_difference(a: DataFrame, b: DataFrame) -> DataFrame:
     """Two rankings ``(rank, code, ..)`` side by side."""
     x, y = a.select("code", F.col("rank").alias("rank_a")), b.select("code", F.col("rank").alias("rank_b"))

@@ -3,16 +3,18 @@
 from __future__ import annotations
 
 import heapq
+import threading
 import time
+import uuid
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..graph import PropertyGraph
 from ..pattern import Pattern, all_extensions, canonical_extensions, from_code, topology
 from . import supports as S
-from .evaluate import evaluate
+from .evaluate import bounds, evaluate_many, histograms, orbit_candidates
 
 ANSWERS = "rank int, code string, n_edges int, support double, family string"
 
@@ -37,30 +39,91 @@ class Run:
         return spark.createDataFrame([(i + 1, str(p), len(p.edges), float(s), topology(p)) for i, (s, p) in enumerate(self.answers)], ANSWERS)
 
 
+class Deadline:
+    """Cancels the jobs of its block after ``seconds`` and swallows what that raises; ``over`` says so."""
+
+    def __init__(self, spark: SparkSession, seconds: float | None):
+        self.context, self.tag, self.over = spark.sparkContext, f"mine-{uuid.uuid4().hex}", False
+        self.timer = threading.Timer(seconds, self._end) if seconds is not None else None
+
+    def _end(self) -> None:
+        self.over = True
+        self.context.cancelJobsWithTag(self.tag)
+
+    def __enter__(self) -> "Deadline":
+        if self.timer:
+            self.context.addJobTag(self.tag)
+            self.timer.start()
+        return self
+
+    def __exit__(self, kind, *_) -> bool:
+        if self.timer:
+            self.timer.cancel()
+            self.context.removeJobTag(self.tag)
+        return kind is not None and self.over and issubclass(kind, Exception)
+
+
 class Measure:
     """Scores of patterns in batches. ``options`` go to the density solver (``level``, ``solver``, ``separable``) or, where
-    ``progressive``, to the evaluation (``use_lb``, ``select``)."""
+    ``progressive``, to the evaluation (``use_lb``, ``select``, ``batch``, ``cap``)."""
 
     def __init__(self, g: PropertyGraph, name: str, progressive: bool = False, options: dict | None = None):
-        self.g, self.name, self.progressive, self.options = g, name, progressive, options or {}
+        self.g, self.name, self.options = g, name, options or {}
+        self.progressive = progressive and name in ("density", "min_image")
         self.cache: dict = {}
+        self.stats = {"verifications": 0, "success": 0}
+        self._tables: dict = {}  # code: (number, candidates)
+        self._made = 0
 
     def edge(self, row) -> float:
         return float(row.density if self.name == "density" else row.min_image)
 
-    def __call__(self, patterns: list[Pattern], tau: float = -1) -> list[float]:
+    def upper(self, patterns: list[Pattern]) -> list[float]:
+        """Upper bounds from initial candidates, for all patterns in one job; the candidates are kept for the evaluation."""
+        numbered = {self._made + i: p for i, p in enumerate(patterns)}
+        self._made += len(patterns)
+        if not numbered:
+            return []
+        cand = orbit_candidates(self.g, numbered)
+        self._tables.update((p.code, (i, cand)) for i, p in numbered.items())
+        out = []
+        for i, (con, pos, still_open, _) in histograms(cand, numbered).items():
+            ub = float(bounds(con, pos, [len(o) for o in numbered[i].orbits], self.name)[1])
+            if not still_open:
+                self.cache[numbered[i].code] = ub  # nothing left to verify
+            out.append(ub)
+        return out
+
+    def _progressive(self, patterns: list[Pattern], tau: float) -> list[float]:
+        self.upper([p for p in patterns if p.code not in self._tables])
+        numbered = {self._tables[p.code][0]: p for p in patterns}
+        cand = None
+        for table in {id(t): t for _, t in (self._tables[p.code] for p in patterns)}.values():
+            cand = table if cand is None else cand.unionByName(table)
+        got = evaluate_many(self.g, numbered, int(tau), cand=cand, measure=self.name, **self.options)
+        for i, e in got.items():
+            self.stats["verifications"] += e.stats["verifications"]
+            self.stats["success"] += e.stats["success"]
+            if not e.pruned:
+                self.cache[numbered[i].code] = float(e.value)
+        return [float(got[self._tables[p.code][0]].value) for p in patterns]
+
+    def __call__(self, patterns: list[Pattern], tau: float = 0) -> list[float]:
+        """Scores; where ``progressive``, -1 stands for any score of at most ``tau``."""
         need = [p for p in patterns if p.code not in self.cache]
+        fresh: dict = {}
         if need:
             if self.name == "fractional":
                 got = S.fractional_of(self.g, need)
-            elif self.name == "density" and self.progressive:
-                got = [float(evaluate(self.g, p, int(max(tau, 0)), **self.options).value) for p in need]
-                return [got[need.index(p)] if p in need else self.cache[p.code] for p in patterns]
+            elif self.progressive:
+                got = self._progressive(need, tau)
             else:
                 score = (lambda h, p: S.density_of(h, p, **self.options)) if self.name == "density" else S.min_image_of
                 got = [float(score(h, p)) for h, p in zip(S.histograms(self.g, need), need)]
-            self.cache.update((p.code, s) for p, s in zip(need, got))
-        return [self.cache[p.code] for p in patterns]
+            fresh = {p.code: s for p, s in zip(need, got)}
+            if not self.progressive:
+                self.cache.update(fresh)
+        return [fresh[p.code] if p.code in fresh else self.cache[p.code] for p in patterns]
 
 
 def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Pattern]], set, dict]:
@@ -73,70 +136,85 @@ def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Patter
     return [(s, from_code(p.code)) for s, p in zip(scores, ps)], pairs, by_pair
 
 
-def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 16, timeout_s: float | None = None, progressive: bool = False, options: dict | None = None) -> Run:
+def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 32, timeout_s: float | None = None, progressive: bool | None = None, options: dict | None = None) -> Run:
     """Best-first search for the ``k`` patterns of highest support ('density', or 'min_image' as the rival top-k engine does).
 
-    A child's upper bound is the least support of its parent and of its own edges. The heap's best ``batch`` entries are
-    evaluated in one job per shape. ``ties='strict'`` keeps only what beats the k-th value, 'complete' also what equals it, and
-    orders answers by support and code. Patterns of support 0 are no answers.
+    ``progressive`` (the default; fractional supports have no such form): a child's upper bound is the least of its parent's support, its edges' and what
+    its initial candidates allow, all children of a step in one job; the heap's best ``batch`` entries are evaluated together by
+    growing lower and shrinking upper bounds. Otherwise supports come from all embeddings. ``ties='strict'`` keeps only what
+    beats the k-th value, 'complete' also what equals it, and orders answers by support and code. Patterns of support 0 are no
+    answers. After ``timeout_s`` running jobs are cancelled and ``stats['complete']`` is False.
     """
-    m, run, began = Measure(g, measure, progressive, options), Run(), time.time()
-    edges, pairs, by_pair = _edges(g, m)
-    answers = sorted(((s, p) for s, p in edges if s > 0), key=lambda x: (-x[0], str(x[1])))
-    if ties == "strict":
-        answers = answers[:k]
+    m, run, began = Measure(g, measure, progressive is not False, options), Run(), time.time()
+    answers: list = []
+    heap: list = []
     tau = lambda: sorted((s for s, _ in answers), reverse=True)[k - 1] if len(answers) >= k else 0.0
     worth = lambda ub: ub > 0 and (ub >= tau() if ties == "complete" else ub > tau())
-    heap: list = []
 
-    def expand(p: Pattern, s: float) -> None:
-        if len(p.edges) >= max_edges:
-            return
-        for c in canonical_extensions(p, pairs):
-            ub = min([s, *(by_pair[frozenset((c.labels[a], c.labels[b]))] for a, b in c.edges)])
-            run.stats["generated"] += 1
+    def expand(parents: list[tuple[float, Pattern]]) -> None:
+        children = []
+        for s, p in parents:
+            for c in canonical_extensions(p, pairs) if len(p.edges) < max_edges else ():
+                run.stats["generated"] += 1
+                ub = min([s, *(by_pair[frozenset((c.labels[a], c.labels[b]))] for a, b in c.edges)])
+                if worth(ub):
+                    children.append((ub, c))
+        if m.progressive and children:
+            children = [(min(ub, own), c) for (ub, c), own in zip(children, m.upper([c for _, c in children]))]
+        for ub, c in children:
             if worth(ub):
                 heapq.heappush(heap, (-ub, str(c), c))
-            else:
-                run.stats["pruned"] += 1
-
-    for s, p in answers if ties == "complete" else list(answers):
-        if s >= tau():
-            expand(p, s)
-    while heap and worth(-heap[0][0]) and (timeout_s is None or time.time() - began < timeout_s):
-        some = [heapq.heappop(heap) for _ in range(min(batch, len(heap)))]
-        some = [x for x in some if worth(-x[0])]
-        run.stats["evaluated"] += len(some)
-        run.stats["jobs"] += len({(x[2].n, x[2].edges) for x in some})
-        scored = list(zip(m([x[2] for x in some], tau()), (x[2] for x in some)))
-        for s, p in sorted(scored, key=lambda x: (-x[0], str(x[1]))):
-            if s > 0 and worth(s):
-                answers.append((s, p))
-                expand(p, s)
+
+    with Deadline(g.edges.sparkSession, timeout_s) as deadline:
+        edges, pairs, by_pair = _edges(g, m)
+        answers = sorted(((s, p) for s, p in edges if s > 0), key=lambda x: (-x[0], str(x[1])))
         if ties == "strict":
-            answers = sorted(answers, key=lambda x: (-x[0], str(x[1])))[:k]
+            answers = answers[:k]
+        expand([(s, p) for s, p in answers if s >= tau()])
+        while heap and worth(-heap[0][0]) and not deadline.over:
+            some = [heapq.heappop(heap) for _ in range(min(batch, len(heap)))]
+            some = [x for x in some if worth(-x[0])]
+            run.stats["evaluated"] += len(some)
+            run.stats["jobs"] += len({(x[2].n, x[2].edges) for x in some})
+            # A pattern that ties with the k-th is an answer of 'complete': only what lies below may be cut off.
+            scored = list(zip(m([x[2] for x in some], tau() if ties == "strict" else max(tau() - 1, 0)), (x[2] for x in some)))
+            won = []
+            for s, p in sorted(scored, key=lambda x: (-x[0], str(x[1]))):
+                if s > 0 and worth(s):
+                    answers.append((s, p))
+                    won.append((s, p))
+            if ties == "strict":
+                answers = sorted(answers, key=lambda x: (-x[0], str(x[1])))[:k]
+            expand(won)
     run.answers = sorted(answers, key=lambda x: (-x[0], str(x[1])))[:k]
-    run.stats["seconds"] = time.time() - began
+    run.stats |= m.stats | {"pruned": run.stats["generated"] - run.stats["evaluated"], "seconds": time.time() - began, "complete": not deadline.over}
     return run
 
 
-def mine_threshold(g: PropertyGraph, theta: float, measure: str = "min_image", max_edges: int = 3, batch: bool = True, scorer: Measure | None = None, timeout_s: float | None = None) -> Run:
+def mine_threshold(g: PropertyGraph, theta: float, measure: str = "min_image", max_edges: int = 3, batch: bool = True, scorer: Measure | None = None, timeout_s: float | None = None, early: bool = False) -> Run:
     """All patterns of support ``theta`` or more: level by level in one job per shape (``batch``), or one pattern a job as the
-    classical engine does. Sound for measures that never rise along extensions."""
+    classical engine does. ``early``: a pattern is first decided against ``theta`` alone and scored only where it passes. Sound
+    for measures that never rise along extensions. After ``timeout_s`` jobs are cancelled and ``stats['complete']`` is False."""
     m, run, began = scorer or Measure(g, measure), Run(), time.time()
-    edges, pairs, _ = _edges(g, m)
-    level = [(s, p) for s, p in edges if s >= theta and s > 0]
-    found = list(level)
-    while level and (timeout_s is None or time.time() - began < timeout_s):
-        children = [c for _, p in level if len(p.edges) < max_edges for c in canonical_extensions(p, pairs)]
-        run.stats["generated"] += len(children)
-        run.stats["evaluated"] += len(children)
-        run.stats["jobs"] += len({(c.n, c.edges) for c in children}) if batch else len(children)
-        scores = m(children) if batch else [m([c])[0] for c in children]
-        level = [(s, c) for s, c in zip(scores, children) if s >= theta and s > 0]
+    found: list = []
+    with Deadline(g.edges.sparkSession, timeout_s) as deadline:
+        edges, pairs, _ = _edges(g, m)
+        level = [(s, p) for s, p in edges if s >= theta and s > 0]
         found += level
+        while level and not deadline.over:
+            children = [c for _, p in level if len(p.edges) < max_edges for c in canonical_extensions(p, pairs)]
+            run.stats["generated"] += len(children)
+            run.stats["evaluated"] += len(children)
+            run.stats["jobs"] += len({(c.n, c.edges) for c in children}) if batch else len(children)
+            if early and children:
+                numbered, least = dict(enumerate(children)), int(-(-theta // 1))
+                decided = evaluate_many(g, numbered, least - 1, measure=measure, enough=least)
+                children = [c for i, c in numbered.items() if decided[i].value >= least]
+            scores = m(children) if batch else [m([c])[0] for c in children]
+            level = [(s, c) for s, c in zip(scores, children) if s >= theta and s > 0]
+            found += level
     run.answers = sorted(found, key=lambda x: (-x[0], str(x[1])))
-    run.stats["seconds"] = time.time() - began
+    run.stats |= {"seconds": time.time() - began, "complete": not deadline.over}
     return run
 
 

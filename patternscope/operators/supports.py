@@ -11,6 +11,7 @@ from ..pattern import Pattern, automorphisms, shape
 from ..plans.components import components
 from ..plans.match import pattern_embeddings, shape_embeddings
 from ..plans.scratch import cut
+from .evaluate import candidate_domains, exact_domains, reach_of
 
 
 def coverage_histogram(emb: DataFrame, key: str, n: int) -> DataFrame:
@@ -80,11 +81,10 @@ def shape_images(g: PropertyGraph, name: str) -> DataFrame:
     return image_table(shape_embeddings(g, p), "labels", p.n).groupBy("labels", "u").agg(F.count("*").alias("size"))
 
 
-def fractional_table(g: PropertyGraph, img: DataFrame, key: str, p: Pattern, weights: str = "label") -> DataFrame:
-    """``key, fractional``: every image vertex scores the worst, over its pattern neighbours, of its share of their images."""
-    spark = img.sparkSession
-    arcs = F.broadcast(spark.createDataFrame([(a, b) for a in range(p.n) for b in p.neighbours[a]], "u int, x int"))
-    near = img.join(arcs, "u").join(g.adj.select(F.col("src").alias("v"), F.col("src_label").alias("lab"), F.col("dst").alias("y")), "v")
+def fractional_table(g: PropertyGraph, img: DataFrame, key: str, arcs: DataFrame, weights: str = "label") -> DataFrame:
+    """``key, fractional``: every image vertex scores the worst, over its pattern neighbours, of its share of their images.
+    ``arcs(u, x)``, where patterns differ with ``key``: the pattern's edges both ways."""
+    near = img.join(F.broadcast(arcs), [c for c in (key, "u") if c in arcs.columns]).join(g.adj.select(F.col("src").alias("v"), F.col("src_label").alias("lab"), F.col("dst").alias("y")), "v")
     near = near.join(img.select(key, F.col("u").alias("x"), F.col("v").alias("y")), [key, "x", "y"])
     if weights == "label":
         profile = g.label_profile().select(F.col("v").alias("y"), F.col("near").alias("lab"), F.col("cnt").alias("w"))
@@ -99,8 +99,9 @@ def shape_fractional(g: PropertyGraph, name: str) -> DataFrame:
     """``labels, fractional_label, fractional_image``."""
     p = shape(name)
     img = image_table(shape_embeddings(g, p), "labels", p.n)
-    a = fractional_table(g, img, "labels", p, "label").withColumnRenamed("fractional", "fractional_label")
-    return a.join(fractional_table(g, img, "labels", p, "image").withColumnRenamed("fractional", "fractional_image"), "labels")
+    arcs = img.sparkSession.createDataFrame([(a, b) for a in range(p.n) for b in p.neighbours[a]], "u int, x int")
+    a = fractional_table(g, img, "labels", arcs, "label").withColumnRenamed("fractional", "fractional_label")
+    return a.join(fractional_table(g, img, "labels", arcs, "image").withColumnRenamed("fractional", "fractional_image"), "labels")
 
 
 def shape_merged_image(g: PropertyGraph, name: str) -> DataFrame:
@@ -288,12 +289,27 @@ def most_independent(clash: list[set]) -> int:
     return best(frozenset(range(len(clash))))
 
 
+def images_of(g: PropertyGraph, patterns: list[Pattern]) -> DataFrame:
+    """``pattern_id, u, v``: the images of many patterns. Where swept domains are the images no embedding is built; for the others
+    there is one chain of joins for each unlabelled edge list."""
+    simple = {i: p for i, p in enumerate(patterns) if exact_domains(p)}
+    out = None
+    if simple:
+        out = candidate_domains(g, simple, max(map(reach_of, simple.values()))).select(F.col("pid").alias("pattern_id"), "u", "v")
+    for places in _by_shape(patterns):
+        places = [i for i in places if i not in simple]
+        if places:
+            img = image_table(pattern_embeddings(g, [patterns[i] for i in places]), "pattern_id", patterns[places[0]].n)
+            img = img.select(F.array(*(F.lit(i) for i in places))[F.col("pattern_id")].alias("pattern_id"), "u", "v")
+            out = img if out is None else out.unionByName(img)
+    return cut(out, "images")
+
+
 def fractional_of(g: PropertyGraph, patterns: list[Pattern], weights: str = "label") -> list[float]:
-    """Fractional support of each pattern, one job for all that share an unlabelled edge list."""
+    """Fractional support of each pattern, all in one job over their images."""
     out = [0.0] * len(patterns)
-    for places in _by_shape(patterns):
-        ps = [patterns[i] for i in places]
-        img = image_table(pattern_embeddings(g, ps), "pattern_id", ps[0].n)
-        for r in fractional_table(g, img, "pattern_id", ps[0], weights).collect():
-            out[places[r.pattern_id]] = r.fractional
+    if patterns:
+        arcs = g.edges.sparkSession.createDataFrame([(i, a, b) for i, p in enumerate(patterns) for a in range(p.n) for b in p.neighbours[a]], "pattern_id int, u int, x int")
+        for r in fractional_table(g, images_of(g, patterns), "pattern_id", arcs, weights).collect():
+            out[r.pattern_id] = r.fractional
     return out

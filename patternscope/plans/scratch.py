@@ -11,9 +11,17 @@ _fallback: dict[str, str] = {}
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a private temporary folder only where the session names none."""
+    """``spark.checkpoint.dir``, or the directory set by ``setCheckpointDir``; a private temporary folder only where neither is
+    named and driver and executors are one process. On a cluster that is an error."""
     named = spark.conf.get("spark.checkpoint.dir", None)
-    return named.rstrip("/") if named else _fallback.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="patternscope-"))
+    if not named:
+        found = spark.sparkContext._jsc.sc().getCheckpointDir()
+        named = found.get() if found.isDefined() else None
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    return _fallback.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="patternscope-"))
 
 
 def cut(df: DataFrame, tag: str) -> DataFrame:

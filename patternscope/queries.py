@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import uuid
+from itertools import product
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import experiments as E
@@ -13,9 +14,10 @@ from .operators import index as I
 from .operators import metrics as C
 from .operators import mine as M
 from .operators import supports as S
-from .operators.evaluate import evaluate
-from .pattern import Pattern, automorphisms, from_code, shape
+from .operators import evaluate as V
+from .pattern import Pattern, automorphisms, from_code, shape, topology
 from .plans.match import shape_embeddings
+from .plans.scratch import cut, scratch_dir
 from .sources.graphs import SQL, graph, graph_sql, read, synthetic_graph
 from .streaming import edges as X
 
@@ -142,6 +144,33 @@ def _topk_sql(g: str, measure: str, k: int) -> str:
     )
 
 
+#: The part types of the tables.
+TYPES = ("ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD")
+
+
+def _codes_sql(name: str) -> str:
+    """Rows (labels, code, n_edges, family) of every labelling of a shape over ``TYPES``."""
+    p, rows = shape(name), []
+    for labels in product(TYPES, repeat=p.n):
+        if all(labels <= tuple(labels[a[v]] for v in range(p.n)) for a in automorphisms(p)):
+            q = Pattern.of(labels, p.edges)
+            rows.append(f"('{'|'.join(labels)}','{q}',{len(p.edges)},'{topology(q)}')")
+    return f"SELECT * FROM (VALUES {','.join(rows)}) t(labels, code, n_edges, family)"
+
+
+def _topk_shapes_sql(g: str, measure: str, k: int, shapes: tuple[str, ...]) -> str:
+    """The k best labellings of several shapes, ties by code."""
+    value = "floor(min(f / size))::BIGINT" if measure == "density" else "min(f) FILTER (size = 1)"
+    parts = [f"SELECT code, n_edges, s, family FROM (SELECT labels, {value} AS s FROM ({_cov_sql(g, n)} SELECT * FROM cov) GROUP BY labels) JOIN ({_codes_sql(n)}) USING (labels)" for n in shapes]
+    return f"SELECT row_number() OVER (ORDER BY s DESC, code)::INTEGER AS rank, code, n_edges, s::DOUBLE AS support, family FROM ({' UNION ALL '.join(parts)}) WHERE s > 0 QUALIFY rank <= {k}"
+
+
+def _fractional_all_sql(g: str, theta: float) -> str:
+    """Edges and wedges of fractional support ``theta`` or more."""
+    parts = [f"SELECT code, n_edges, fractional_label AS s, family FROM ({_fractional_sql(g, n)}) JOIN ({_codes_sql(n)}) USING (labels)" for n in ("edge", "wedge")]
+    return f"SELECT row_number() OVER (ORDER BY s DESC, code)::INTEGER AS rank, code, n_edges, s::DOUBLE AS support, family FROM ({' UNION ALL '.join(parts)}) WHERE s >= {theta}"
+
+
 # --- builders, supports ----------------------------------------------------------------------------------------------
 
 for _g in SQL:
@@ -151,7 +180,6 @@ for _g in SQL:
     _add(f"{_g}_label_pairs", lambda s, d, g=_g: graph(s, d, g).label_pairs(), _with + "SELECT src_label, dst_label, count(*) AS edges FROM adj GROUP BY ALL")
     _add(f"{_g}_degree_profile", lambda s, d, g=_g: graph(s, d, g).degrees().groupBy("label", "degree").agg(F.count("*").alias("vertices")), _with + "SELECT label, degree, count(*) AS vertices FROM (SELECT src, src_label AS label, count(*) AS degree FROM adj GROUP BY ALL) GROUP BY label, degree")
     _add(f"{_g}_edge_patterns", lambda s, d, g=_g: M.edge_patterns(graph(s, d, g)), f"WITH {graph_sql(_g)}, {EDGE_SQL} SELECT * FROM ep")
-_add("g8_edge_patterns", lambda s, d: M.edge_patterns(graph(s, d, "g8")))
 
 for _g, _shapes in {"g1": ("edge", "wedge", "path4", "star3", "triangle", "square", "paw", "k4"), "g9": ("wedge", "path4"), "g5": ("edge",)}.items():
     for _n in _shapes:
@@ -189,27 +217,64 @@ for _n in ("wedge", "path4", "triangle"):
 
 
 def bounds_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
-    e = evaluate(graph(spark, sf_dir, "g1").stored(), Pattern.of(("LARGE", "PROMO", "LARGE"), [(0, 1), (1, 2)]))
+    """Bounds by round of a path of four vertices of one label, in batches of 16."""
+    e = V.evaluate(graph(spark, sf_dir, "g1").stored(), _labelled("path4", "LARGE|LARGE|LARGE|LARGE"), -1, batch=16)
     return spark.createDataFrame(e.trace, "round int, lb long, ub long, confirmed long, remaining long")
 
 
-def wedge_progressive(spark: SparkSession, sf_dir: str) -> DataFrame:
+def _labellings(g, name: str) -> dict[int, Pattern]:
+    """Every labelling of a shape whose label pairs occur, in the arrangement that ``shape_embeddings`` names."""
+    p = shape(name)
+    pairs = {(r.src_label, r.dst_label) for r in g.label_pairs().collect()}
+    names = sorted({a for a, _ in pairs})
+    found = [x for x in product(names, repeat=p.n) if all((x[a], x[b]) in pairs for a, b in p.edges) and all(x <= tuple(x[a[v]] for v in range(p.n)) for a in automorphisms(p))]
+    return {i: Pattern.of(x, p.edges) for i, x in enumerate(found)}
+
+
+def progressive(spark: SparkSession, sf_dir: str, name: str, measure: str = "density", **options) -> DataFrame:
+    """Supports of every labelling of a shape by bounds alone, without an embedding table."""
+    g = graph(spark, sf_dir, "g1").stored()
+    ps = _labellings(g, name)
+    rows = [("|".join(ps[i].labels), e.value) for i, e in V.evaluate_many(g, ps, measure=measure, **options).items() if not e.pruned]
+    return spark.createDataFrame(rows, f"labels string, {measure} long")
+
+
+def domain_sizes(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """Sizes of the candidate domains of every labelling of a shape at their fixpoint."""
     g = graph(spark, sf_dir, "g1").stored()
-    return spark.createDataFrame([(t, evaluate(g, _labelled("wedge", t), tau=-1).value) for t in ("LARGE|LARGE|LARGE", "PROMO|PROMO|PROMO", "LARGE|PROMO|LARGE")], "labels string, density long")
+    ps = _labellings(g, name)
+    label = F.create_map(*(F.lit(x) for i, p in ps.items() for x in (i, "|".join(p.labels))))
+    return V.candidate_domains(g, ps, None).groupBy("pid", "u").agg(F.count("*").alias("size")).select(label[F.col("pid")].alias("labels"), "u", "size")
+
+
+def upper_bounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Upper bounds of every wedge labelling from neighbour-label counts, and from swept domains."""
+    g, rows = graph(spark, sf_dir, "g1").stored(), {}
+    ps = _labellings(g, "wedge")
+    for sweeps in (0, 1):
+        for i, (_, pos, _, _) in V.histograms(V.orbit_candidates(g, ps, sweeps), ps).items():
+            rows.setdefault(i, []).append(V.bounds({}, pos, [len(o) for o in ps[i].orbits])[1])
+    return spark.createDataFrame([("|".join(ps[i].labels), *ub) for i, ub in rows.items() if ub[0] > 0], "labels string, ub_counts long, ub_swept long")
 
 
 _add("g1_bounds_trace", bounds_trace)
-_add("g1_wedge_progressive", wedge_progressive, f"SELECT labels, density FROM ({_density_sql('g1', 'wedge')}) WHERE labels IN ('LARGE|LARGE|LARGE', 'PROMO|PROMO|PROMO', 'LARGE|PROMO|LARGE')")
+for _n in ("wedge", "triangle"):
+    _add(f"g1_{_n}_progressive", lambda s, d, n=_n: progressive(s, d, n, sweeps=1 if n == "triangle" else 0), f"SELECT labels, density FROM ({_density_sql('g1', _n)}) WHERE density > 0")
+_add("g1_wedge_progressive_image", lambda s, d: progressive(s, d, "wedge", "min_image"), f"SELECT labels, min_image FROM ({_density_sql('g1', 'wedge')}) WHERE min_image > 0")
+# For wedges the fixpoint is the image, so the oracle counts images.
+_add("g1_wedge_domains", lambda s, d: domain_sizes(s, d, "wedge"), _img_sql("g1", "wedge") + " SELECT labels, u, count(*) AS size FROM img GROUP BY labels, u")
+_add("g1_upper_bounds", upper_bounds)
 
 # --- mining ----------------------------------------------------------------------------------------------------------
 
-for _g in ("g1", "g9"):
+for _g in ("g1", "g3", "g4", "g5", "g9"):
     for _m in ("density", "min_image"):
         _add(f"{_g}_topk_{_m}", lambda s, d, g=_g, m=_m: M.mine_topk(graph(s, d, g).stored(), 20, m, 2).frame(s), _topk_sql(_g, _m, 20))
-_add("g1_topk_density_3", lambda s, d: M.mine_topk(graph(s, d, "g1").stored(), 40, "density", 3).frame(s))
+_add("g1_topk_density_3", lambda s, d: M.mine_topk(graph(s, d, "g1").stored(), 40, "density", 3).frame(s), _topk_shapes_sql("g1", "density", 40, ("edge", "wedge", "path4", "star3", "triangle")))
 _add("g1_topk_strict", lambda s, d: M.mine_topk(graph(s, d, "g1").stored(), 20, "density", 3, ties="strict").frame(s))
 _add("g1_threshold_min_image", lambda s, d: M.mine_threshold(graph(s, d, "g1").stored(), 100, "min_image", 2).frame(s), f"SELECT * FROM ({_topk_sql('g1', 'min_image', 100000)}) WHERE support >= 100")
-_add("g1_threshold_fractional", lambda s, d: M.mine_threshold(graph(s, d, "g1").stored(), 80, "fractional", 2).frame(s))
+_add("g1_threshold_fractional", lambda s, d: M.mine_threshold(graph(s, d, "g1").stored(), 80, "fractional", 2).frame(s), _fractional_all_sql("g1", 80))
+_add("g1_threshold_early", lambda s, d: M.mine_threshold(graph(s, d, "g1").stored(), 140, "min_image", 2, early=True).frame(s), f"SELECT * FROM ({_topk_sql('g1', 'min_image', 100000)}) WHERE support >= 140")
 _add("g1_threshold_calibrated", lambda s, d: M.mine_threshold_topk(graph(s, d, "g1").stored(), 20, "min_image", 2).frame(s), _topk_sql("g1", "min_image", 20))
 _add("g9_topk_greedy", lambda s, d: M.mine_topk_greedy(graph(s, d, "g9").stored(), 5, 2).frame(s))
 
@@ -251,9 +316,21 @@ _add("g9_conflict_rules", conflict_rules)
 _add("sql_wedge_density", sql_wedge_density, f"SELECT split_part(labels, '|', 2) AS centre, split_part(labels, '|', 1) AS ends, density FROM ({_density_sql('g1', 'wedge')}) WHERE split_part(labels, '|', 1) = split_part(labels, '|', 3)")
 _add("g9_oer", _accuracy)
 _add("g9_oer_stats", lambda s, d: C.oer_statistics(_accuracy(s, d)))
-_add("oer_by_family", lambda s, d: C.oer_by_family(_accuracy(s, d)))
-_add("oer_cube", lambda s, d: C.oer_cube(_accuracy(s, d)))
-_add("family_std", lambda s, d: C.cross_family_std(_accuracy(s, d)))
+_FAMILIES: dict = {}
+
+
+def _families(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows of all topology families, mined once a session for the three reports on them."""
+    key = (spark.sparkContext.applicationId, sf_dir)
+    if key not in _FAMILIES:
+        _FAMILIES[key] = E.family_rows(spark, sf_dir)
+    return _FAMILIES[key]
+
+
+_add("oer_by_family", lambda s, d: C.oer_by_family(_families(s, d)))
+_add("oer_cube", lambda s, d: C.oer_cube(_families(s, d)))
+_add("oer_rollup", lambda s, d: C.oer_rollup(_families(s, d)))
+_add("family_std", lambda s, d: C.cross_family_std(_families(s, d)))
 
 
 def rank_difference(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -270,22 +347,32 @@ _add("rank_difference", rank_difference, f"WITH a AS ({_topk_sql('g1', 'density'
 def query_pruning(spark: SparkSession, sf_dir: str) -> DataFrame:
     g = graph(spark, sf_dir, "g1").stored()
     patterns = [p for _, p in M.mine_topk(g, 10, "density", 2).answers]
-    index = I.build_index(g, patterns)
-    rows = I.run_queries(g, I.sample_queries(g, 3), index, patterns)
-    return spark.createDataFrame([r[:5] for r in rows], "qid int, before long, after long, pruning double, answers long")
+    return I.prune_queries(g, I.sample_queries(g, 30), cut(I.build_index(g, patterns), "postings"), patterns)
+
+
+def query_answers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answers of ten queries on the candidates that the index leaves, and their time."""
+    g = graph(spark, sf_dir, "g1").stored()
+    patterns = [p for _, p in M.mine_topk(g, 10, "density", 2).answers]
+    index = cut(I.build_index(g, patterns), "postings")
+    return spark.createDataFrame(I.run_queries(g, I.sample_queries(g, 10), index, patterns), "qid int, before long, after long, pruning double, answers long, seconds double")
 
 
 _add("g1_query_pruning", query_pruning)
+_add("g1_query_answers", query_answers)
 _add("g1_index_postings", lambda s, d: I.build_index(graph(s, d, "g1"), [from_code(Pattern.of(("MEDIUM", "STANDARD"), [(0, 1)]).code)]), f"WITH {graph_sql('g1')} SELECT DISTINCT '0:MEDIUM-1:STANDARD' AS code, CASE WHEN src_label = 'MEDIUM' THEN 0 ELSE 1 END::INTEGER AS orbit, src AS v FROM adj WHERE (src_label, dst_label) IN (('MEDIUM', 'STANDARD'), ('STANDARD', 'MEDIUM'))")
 
-# --- experiments: small settings of the workloads, the full ones are the defaults of ``experiments`` -------------------
+# --- experiments: settings that end in a minute or two on one machine; the published ones are the defaults of ``experiments`` --
 
-_add("exp_accuracy_statistics", lambda s, d: E.accuracy_statistics(s, d, names=("g1", "g9"), k=20))
-_add("exp_synthetic_accuracy", lambda s, d: E.synthetic_accuracy(s, d, models=("ws",)))
-_add("exp_measure_variants", lambda s, d: E.measure_variants(s, d))
+_add("exp_accuracy_statistics", lambda s, d: E.accuracy_statistics(s, d, names=("g1", "g3", "g9"), k=50, max_edges=2))
+_add("exp_synthetic_accuracy", lambda s, d: E.synthetic_accuracy(s, d, k=10))
+_add("exp_measure_variants", lambda s, d: E.measure_variants(s, d, "g1"))
 _add("exp_case_study", lambda s, d: E.case_study(s, d))
-_add("exp_ablation", lambda s, d: E.ablation(s, d, variants=("full", "direct_solver", "no_separability", "vertex_level")))
+_add("exp_ablation", lambda s, d: E.ablation(s, d))
 _add("exp_engine_runtimes", lambda s, d: E.engine_runtimes(s, d, names=("g9",), ks=(5,), repeats=1, with_greedy=True))
+_add("exp_index_use", lambda s, d: E.index_use(s, d, ks=(10, 50), answers=False))
+_add("exp_scalability", lambda s, d: E.scalability(s, d, sizes=(1_000, 10_000), k=20))
+_add("exp_k_sensitivity", lambda s, d: E.k_sensitivity(s, d, n=10_000, ks=(5, 20, 50), models=("er",)))
 
 # --- synthetic graphs ------------------------------------------------------------------------------------------------
 
@@ -308,12 +395,13 @@ def _events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def stream_edge_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    counts = X.run_available(spark, X.endpoint_counts(_events(spark, sf_dir)), f"ends_{uuid.uuid4().hex}")
+    counts = X.run_available(spark, X.endpoint_counts(_events(spark, sf_dir)), f"ends_{uuid.uuid4().hex}", "update", ("event_type", "user_id"))
     return X.edge_supports(counts).withColumn("img_event", F.col("img_event").cast("long"))
 
 
 def _stream_windows(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
-    return X.run_available(spark, X.windowed(_events(spark, sf_dir), kind), f"windows_{uuid.uuid4().hex}")
+    mode, keys = ("complete", ()) if kind == "session" else ("update", ("start", "end", "event_type"))
+    return X.run_available(spark, X.windowed(_events(spark, sf_dir), kind), f"windows_{uuid.uuid4().hex}", mode, keys)
 
 
 _add("stream_edge_patterns", stream_edge_patterns, "SELECT event_type, sum(n)::BIGINT AS img_event, count(*) AS img_user, least(sum(n)::BIGINT, count(*)) AS min_image FROM (SELECT event_type, user_id, count(*) AS n FROM events GROUP BY ALL) GROUP BY event_type")
@@ -326,4 +414,67 @@ def _clock(df: DataFrame) -> DataFrame:
 _STAMP = "strftime({}, '%Y-%m-%d %H:%M:%S')"
 _add("stream_windows", lambda s, d: _clock(_stream_windows(s, d, "tumbling")), f"SELECT {_STAMP.format('h')} AS start, {_STAMP.format('h + INTERVAL 1 HOUR')} AS \"end\", event_type, count(*) AS n FROM (SELECT date_trunc('hour', ts) AS h, event_type FROM events) GROUP BY ALL")
 _add("stream_sliding", lambda s, d: _clock(_stream_windows(s, d, "sliding")), f"SELECT {_STAMP.format('h')} AS start, {_STAMP.format('h + INTERVAL 1 HOUR')} AS \"end\", event_type, count(*) AS n FROM (SELECT time_bucket(INTERVAL 15 MINUTE, ts) - k * INTERVAL 15 MINUTE AS h, event_type FROM events, range(0, 4) t(k)) GROUP BY ALL")
-_add("stream_sessions", lambda s, d: _clock(_stream_windows(s, d, "session")))
+_add("stream_sessions", lambda s, d: _clock(_stream_windows(s, d, "session")), f"""
+WITH e AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events),
+s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e)
+SELECT user_id, {_STAMP.format('min(ts)')} AS start, {_STAMP.format('max(ts) + INTERVAL 30 MINUTE')} AS "end", count(*) AS n FROM s GROUP BY user_id, k""")
+
+
+def stream_accepted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The event stream with every seventh event sent twice: what deduplication lets through."""
+    ev = read(spark, sf_dir, "events")
+    ev = ev.withColumn("ts", F.col("ts").cast("timestamp"))
+    path = f"{scratch_dir(spark)}/events-{uuid.uuid4().hex}"
+    ev.unionByName(ev.filter("event_id % 7 = 0")).repartition(1).sortWithinPartitions("ts").write.parquet(path)
+    return X.accepted(spark, path, ev.schema)
+
+
+_add("stream_accepted", stream_accepted, "SELECT event_type, count(*) AS events FROM events GROUP BY event_type")
+
+# --- joins by range and by time, set operations ------------------------------------------------------------------------
+
+
+def last_order_before(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each shipped line of a customer the customer's latest order up to the day of shipment: an as-of join as one union, one
+    sort within the customer and a running last value, so no pair of rows is ever built."""
+    o = read(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.col("o_orderdate").cast("date").alias("day"))
+    li = read(spark, sf_dir, "lineitem").select("l_orderkey", F.col("l_shipdate").cast("date").alias("day"))
+    ships = li.join(o.select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey")).select("o_custkey", "day", F.lit(1).alias("kind"), F.lit(None).cast("date").alias("ordered")).distinct()
+    rows = ships.unionByName(o.select("o_custkey", "day", F.lit(0).alias("kind"), F.col("day").alias("ordered")))
+    before = Window.partitionBy("o_custkey").orderBy("day", "kind").rowsBetween(Window.unboundedPreceding, 0)
+    found = rows.withColumn("last", F.last("ordered", ignorenulls=True).over(before)).filter("kind = 1")
+    return found.groupBy("o_custkey").agg(F.count("*").alias("days"), F.count("last").alias("found"), F.sum(F.date_diff("day", "last")).cast("long").alias("gap"))
+
+
+_add("asof_last_order", last_order_before, """
+WITH o AS (SELECT o_orderkey, o_custkey, o_orderdate::DATE AS day FROM orders), s AS (SELECT DISTINCT o_custkey, l_shipdate::DATE AS day FROM lineitem JOIN o ON l_orderkey = o_orderkey),
+f AS (SELECT s.o_custkey, s.day, max(o.day) AS last FROM s LEFT JOIN o ON o.o_custkey = s.o_custkey AND o.day <= s.day GROUP BY ALL)
+SELECT o_custkey, count(*) AS days, count(last) AS found, sum(day - last)::BIGINT AS gap FROM f GROUP BY o_custkey""")
+
+
+def value_bands(spark: SparkSession, sf_dir: str, width: int = 5) -> DataFrame:
+    """Events by the band of values that they lie in: a range join through the band's number, an equi-join on executors."""
+    ev = read(spark, sf_dir, "events").select("event_type", "value", F.floor(F.col("value") / width).cast("long").alias("band"))
+    low = F.col("id") * width
+    bands = spark.range(0, 200).select(F.col("id").alias("band"), low.cast("double").alias("low"), (low + width).cast("double").alias("high"))
+    return ev.join(bands, "band").filter((F.col("value") >= F.col("low")) & (F.col("value") < F.col("high"))).groupBy("low", "high", "event_type").agg(F.count("*").alias("events"))
+
+
+_add("range_value_bands", value_bands, "SELECT b.low, b.high, event_type, count(*) AS events FROM events JOIN (SELECT k * 5.0::DOUBLE AS low, (k + 1) * 5.0::DOUBLE AS high FROM range(0, 200) t(k)) b ON value >= b.low AND value < b.high GROUP BY ALL")
+
+
+def image_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes of union, intersection and differences of the two end images of a wedge, by set operations."""
+    g = graph(spark, sf_dir, "g1").stored()
+    img = cut(S.images_of(g, [Pattern.of(("LARGE", "MEDIUM", "PROMO"), shape("wedge").edges), Pattern.of(("LARGE", "PROMO", "MEDIUM"), shape("wedge").edges)]), "two-images")
+    a, b = (img.filter((F.col("pattern_id") == i) & (F.col("u") == 0)).select("v") for i in (0, 1))
+    parts = {"both": a.intersect(b), "either": a.union(b).distinct(), "first": a.exceptAll(b), "second": b.exceptAll(a)}
+    out = None
+    for name, rows in parts.items():
+        one = rows.agg(F.count("*").alias("size")).select(F.lit(name).alias("part"), "size")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_ENDS = f"WITH {graph_sql('g1')}, c AS (SELECT a.src AS v, b.dst_label AS far, a.dst_label AS mid FROM adj a JOIN adj b ON a.dst = b.src AND a.src <> b.dst WHERE a.src_label = 'LARGE'), x AS (SELECT DISTINCT v FROM c WHERE mid = 'MEDIUM' AND far = 'PROMO'), y AS (SELECT DISTINCT v FROM c WHERE mid = 'PROMO' AND far = 'MEDIUM')"
+_add("image_overlap", image_overlap, _ENDS + " SELECT 'both' AS part, count(*) AS size FROM (SELECT v FROM x INTERSECT SELECT v FROM y) UNION ALL SELECT 'either', count(*) FROM (SELECT v FROM x UNION SELECT v FROM y) UNION ALL SELECT 'first', count(*) FROM (SELECT v FROM x EXCEPT SELECT v FROM y) UNION ALL SELECT 'second', count(*) FROM (SELECT v FROM y EXCEPT SELECT v FROM x)")

@@ -34,9 +34,14 @@ def copurchase_graph(spark: SparkSession, sf_dir: str, min_orders: int = 2, labe
     return PropertyGraph(ends.select("e.*").distinct(), g.edges)
 
 
-def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True) -> PropertyGraph:
-    """Events with their type, tied to their user (if ``hubs``) and to the user's next event by (ts, event_id)."""
-    ev = read(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
+def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True, bands: int = 0) -> PropertyGraph:
+    """Events with their type, tied to their user (if ``hubs``) and to the user's next event by (ts, event_id). With ``bands`` the
+    label also says in which of so many equal ranges the number in the event's JSON properties lies."""
+    ev = read(spark, sf_dir, "events")
+    if bands:
+        k = F.from_json("props", "k int")["k"]
+        ev = ev.withColumn("event_type", F.concat_ws("/", "event_type", F.least(F.floor(F.coalesce(k, F.lit(0)) * bands / 100), F.lit(bands - 1)).cast("string")))
+    ev = ev.select("event_id", "user_id", "ts", "event_type")
     nxt = F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id"))
     chain = ev.select(_id(0, "event_id").alias("a"), nxt.alias("b")).filter("b is not null")
     events = ev.select(_id(0, "event_id").alias("v"), F.col("event_type").alias("label"))
@@ -122,7 +127,8 @@ def knn_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 4096) -
     return PropertyGraph.from_edges(rows.select(F.col("vec_id").alias("v"), F.col("label").cast("string").alias("label")), pairs)
 
 
-BUILDERS = {"g1": copurchase_graph, "g2": lambda s, d: copurchase_graph(s, d, 1, "p_brand"), "g3": event_graph, "g4": trade_graph, "g5": customer_supplier_graph, "g6": knn_graph, "g8": page_link_graph, "g9": conversation_graph}
+BUILDERS = {"g1": copurchase_graph, "g2": lambda s, d: copurchase_graph(s, d, 1, "p_brand"), "g3": event_graph, "g4": trade_graph, "g5": customer_supplier_graph, "g6": knn_graph, "g8": page_link_graph, "g9": conversation_graph,
+            "g3b": lambda s, d: event_graph(s, d, bands=2)}
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
@@ -186,6 +192,14 @@ SQL = {
         "SELECT vec_id AS v, label::VARCHAR AS label FROM embeddings",
         "SELECT a, b FROM (SELECT x.vec_id AS a, y.vec_id AS b, row_number() OVER (PARTITION BY x.vec_id ORDER BY round(list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[]), 9) DESC, y.vec_id) AS place FROM embeddings x JOIN embeddings y ON x.vec_id <> y.vec_id) WHERE place <= 5",
     ),
+    "g3b": (
+        "SELECT event_id AS v, event_type || '/' || least(coalesce((props->>'$.k')::INTEGER, 0) * 2 // 100, 1) AS label FROM events UNION ALL SELECT DISTINCT 1000000000000 + user_id, 'user' FROM events",
+        f"SELECT * FROM ({_CHAIN}) UNION ALL SELECT 1000000000000 + user_id, event_id FROM events",
+    ),
+    "g8": (
+        "SELECT page_id AS v, CASE WHEN regexp_extract(coalesce(url, ''), '://[^/]+/([a-z]{2})/', 1) = '' THEN 'other' ELSE regexp_extract(coalesce(url, ''), '://[^/]+/([a-z]{2})/', 1) END AS label FROM pages UNION ALL SELECT DISTINCT b, 'anchor' FROM (SELECT 1000000000000 + ('0x' || substr(md5(href), 1, 10))::BIGINT AS b FROM (SELECT unnest(regexp_extract_all(coalesce(html, ''), 'href=\"([^\"]*)\"', 1)) AS href FROM pages))",
+        "SELECT page_id AS a, 1000000000000 + ('0x' || substr(md5(href), 1, 10))::BIGINT AS b FROM (SELECT page_id, unnest(list_distinct(regexp_extract_all(coalesce(html, ''), 'href=\"([^\"]*)\"', 1))) AS href FROM pages)",
+    ),
     "g9": ("SELECT conv_id * 10000 + turn AS v, role AS label FROM conversations", "SELECT conv_id * 10000 + turn AS a, lead(conv_id * 10000 + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS b FROM conversations"),
 }
 

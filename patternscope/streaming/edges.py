@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from ..plans.scratch import cut, scratch_dir
 
@@ -29,6 +32,12 @@ def edge_supports(counts: DataFrame) -> DataFrame:
     return out.withColumn("min_image", F.least("img_event", "img_user"))
 
 
+def accepted(spark: SparkSession, path: str, schema, watermark: str = "1 hour") -> DataFrame:
+    """``event_type, events``: what deduplication keeps of a stream of files, one file a micro-batch."""
+    kept = deduplicated(event_stream(spark, path, schema), watermark).select("event_id", "event_type")
+    return run_available(spark, kept, f"accepted-{uuid.uuid4().hex}").groupBy("event_type").agg(F.count("*").alias("events"))
+
+
 def windowed(events: DataFrame, kind: str = "tumbling", watermark: str = "1 hour") -> DataFrame:
     """Counts by type in tumbling hours or hours sliding by a quarter; by user in sessions of 30 minutes."""
     e = events.withWatermark("ts", watermark)
@@ -39,10 +48,23 @@ def windowed(events: DataFrame, kind: str = "tumbling", watermark: str = "1 hour
     return e.groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "event_type", "n")
 
 
-def run_available(spark: SparkSession, stream: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Run a stream over what is there into a memory table, stop, and return a stored copy of the table."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{scratch_dir(spark)}/stream-{name}").trigger(availableNow=True).start()
+def run_available(spark: SparkSession, stream: DataFrame, name: str, mode: str = "append", keys: tuple[str, ...] = ()) -> DataFrame:
+    """Run a stream over what is there and return what it says as a stored table. Every micro-batch writes its rows as Parquet to
+    the shared folder, none go through the driver.
+
+    'append': finished rows, each written once. 'update': the rows that a batch changed; the last one of each of ``keys`` counts.
+    'complete': all rows of the last batch, for session windows, which have no update mode."""
+    out, shape = f"{scratch_dir(spark)}/stream-{name}", stream.schema
+
+    def save(rows: DataFrame, batch: int) -> None:
+        rows.withColumn("batch_", F.lit(batch).cast("long")).write.mode("overwrite").parquet(f"{out}/rows/{batch}")  # the same folder when a batch is run again
+
+    q = stream.writeStream.foreachBatch(save).outputMode(mode).option("checkpointLocation", f"{out}/state").trigger(availableNow=True).start()
     q.awaitTermination()
-    out = cut(spark.table(name), name)
-    spark.catalog.dropTempView(name)
-    return out
+    rows = spark.read.schema(StructType(shape.fields + [StructField("batch_", LongType())])).parquet(f"{out}/rows/*")
+    if mode == "update":
+        rest = [c for c in stream.columns if c not in keys]
+        rows = rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch_").alias("last")).select(*keys, "last.*")
+    elif mode == "complete":
+        rows = rows.join(F.broadcast(rows.agg(F.max("batch_").alias("batch_"))), "batch_")
+    return cut(rows.select(*stream.columns), name)
