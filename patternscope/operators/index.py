@@ -58,7 +58,7 @@ def answers(g: PropertyGraph, q: Pattern, candidates: DataFrame | None = None) -
     rows = embeddings(g, q, g.rarity)
     for u in range(q.n) if candidates is not None else ():
         rows = rows.join(candidates.filter(F.col("u") == u).select(F.col("v").alias(f"u{u}")), f"u{u}", "left_semi")
-    return rows
+    return rows.select(*(f"u{u}" for u in range(q.n)))
 
 
 def sample_queries(g: PropertyGraph, many: int = 30, least: int = 3, most: int = 6, seed: int = 42) -> list[Pattern]:

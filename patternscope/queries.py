@@ -323,7 +323,7 @@ def _families(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows of all topology families, mined once a session for the three reports on them."""
     key = (spark.sparkContext.applicationId, sf_dir)
     if key not in _FAMILIES:
-        _FAMILIES[key] = E.family_rows(spark, sf_dir)
+        _FAMILIES[key] = E.family_rows(spark, sf_dir, names=(), n=60, labels=1)
     return _FAMILIES[key]
 
 
@@ -365,13 +365,13 @@ _add("g1_index_postings", lambda s, d: I.build_index(graph(s, d, "g1"), [from_co
 # --- experiments: settings that end in a minute or two on one machine; the published ones are the defaults of ``experiments`` --
 
 _add("exp_accuracy_statistics", lambda s, d: E.accuracy_statistics(s, d, names=("g1", "g3", "g9"), k=50, max_edges=2))
-_add("exp_synthetic_accuracy", lambda s, d: E.synthetic_accuracy(s, d, k=10))
-_add("exp_measure_variants", lambda s, d: E.measure_variants(s, d, "g1"))
+_add("exp_synthetic_accuracy", lambda s, d: E.synthetic_accuracy(s, d, models=("ws",)))
+_add("exp_measure_variants", lambda s, d: E.measure_variants(s, d))
 _add("exp_case_study", lambda s, d: E.case_study(s, d))
 _add("exp_ablation", lambda s, d: E.ablation(s, d))
 _add("exp_engine_runtimes", lambda s, d: E.engine_runtimes(s, d, names=("g9",), ks=(5,), repeats=1, with_greedy=True))
 _add("exp_index_use", lambda s, d: E.index_use(s, d, ks=(10, 50), answers=False))
-_add("exp_scalability", lambda s, d: E.scalability(s, d, sizes=(1_000, 10_000), k=20))
+_add("exp_scalability", lambda s, d: E.scalability(s, d, sizes=(1_000, 10_000), k=20, models=("er", "ws")))
 _add("exp_k_sensitivity", lambda s, d: E.k_sensitivity(s, d, n=10_000, ks=(5, 20, 50), models=("er",)))
 
 # --- synthetic graphs ------------------------------------------------------------------------------------------------
