@@ -147,7 +147,7 @@ def synthetic_graph(spark: SparkSession, model: str, n: int, seed: int = 42, lab
     for r, w in enumerate(weights[:-1], 1):
         run += w
         label = F.when(u < run, f"L{r}") if label is None else label.when(u < run, f"L{r}")
-    vertices = spark.range(n).select(F.col("id").alias("v")).withColumn("label", label.otherwise(f"L{labels}"))
+    vertices = spark.range(n).select(F.col("id").alias("v")).withColumn("label", F.lit(f"L{labels}") if label is None else label.otherwise(f"L{labels}"))
     dice = lambda salt, m: F.pmod(F.xxhash64(F.lit(seed + salt), F.col("id")), m)
     if model == "er":
         pairs = spark.range(n * degree // 2).select(dice(1, F.lit(n)).alias("a"), dice(2, F.lit(n)).alias("b"))
