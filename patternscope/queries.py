@@ -146,31 +146,60 @@ def _topk_sql(g: str, measure: str, k: int) -> str:
 
 #: The part types of the tables.
 TYPES = ("ECONOMY", "LARGE", "MEDIUM", "PROMO", "SMALL", "STANDARD")
+#: The roles of the conversations.
+ROLES = ("assistant", "system", "user")
 
 
-def _codes_sql(name: str) -> str:
-    """Rows (labels, code, n_edges, family) of every labelling of a shape over ``TYPES``."""
+def _codes_sql(name: str, names: tuple[str, ...] = TYPES) -> str:
+    """Rows (labels, code, n_edges, family) of every labelling of a shape over ``names``."""
     p, rows = shape(name), []
-    for labels in product(TYPES, repeat=p.n):
+    for labels in product(names, repeat=p.n):
         if all(labels <= tuple(labels[a[v]] for v in range(p.n)) for a in automorphisms(p)):
             q = Pattern.of(labels, p.edges)
             rows.append(f"('{'|'.join(labels)}','{q}',{len(p.edges)},'{topology(q)}')")
     return f"SELECT * FROM (VALUES {','.join(rows)}) t(labels, code, n_edges, family)"
 
 
-def _topk_shapes_sql(g: str, measure: str, k: int, shapes: tuple[str, ...]) -> str:
+def _topk_shapes_sql(g: str, measure: str, k: int, shapes: tuple[str, ...], names: tuple[str, ...] = TYPES) -> str:
     """The k best labellings of several shapes, ties by code."""
     value = "floor(min(f / size))::BIGINT" if measure == "density" else "min(f) FILTER (size = 1)"
-    parts = [f"SELECT code, n_edges, s, family FROM (SELECT labels, {value} AS s FROM ({_cov_sql(g, n)} SELECT * FROM cov) GROUP BY labels) JOIN ({_codes_sql(n)}) USING (labels)" for n in shapes]
+    parts = [f"SELECT code, n_edges, s, family FROM (SELECT labels, {value} AS s FROM ({_cov_sql(g, n)} SELECT * FROM cov) GROUP BY labels) JOIN ({_codes_sql(n, names)}) USING (labels)" for n in shapes]
     return f"SELECT row_number() OVER (ORDER BY s DESC, code)::INTEGER AS rank, code, n_edges, s::DOUBLE AS support, family FROM ({' UNION ALL '.join(parts)}) WHERE s > 0 QUALIFY rank <= {k}"
 
 
-def _fractional_all_sql(g: str, theta: float) -> str:
+def _fractional_all_sql(g: str, theta: float, names: tuple[str, ...] = TYPES) -> str:
     """Edges and wedges of fractional support ``theta`` or more."""
-    parts = [f"SELECT code, n_edges, fractional_label AS s, family FROM ({_fractional_sql(g, n)}) JOIN ({_codes_sql(n)}) USING (labels)" for n in ("edge", "wedge")]
+    parts = [f"SELECT code, n_edges, fractional_label AS s, family FROM ({_fractional_sql(g, n)}) JOIN ({_codes_sql(n, names)}) USING (labels)" for n in ("edge", "wedge")]
     return f"SELECT row_number() OVER (ORDER BY s DESC, code)::INTEGER AS rank, code, n_edges, s::DOUBLE AS support, family FROM ({' UNION ALL '.join(parts)}) WHERE s >= {theta}"
 
 
+def _independent_sql(shapes: tuple[str, ...]) -> str:
+    """Common table expressions up to ``mis(code, vertex, edge)``: the most occurrences in the conversations without a common turn,
+    and without a common step. Occurrences are windows of one length on a line, where taking the earliest that still fits is optimal."""
+    codes = " UNION ALL ".join(_codes_sql(n, ROLES) for n in shapes)
+    parts = []
+    for n in (shape(x).n for x in shapes):
+        turns = [f"lead(role, {i}) OVER w" for i in range(n)]
+        parts.append(
+            f"SELECT least(f, r) AS labels, {n} AS n, conv_id, i AS s FROM (SELECT conv_id, i, concat_ws('|', {', '.join(turns)}) AS f, concat_ws('|', {', '.join(turns[::-1])}) AS r, {turns[-1]} AS final "
+            "FROM pos WINDOW w AS (PARTITION BY conv_id ORDER BY i)) WHERE final IS NOT NULL"
+        )
+    return (
+        f"pos AS (SELECT conv_id, role, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS i FROM conversations), codes AS ({codes}), win AS (SELECT code, n, conv_id, s FROM ({' UNION ALL '.join(parts)}) JOIN codes USING (labels)), "
+        "rules(rule, less) AS (VALUES ('vertex', 0), ('edge', 1)), nxt AS (SELECT rule, a.code, a.conv_id, a.s, min(b.s) AS t FROM rules, win a JOIN win b ON a.code = b.code AND a.conv_id = b.conv_id AND b.s >= a.s + a.n - less GROUP BY ALL), "
+        "chain AS (SELECT rule, code, conv_id, min(s) AS s FROM rules, win GROUP BY ALL UNION ALL SELECT c.rule, c.code, c.conv_id, t FROM chain c JOIN nxt ON nxt.rule = c.rule AND nxt.code = c.code AND nxt.conv_id = c.conv_id AND nxt.s = c.s), "
+        "mis AS (SELECT code, count(*) FILTER (rule = 'vertex') AS vertex, count(*) FILTER (rule = 'edge') AS edge FROM chain GROUP BY code)"
+    )
+
+
+def _accuracy_sql(k: int) -> str:
+    """Rows of the overestimation of each measure's own k best edges and wedges of the conversations."""
+    tops = {m: _topk_shapes_sql("g9", m, k, ("edge", "wedge"), ROLES) for m in ("density", "min_image")}
+    tops["fractional"] = f"SELECT * FROM ({_fractional_all_sql('g9', 1e-9, ROLES)}) WHERE rank <= {k}"
+    parts = [f"SELECT 'g9' AS graph, '{m}' AS measure, code, family, support AS sigma FROM ({t})" for m, t in tops.items()]
+    return f"WITH RECURSIVE {_independent_sql(('edge', 'wedge'))}, tops AS ({' UNION ALL '.join(parts)}) SELECT tops.*, vertex AS reference, (sigma - vertex) / sigma AS oer FROM tops JOIN mis USING (code)"
+
+
 # --- builders, supports ----------------------------------------------------------------------------------------------
 
 for _g in SQL:
@@ -297,6 +326,15 @@ def _accuracy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return C.support_accuracy(graph(spark, sf_dir, "g9").stored(), "g9", k=6, reference="exact", max_edges=2)
 
 
+def independent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact independent supports of the best conversation paths of up to three edges, by common vertex and by common edge."""
+    g = graph(spark, sf_dir, "g9").stored()
+    top = M.mine_topk(g, 10, "density", 3).answers
+    ps = [p for _, p in top]
+    rows = [(i, str(p), int(s), a, b) for i, ((s, p), a, b) in enumerate(zip(top, S.mis_exact_many(g, ps), S.mis_exact_many(g, ps, conflict="edge")), 1)]
+    return spark.createDataFrame(rows, "rank int, code string, density long, vertex long, edge long")
+
+
 def conflict_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Exact independent supports of the conversation paths under the three conflict rules."""
     g = graph(spark, sf_dir, "g9").stored()
@@ -313,9 +351,10 @@ def sql_wedge_density(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("g9_support_order", support_order)
 _add("g9_conflict_rules", conflict_rules)
+_add("g9_independent", independent, f"WITH RECURSIVE {_independent_sql(('edge', 'wedge', 'path4'))} SELECT rank, t.code, support::BIGINT AS density, vertex, edge FROM ({_topk_shapes_sql('g9', 'density', 10, ('edge', 'wedge', 'path4'), ROLES)}) t JOIN mis ON mis.code = t.code")
 _add("sql_wedge_density", sql_wedge_density, f"SELECT split_part(labels, '|', 2) AS centre, split_part(labels, '|', 1) AS ends, density FROM ({_density_sql('g1', 'wedge')}) WHERE split_part(labels, '|', 1) = split_part(labels, '|', 3)")
-_add("g9_oer", _accuracy)
-_add("g9_oer_stats", lambda s, d: C.oer_statistics(_accuracy(s, d)))
+_add("g9_oer", lambda s, d: _accuracy(s, d).withColumns({c: F.round(c, 6) for c in ("sigma", "oer")}), f"SELECT * REPLACE (round(sigma, 6) AS sigma, round(oer, 6) AS oer) FROM ({_accuracy_sql(6)})")
+_add("g9_oer_stats", lambda s, d: C.oer_statistics(_accuracy(s, d)), f"SELECT graph, measure, round(avg(oer), 6) AS mean, round(stddev_pop(oer), 6) AS std, round(quantile_cont(oer, 0.5), 6) AS p50, round(quantile_cont(oer, 0.9), 6) AS p90, count(*) AS patterns, count(oer) AS counted FROM ({_accuracy_sql(6)}) GROUP BY graph, measure")
 _FAMILIES: dict = {}
 
 
