@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from ..graph import PropertyGraph
 from ..pattern import Pattern, all_extensions, canonical_extensions, from_code, topology
+from ..plans.scratch import passing
 from . import supports as S
 from .evaluate import bounds, evaluate_many, histograms, orbit_candidates
 
@@ -136,6 +137,7 @@ def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Patter
     return [(s, from_code(p.code)) for s, p in zip(scores, ps)], pairs, by_pair
 
 
+@passing()
 def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 32, timeout_s: float | None = None, progressive: bool | None = None, options: dict | None = None) -> Run:
     """Best-first search for the ``k`` patterns of highest support ('density', or 'min_image' as the rival top-k engine does).
 
@@ -238,6 +240,7 @@ def mine_threshold_topk(g: PropertyGraph, k: int, measure: str = "min_image", ma
     return run
 
 
+@passing()
 def mine_topk_greedy(g: PropertyGraph, k: int, max_edges: int = 2, seed: int = 0) -> Run:
     """Top-k by the greedy independent reference; density bounds it from above, so its search order and pruning are sound."""
     m, run, began = Measure(g, "density"), Run(), time.time()

@@ -10,7 +10,7 @@ from ..graph import PropertyGraph
 from ..pattern import Pattern, automorphisms, shape
 from ..plans.components import components
 from ..plans.match import pattern_embeddings, shape_embeddings
-from ..plans.scratch import cut
+from ..plans.scratch import cut, passing
 from .evaluate import candidate_domains, exact_domains, reach_of
 
 
@@ -170,6 +170,7 @@ def embedding_items(g: PropertyGraph, patterns: list[Pattern], conflict: str = "
     return out
 
 
+@passing()
 def greedy_disjoint_many(g: PropertyGraph, patterns: list[Pattern], seed: int = 0) -> list[int]:
     """Size of a maximal family of disjoint embeddings of each pattern, in order of (conflict degree, seeded hash), chosen in
     parallel rounds for all patterns at once: a set goes in when it is the first at all of its vertices; what touches it goes
@@ -201,6 +202,7 @@ def greedy_disjoint(g: PropertyGraph, p: Pattern, seed: int = 0) -> int:
     return greedy_disjoint_many(g, [p], seed)[0]
 
 
+@passing()
 def mis_exact_many(g: PropertyGraph, patterns: list[Pattern], max_embeddings: int = 20_000, conflict: str = "vertex") -> list[int | None]:
     """The most mutually compatible embeddings of each pattern: embeddings that share items, however far round, are one
     component, solved by branch and bound on the executors, and components are summed. None only where a single component has
@@ -305,6 +307,7 @@ def images_of(g: PropertyGraph, patterns: list[Pattern]) -> DataFrame:
     return cut(out, "images")
 
 
+@passing()
 def fractional_of(g: PropertyGraph, patterns: list[Pattern], weights: str = "label") -> list[float]:
     """Fractional support of each pattern, all in one job over their images."""
     out = [0.0] * len(patterns)

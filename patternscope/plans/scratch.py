@@ -3,11 +3,14 @@
 from __future__ import annotations
 
 import tempfile
+import threading
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
 _fallback: dict[str, str] = {}
+_scope = threading.local()
 
 
 def scratch_dir(spark: SparkSession) -> str:
@@ -24,11 +27,29 @@ def scratch_dir(spark: SparkSession) -> str:
     return _fallback.setdefault("dir", "file://" + tempfile.mkdtemp(prefix="patternscope-"))
 
 
+@contextmanager
+def passing():
+    """Tables that :func:`cut` writes within are removed at the end, so that a long session does not fill the disk. For work that
+    returns values, as no DataFrame that reads those tables may leave the block."""
+    outer = getattr(_scope, "tables", None)
+    _scope.tables = []
+    try:
+        yield
+    finally:
+        mine, _scope.tables = _scope.tables, outer
+        for files, target in mine:
+            files.delete(target, True)
+
+
 def cut(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` below the shared folder and read it back; Hadoop removes it when the application ends."""
+    """Write ``df`` below the shared folder and read it back. It goes at the end of the :func:`passing` block, or else Hadoop
+    removes it when the application ends."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(target)
+    files = target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    files.deleteOnExit(target)
+    if getattr(_scope, "tables", None) is not None:
+        _scope.tables.append((files, target))
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

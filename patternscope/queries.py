@@ -470,6 +470,19 @@ def stream_accepted(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _add("stream_accepted", stream_accepted, "SELECT event_type, count(*) AS events FROM events GROUP BY event_type")
 
+
+
+def stream_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The best patterns of events and their users after the last of three micro-batches, mined again after every second."""
+    ev = read(spark, sf_dir, "events")
+    path = f"{scratch_dir(spark)}/events-{uuid.uuid4().hex}"
+    ev.repartitionByRange(3, "event_id").write.parquet(path)
+    found = X.mined(spark, X.user_edges(X.event_stream(spark, path, ev.schema)), f"topk-{uuid.uuid4().hex}", 20, every=2)
+    return found.join(F.broadcast(found.agg(F.max("batch").alias("batch"))), "batch").drop("batch")
+
+
+_add("stream_topk", stream_topk, _topk_sql("g3u", "density", 20))
+
 # --- joins by range and by time, set operations ------------------------------------------------------------------------
 
 

@@ -34,8 +34,8 @@ def copurchase_graph(spark: SparkSession, sf_dir: str, min_orders: int = 2, labe
     return PropertyGraph(ends.select("e.*").distinct(), g.edges)
 
 
-def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True, bands: int = 0) -> PropertyGraph:
-    """Events with their type, tied to their user (if ``hubs``) and to the user's next event by (ts, event_id). With ``bands`` the
+def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True, bands: int = 0, chains: bool = True) -> PropertyGraph:
+    """Events with their type, tied to their user (if ``hubs``) and (if ``chains``) to the user's next event by (ts, event_id). With ``bands`` the
     label also says in which of so many equal ranges the number in the event's JSON properties lies."""
     ev = read(spark, sf_dir, "events")
     if bands:
@@ -48,7 +48,8 @@ def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True, bands: int
     if not hubs:
         return PropertyGraph.from_edges(events, chain)
     users = ev.select(_id(1, "user_id").alias("v"), F.lit("user").alias("label")).distinct()
-    return PropertyGraph.from_edges(events.unionByName(users), chain.unionByName(ev.select(_id(1, "user_id").alias("a"), _id(0, "event_id").alias("b"))))
+    own = ev.select(_id(1, "user_id").alias("a"), _id(0, "event_id").alias("b"))
+    return PropertyGraph.from_edges(events.unionByName(users), chain.unionByName(own) if chains else own)
 
 
 def trade_graph(spark: SparkSession, sf_dir: str) -> PropertyGraph:
@@ -128,7 +129,7 @@ def knn_graph(spark: SparkSession, sf_dir: str, k: int = 5, block: int = 4096) -
 
 
 BUILDERS = {"g1": copurchase_graph, "g2": lambda s, d: copurchase_graph(s, d, 1, "p_brand"), "g3": event_graph, "g4": trade_graph, "g5": customer_supplier_graph, "g6": knn_graph, "g8": page_link_graph, "g9": conversation_graph,
-            "g3b": lambda s, d: event_graph(s, d, bands=2)}
+            "g3b": lambda s, d: event_graph(s, d, bands=2), "g3u": lambda s, d: event_graph(s, d, chains=False)}
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> PropertyGraph:
@@ -196,6 +197,10 @@ SQL = {
         "SELECT event_id AS v, event_type || '/' || least(coalesce((props->>'$.k')::INTEGER, 0) * 2 // 100, 1) AS label FROM events UNION ALL SELECT DISTINCT 1000000000000 + user_id, 'user' FROM events",
         f"SELECT * FROM ({_CHAIN}) UNION ALL SELECT 1000000000000 + user_id, event_id FROM events",
     ),
+    "g3u": (
+        "SELECT event_id AS v, event_type AS label FROM events UNION ALL SELECT DISTINCT 1000000000000 + user_id, 'user' FROM events",
+        "SELECT 1000000000000 + user_id AS a, event_id AS b FROM events",
+    ),
     "g8": (
         "SELECT page_id AS v, CASE WHEN regexp_extract(coalesce(url, ''), '://[^/]+/([a-z]{2})/', 1) = '' THEN 'other' ELSE regexp_extract(coalesce(url, ''), '://[^/]+/([a-z]{2})/', 1) END AS label FROM pages UNION ALL SELECT DISTINCT b, 'anchor' FROM (SELECT 1000000000000 + ('0x' || substr(md5(href), 1, 10))::BIGINT AS b FROM (SELECT unnest(regexp_extract_all(coalesce(html, ''), 'href=\"([^\"]*)\"', 1)) AS href FROM pages))",
         "SELECT page_id AS a, 1000000000000 + ('0x' || substr(md5(href), 1, 10))::BIGINT AS b FROM (SELECT page_id, unnest(list_distinct(regexp_extract_all(coalesce(html, ''), 'href=\"([^\"]*)\"', 1))) AS href FROM pages)",

@@ -8,7 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructField, StructType
 
-from ..plans.scratch import cut, scratch_dir
+from ..graph import PropertyGraph
+from ..operators.mine import mine_topk
+from ..plans.scratch import cut, passing, scratch_dir
 
 
 def event_stream(spark: SparkSession, path: str, schema, files_per_batch: int = 1) -> DataFrame:
@@ -68,3 +70,37 @@ def run_available(spark: SparkSession, stream: DataFrame, name: str, mode: str =
     elif mode == "complete":
         rows = rows.join(F.broadcast(rows.agg(F.max("batch_").alias("batch_"))), "batch_")
     return cut(rows.select(*stream.columns), name)
+
+
+def user_edges(events: DataFrame) -> DataFrame:
+    """``src, dst, src_label, dst_label`` of each event and its user; users' ids start at 10^12."""
+    return events.filter("event_id is not null and user_id is not null").select(
+        F.col("event_id").alias("src"), (F.lit(10**12) + F.col("user_id")).cast("long").alias("dst"), F.col("event_type").alias("src_label"), F.lit("user").alias("dst_label"))
+
+
+def mined(spark: SparkSession, edges: DataFrame, name: str, k: int, max_edges: int = 2, measure: str = "density", every: int = 1) -> DataFrame:
+    """``batch, rank, code, n_edges, support, family``: the ``k`` best patterns of all edges so far, mined again after every
+    ``every`` micro-batches and after the last. ``edges``: a stream of ``src, dst, src_label, dst_label``; repeats count once.
+
+    Edges lie in the shared folder, a folder a batch that a repeated batch writes anew, and answers likewise. A run of the miner
+    reads the whole graph, so ``every`` sets how often that is paid. An empty stream gives no rows."""
+    out, seen = f"{scratch_dir(spark)}/mined-{name}", []
+
+    def mine(session: SparkSession, batch: int) -> None:
+        with passing():
+            whole = cut(session.read.schema(edges.schema).parquet(f"{out}/edges/*").distinct(), "stream-edges")
+            ends = whole.select(F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("src_label").alias("label")), F.struct(F.col("dst").alias("v"), F.col("dst_label").alias("label")))).alias("e"))
+            answers = mine_topk(PropertyGraph(ends.select("e.*").distinct(), whole).stored(), k, measure, max_edges).frame(session)
+            answers.select(F.lit(batch).cast("long").alias("batch"), "*").write.mode("overwrite").parquet(f"{out}/answers/{batch}")
+
+    def take(rows: DataFrame, batch: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{out}/edges/{batch}")
+        seen.append(batch)
+        if (batch + 1) % every == 0:
+            mine(rows.sparkSession, batch)
+
+    edges.writeStream.foreachBatch(take).option("checkpointLocation", f"{out}/state").trigger(availableNow=True).start().awaitTermination()
+    if seen and (seen[-1] + 1) % every:
+        mine(spark, seen[-1])
+    shape = "batch long, rank int, code string, n_edges int, support double, family string"
+    return spark.read.schema(shape).parquet(f"{out}/answers/*") if seen else spark.createDataFrame([], shape)
