@@ -150,22 +150,21 @@ def components(edges: DataFrame, tag: str = "components") -> DataFrame:
     """``node, component`` (smallest node reachable) of the undirected ``edges(a, b)``, by alternating star contractions.
 
     Each round joins a node's larger neighbours, then its smaller ones, to the smallest it sees; rounds are logarithmic in
-    the number of nodes. Edges are cut to a table each round. Only two numbers a round reach the driver.
+    the number of nodes. Edges are cut to a table each round. It ends when every node has at most one smaller neighbour and no
+    such node has larger ones, as then all parts are stars about their smallest node. One answer a round reaches the driver.
     """
     now = materialise(edges.filter("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), tag)
-    mark = None
     while True:
         both = now.select(F.explode(F.array(F.struct(F.col("u").alias("x"), F.col("v").alias("y")), F.struct(F.col("v").alias("x"), F.col("u").alias("y")))).alias("e")).select("e.x", "e.y")
         # A table of its own, so that the join below is between two shuffles, which adaptive execution splits at a hub.
-        least = materialise(both.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("m")), f"{tag}-least")
-        large = both.filter("y > x").join(least, "x").select(F.col("y").alias("u"), F.col("m").alias("v")).distinct()
+        smaller, larger = F.count_if(F.col("y") < F.col("x")), F.count_if(F.col("y") > F.col("x"))
+        least = materialise(both.groupBy("x").agg(F.least(F.min("y"), F.col("x")).alias("m"), ((smaller > 1) | ((smaller == 1) & (larger > 0))).alias("loose")), f"{tag}-least")
+        if least.filter("loose").isEmpty():
+            return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
+        large = both.filter("y > x").join(least, "x").select(F.col("y").alias("u"), F.col("m").alias("v"))
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.explode(F.array(F.struct(F.col("u"), F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").filter("u <> v").distinct()
         now = materialise(small, tag)
-        seen = now.agg(F.count("*").alias("n"), F.expr("bit_xor(xxhash64(u, v))").alias("x")).first()
-        if mark == (seen.n, seen.x):
-            return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
-        mark = (seen.n, seen.x)
 
 
 class _Sets:
