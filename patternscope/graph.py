@@ -44,9 +44,8 @@ class PropertyGraph:
         return self.adj.groupBy(F.col("src").alias("v"), F.col("src_label").alias("label"), F.col("dst_label").alias("near")).agg(F.count("*").alias("cnt"))
 
     def stored(self) -> "PropertyGraph":
-        """The same graph over tables in the shared folder, for the many plans of a search."""
+        """The same graph over tables in the shared folder, for the many plans of a search. The adjacency stays a view of the edges."""
         g = PropertyGraph(cut(self.vertices, "vertices"), cut(self.edges, "edges"))
-        g.__dict__["adj"] = cut(g.adj, "adjacency")
         g.__dict__["profile"] = cut(g.label_profile(), "profile")
         return g
 

@@ -95,6 +95,73 @@ def orbit_candidates(g: PropertyGraph, patterns: dict[int, Pattern], sweeps: int
     return cut(whole.select("pid", "orbit", "v", F.col("pid").isin(known).cast("int").alias("state")), "candidates")
 
 
+#: Bits in a column of a bit set, without the sign.
+BITS = 63
+
+
+def _bit_rows(rows: list[tuple[tuple, set]], width: int) -> list[tuple]:
+    """Each key with its set of bits as columns."""
+    return [(*key, *(sum(1 << (b % BITS) for b in bits if b // BITS == c) for c in range(width))) for key, bits in rows]
+
+
+def _columns(prefix: str, width: int) -> list[str]:
+    return [f"{prefix}{c}" for c in range(width)]
+
+
+def exact_histograms(g: PropertyGraph, patterns: dict[int, Pattern]) -> dict[int, dict[int, int]]:
+    """By pattern whose domains are exact (see :func:`exact_domains`): masks of orbits with the number of vertices in them.
+
+    A vertex carries one bit set of the tests that it passes, whatever the number of patterns: first counts of neighbours by
+    label, then, by sweep, which domains lie next to it. Patterns share tests that are the same. Neighbours at a pattern's leaf
+    are in its domain whenever the counts hold, so those arcs need no sweep. Domains are read off the distinct bit sets.
+    """
+    out: dict[int, dict[int, int]] = {i: {} for i in patterns}
+    if not patterns:
+        return out
+    tests: dict = {}
+    passes: dict[tuple[int, int], frozenset] = {}
+    for i, p in patterns.items():
+        for u in range(p.n):
+            count: dict = {}
+            for w in p.neighbours[u]:
+                count[p.labels[w]] = count.get(p.labels[w], 0) + 1
+            passes[i, u] = frozenset(tests.setdefault((p.labels[u], near, c), len(tests)) for near, c in count.items())
+    width = len(tests) // BITS + 1
+    state = _columns("s", width)
+    asked = _small(g, _bit_rows([(t, {b}) for t, b in tests.items()], width), "label string, near string, least int, " + ", ".join(f"{c} long" for c in state))
+    own = g.label_profile().join(asked, ["label", "near"]).filter("cnt >= least").groupBy("v").agg(*(F.bit_or(c).alias(c) for c in state))
+    own = cut(own, "tests")
+    for _ in range(max(map(reach_of, patterns.values()))):
+        arcs = [(i, u, w) for i, p in patterns.items() for u in range(p.n) for w in p.neighbours[u] if len(p.neighbours[w]) > 1]
+        keys: dict = {}
+        for i, _, w in arcs:
+            keys.setdefault(passes[i, w], len(keys))
+        wide = len(keys) // BITS + 1
+        near = _columns(f"s{len(state)}_", wide)
+        need = _columns("n", len(state))
+        rules = [(*n, *k) for n, k in zip(_bit_rows([((), bits) for bits in keys], len(state)), _bit_rows([((), {b}) for b in keys.values()], wide))]
+        rules = _small(g, rules, ", ".join(f"{c} long" for c in (*need, *near)))
+        holds = " AND ".join(f"{c} & {n} = {n}" for c, n in zip(state, need))
+        domains = cut(own.select(*state).distinct().join(rules, F.expr(holds)).groupBy(*state).agg(*(F.bit_or(c).alias(c) for c in near)), "domains")
+        pairs = _small(g, sorted({(patterns[i].labels[u], patterns[i].labels[w]) for i, u, w in arcs}), "src_label string, dst_label string")
+        ends = g.adj.join(pairs, ["src_label", "dst_label"], "left_semi").select(F.col("src").alias("v"), F.col("dst").alias("y"))
+        reached = ends.join(own.join(domains, state).select(F.col("v").alias("y"), *near), "y").groupBy("v").agg(*(F.bit_or(c).alias(c) for c in near))
+        own = cut(own.join(reached, "v", "left").select("v", *state, *(F.coalesce(c, F.lit(0)).alias(c) for c in near)), "tests")
+        # A column's bits begin at its place, so a new sweep begins at a new column.
+        first = len(state) * BITS
+        passes = {(i, u): passes[i, u] | {first + keys[passes[i, w]] for w in patterns[i].neighbours[u] if len(patterns[i].neighbours[w]) > 1} for i, u in passes}
+        state += near
+    need = _columns("n", len(state))
+    roles = _bit_rows([((i, k), passes[i, part[0]]) for i, p in patterns.items() for k, part in enumerate(p.orbits)], len(state))
+    roles = _small(g, roles, "pid int, orbit int, " + ", ".join(f"{c} long" for c in need))
+    sets = cut(own.groupBy(*state).agg(F.count("*").alias("n")), "sets")
+    holds = " AND ".join(f"{c} & {n} = {n}" for c, n in zip(state, need))
+    masks = sets.join(roles, F.expr(holds)).groupBy(*state, "pid").agg(F.bit_or(F.expr("shiftleft(1, orbit)")).alias("mask"), F.max("n").alias("n"))
+    for r in masks.groupBy("pid", "mask").agg(F.sum("n").alias("n")).collect():  # at most 2^orbits rows of a pattern
+        out[r.pid][r.mask] = r.n
+    return out
+
+
 def histograms(cand: DataFrame, pids) -> dict[int, tuple[dict, dict, int, int]]:
     """By pattern: masks of confirmed, and of confirmed or open vertices, the mask of orbits with an open one, how many are open.
     One job; at most 4^orbits rows of a pattern reach the driver."""

@@ -15,14 +15,14 @@ from ..graph import PropertyGraph
 from ..pattern import Pattern, all_extensions, canonical_extensions, from_code, topology
 from ..plans.scratch import passing
 from . import supports as S
-from .evaluate import bounds, evaluate_many, histograms, orbit_candidates
+from .evaluate import bounds, evaluate_many, exact_domains, exact_histograms, histograms, orbit_candidates
 
 ANSWERS = "rank int, code string, n_edges int, support double, family string"
 
 
 def edge_patterns(g: PropertyGraph) -> DataFrame:
-    """``la, lb, img_a, img_b, min_image, density`` of every label pair (la <= lb), one shuffle over the adjacency."""
-    sides = g.adj.groupBy("src_label", "dst_label").agg(F.count_distinct("src").alias("n"))
+    """``la, lb, img_a, img_b, min_image, density`` of every label pair (la <= lb), from the profile's one row per vertex and label."""
+    sides = g.label_profile().groupBy(F.col("label").alias("src_label"), F.col("near").alias("dst_label")).agg(F.count("*").alias("n"))
     back = sides.select(F.col("src_label").alias("dst_label"), F.col("dst_label").alias("src_label"), F.col("n").alias("m"))
     out = sides.filter("src_label <= dst_label").join(back, ["src_label", "dst_label"])
     small = F.least("n", "m")
@@ -80,20 +80,23 @@ class Measure:
         return float(row.density if self.name == "density" else row.min_image)
 
     def upper(self, patterns: list[Pattern]) -> list[float]:
-        """Upper bounds from initial candidates, for all patterns in one job; the candidates are kept for the evaluation."""
+        """Upper bounds from initial candidates; those of patterns that need verification are kept for the evaluation. The others are
+        scored by the sets of vertices that pass the same tests, without a row per pattern and vertex."""
         numbered = {self._made + i: p for i, p in enumerate(patterns)}
         self._made += len(patterns)
-        if not numbered:
-            return []
-        cand = orbit_candidates(self.g, numbered)
-        self._tables.update((p.code, (i, cand)) for i, p in numbered.items())
-        out = []
-        for i, (con, pos, still_open, _) in histograms(cand, numbered).items():
-            ub = float(bounds(con, pos, [len(o) for o in numbered[i].orbits], self.name)[1])
-            if not still_open:
-                self.cache[numbered[i].code] = ub  # nothing left to verify
-            out.append(ub)
-        return out
+        sizes = {i: [len(o) for o in p.orbits] for i, p in numbered.items()}
+        out = {}
+        exact = {i: p for i, p in numbered.items() if exact_domains(p)}
+        for i, hist in exact_histograms(self.g, exact).items():
+            out[i] = self.cache[numbered[i].code] = float(bounds(hist, hist, sizes[i], self.name)[1])
+        if loose := {i: p for i, p in numbered.items() if i not in exact}:
+            cand = orbit_candidates(self.g, loose)
+            self._tables.update((p.code, (i, cand)) for i, p in loose.items())
+            for i, (con, pos, still_open, _) in histograms(cand, loose).items():
+                out[i] = float(bounds(con, pos, sizes[i], self.name)[1])
+                if not still_open:
+                    self.cache[loose[i].code] = out[i]  # nothing left to verify
+        return [out[i] for i in numbered]
 
     def _progressive(self, patterns: list[Pattern], tau: float) -> list[float]:
         self.upper([p for p in patterns if p.code not in self._tables])

@@ -9,6 +9,8 @@ from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 _fallback: dict[str, str] = {}
 _scope = threading.local()
 
@@ -41,9 +43,20 @@ def passing():
             files.delete(target, True)
 
 
+@contextmanager
+def _clearing(spark: SparkSession):
+    """Executions that end within leave no shuffle files, which otherwise stay until the driver happens to collect garbage."""
+    was = spark.conf.get(CLEANUP, None)
+    spark.conf.set(CLEANUP, "true")
+    try:
+        yield
+    finally:
+        spark.conf.unset(CLEANUP) if was is None else spark.conf.set(CLEANUP, was)
+
+
 def cut(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` below the shared folder and read it back. It goes at the end of the :func:`passing` block, or else Hadoop
-    removes it when the application ends."""
+    removes it when the application ends. The shuffle files of the write go at once."""
     spark = df.sparkSession
     path = f"{scratch_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
@@ -51,5 +64,6 @@ def cut(df: DataFrame, tag: str) -> DataFrame:
     files.deleteOnExit(target)
     if getattr(_scope, "tables", None) is not None:
         _scope.tables.append((files, target))
-    df.write.parquet(path)
+    with _clearing(spark):
+        df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

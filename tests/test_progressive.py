@@ -1,8 +1,11 @@
 """Progressive evaluation and the miner on it: worked trace, invariants, ties, batches, index, pure pattern algebra."""
 
 import random
+import time
 from itertools import combinations
 
+from pyspark.sql import functions as F
+
 from patternscope.functions import density as D
 from patternscope.graph import PropertyGraph
 from patternscope.operators import evaluate as V
@@ -114,3 +117,43 @@ def test_graph_from_files(spark, tmp_path):
         v.write.format(form).save(f"{tmp_path}/{form}/v")
         g = PropertyGraph.from_files(spark, f"{tmp_path}/{form}/e", f"{tmp_path}/{form}/v", form)
         assert sorted(map(tuple, g.edges.collect())) == [(1, 2, "x", "y"), (2, 3, "y", "x")]
+
+
+def test_exact_patterns_are_scored_by_bit_sets(spark, monkeypatch):
+    """Paths and stars on shared tests, more of them than a column has bits: the same histograms as the candidates give."""
+    labels, edges = random_graph(5, 40, "ABCDE", 0.12)
+    g = make(spark, labels, edges).stored()
+    names = sorted(set(labels))
+    ps = {("|".join((a, b, c))): Pattern.of((a, b, c), [(0, 1), (1, 2)]) for a in names for b in names for c in names if a <= c}
+    ps |= {"path4": Pattern.of("ABCD", [(0, 1), (1, 2), (2, 3)]), "path5": Pattern.of("ABCDE", [(0, 1), (1, 2), (2, 3), (3, 4)]), "star": Pattern.of("BAAC", [(0, 1), (0, 2), (0, 3)]), "edge": Pattern.of("AA", [(0, 1)])}
+    numbered = dict(enumerate(ps.values()))
+    assert all(map(V.exact_domains, numbered.values())) and len(numbered) > V.BITS
+    want = {i: h[0] for i, h in V.histograms(V.orbit_candidates(g, numbered), numbered).items()}
+    assert V.exact_histograms(g, numbered) == want
+    assert want == {i: D.orbit_histogram(h, numbered[i].orbits) for i, h in enumerate(S.histograms(g, list(numbered.values())))}
+
+    rows, write = [], V.cut
+
+    def seen(df, tag):
+        out = write(df, tag)
+        rows.append(out.count())
+        return out
+
+    monkeypatch.setattr(V, "cut", seen)
+    assert [(s, str(p)) for s, p in M.mine_topk(g, 200, "density", 2).answers] == [(s, str(p)) for s, p in M.mine_topk(g, 200, "density", 2, progressive=False).answers]
+    assert max(rows) <= len(labels)  # a row per pattern and vertex before
+
+
+def test_writes_leave_no_shuffle_files(spark):
+    from patternscope.plans import scratch
+
+    was = spark.conf.get(scratch.CLEANUP, None)
+    root = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
+    shuffles = lambda: sum(str(f).rsplit("/", 1)[-1].startswith("shuffle_") for f in root.getAllFiles().mkString("\n").split("\n"))
+    before = shuffles()
+    scratch.cut(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count().repartition(3), "counts")
+    for _ in range(50):  # files go in the background
+        if shuffles() <= before:
+            break
+        time.sleep(0.1)
+    assert shuffles() <= before and spark.conf.get(scratch.CLEANUP, None) == was
