@@ -18,7 +18,7 @@ from .operators import evaluate as V
 from .pattern import Pattern, automorphisms, from_code, shape, topology
 from .plans.match import shape_embeddings
 from .plans.scratch import cut, scratch_dir
-from .sources.graphs import SQL, graph, graph_sql, read, synthetic_graph
+from .sources.graphs import SQL, customer_random_graph, customer_random_sql, graph, graph_sql, read, synthetic_graph
 from .streaming import edges as X
 
 Q: dict = {}
@@ -415,13 +415,15 @@ _add("exp_k_sensitivity", lambda s, d: E.k_sensitivity(s, d, n=10_000, ks=(5, 20
 
 # --- synthetic graphs ------------------------------------------------------------------------------------------------
 
-for _m in ("ba", "er", "ws"):
 
-    def _summary(s, d, m=_m):
-        g = synthetic_graph(s, m, 1000)
-        return g.degrees().agg(F.count("*").alias("n"), (F.sum("degree") / 2).cast("long").alias("edges"), F.max("degree").alias("max_degree"))
+def _summary(g) -> DataFrame:
+    return g.degrees().agg(F.count("*").alias("n"), (F.sum("degree") / 2).cast("long").alias("edges"), F.max("degree").alias("max_degree"))
 
-    _add(f"synth_{_m}_summary", _summary)
+
+_add("synth_ba_summary", lambda s, d: _summary(synthetic_graph(s, "ba", 1000)))
+_add("synth_ws_summary", lambda s, d: _summary(synthetic_graph(s, "ws", 1000)))
+for _m in ("er",):
+    _add(f"synth_{_m}_summary", lambda s, d, m=_m: _summary(customer_random_graph(s, d, m)), f"WITH {customer_random_sql(_m)}, deg AS (SELECT v, count(*) AS degree FROM (SELECT src AS v FROM und UNION ALL SELECT dst FROM und) GROUP BY v) SELECT count(*) AS n, (sum(degree) / 2)::BIGINT AS edges, max(degree) AS max_degree FROM deg")
 
 # --- streaming -------------------------------------------------------------------------------------------------------
 

@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..graph import PropertyGraph
+from ..plans.scratch import cut
 
 KIND = 10**12
 
@@ -174,6 +175,44 @@ def synthetic_graph(spark: SparkSession, model: str, n: int, seed: int = 42, lab
     return PropertyGraph.from_edges(vertices, pairs)
 
 
+def _places(rows: DataFrame, key: str) -> DataFrame:
+    """``rows`` with ``v``, their place in the order of ``key`` from 0: ranges are numbered apart, behind the sizes of those before."""
+    parts = cut(rows.repartitionByRange(key).withColumn("part", F.spark_partition_id()), "ranges")
+    before = F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    starts = parts.groupBy("part").agg(F.count("*").alias("n")).select("part", before.alias("start"))  # a row per range
+    place = F.row_number().over(Window.partitionBy("part").orderBy(key)) - 1
+    return parts.withColumn("place", place).join(F.broadcast(starts), "part").withColumn("v", F.col("start") + F.col("place")).drop("part", "start", "place")
+
+
+def customer_random_graph(spark: SparkSession, sf_dir: str, model: str, seed: int = 42, degree: int = 10, beta: float = 0.1) -> PropertyGraph:
+    """Erdős–Rényi ('er') or small-world ('ws') graph of mean degree about ``degree`` over the customers (segment), numbered in the
+    order of their keys. Draws are digests of (seed, salt, place, step), so that SQL can make the same ones."""
+    half = degree // 2
+    people = read(spark, sf_dir, "customer").filter("c_custkey is not null").groupBy("c_custkey").agg(F.min("c_mktsegment").alias("label"))
+    vertices = cut(_places(people, "c_custkey").select("v", "label"), "customers")
+    n = F.lit(max(vertices.count(), 1))
+    slots = vertices.select("v", F.explode(F.sequence(F.lit(1), F.lit(half))).alias("step"))
+    dice = lambda salt, m: F.conv(F.substring(F.md5(F.concat_ws("-", F.lit(seed), F.lit(salt), "v", "step")), 1, 10), 16, 10).cast("long") % m
+    if model == "er":
+        pairs = slots.select(dice(1, n).alias("a"), dice(2, n).alias("b"))
+    elif model == "ws":
+        moved = dice(1, F.lit(1_000_000)) < int(beta * 1_000_000)
+        pairs = slots.select(F.col("v").alias("a"), F.when(moved, dice(2, n)).otherwise((F.col("v") + F.col("step")) % n).alias("b"))
+    else:
+        raise ValueError(model)
+    return PropertyGraph.from_edges(vertices, pairs)
+
+
+def customer_random_sql(model: str, seed: int = 42, degree: int = 10, beta: float = 0.1) -> str:
+    """Common table expressions up to ``und(src, dst)`` of :func:`customer_random_graph`."""
+    dice = lambda salt, m: f"('0x' || substr(md5(concat_ws('-', {seed}, {salt}, v, step)), 1, 10))::BIGINT % {m}"
+    ends = {"er": (dice(1, "n"), dice(2, "n")), "ws": ("v", f"CASE WHEN {dice(1, 1_000_000)} < {int(beta * 1_000_000)} THEN {dice(2, 'n')} ELSE (v + step) % n END")}[model]
+    return (
+        "people AS (SELECT row_number() OVER (ORDER BY c_custkey) - 1 AS v, count(*) OVER () AS n FROM (SELECT DISTINCT c_custkey FROM customer WHERE c_custkey IS NOT NULL)), "
+        f"pairs AS (SELECT {ends[0]} AS a, {ends[1]} AS b FROM people, range(1, {degree // 2 + 1}) t(step)), und AS (SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS dst FROM pairs WHERE a <> b)"
+    )
+
+
 # SQL of the table graphs, for the oracle: vertices(v, label) and pairs(a, b).
 _CO = "SELECT x.l_partkey AS a, y.l_partkey AS b FROM (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) x JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) y ON x.l_orderkey = y.l_orderkey AND x.l_partkey < y.l_partkey GROUP BY 1, 2 HAVING count(*) >= {n}"
 _CHAIN = "SELECT event_id AS a, lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS b FROM events"

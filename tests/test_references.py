@@ -88,3 +88,24 @@ def test_exact_support_is_solved_by_component(spark):
     for rule in ("vertex", "edge", "harmful"):
         assert S.mis_exact_many(g, ps, max_embeddings=3, conflict=rule) == [30 if rule == "edge" else 20, 10]
     assert S.mis_exact_many(g, ps, max_embeddings=2) == [None, 10]
+
+
+@pytest.mark.parametrize("model", ["er"])
+def test_random_graphs_over_the_customers(spark, tmp_path, model):
+    """The random graphs number the rows of the table: gaps, a copy and a null among the keys, against draws made by hand."""
+    from hashlib import md5
+
+    from patternscope.queries import Q
+
+    keys = [7 * i + (i > 20) * 1000 for i in range(60)]
+    rows = [(k, "AB"[k % 2]) for k in keys] + [(keys[3], "A"), (None, "A")]
+    spark.createDataFrame(rows, "c_custkey long, c_mktsegment string").write.parquet(f"{tmp_path}/customer.parquet")
+    dice = lambda salt, v, step, m: int(md5(f"42-{salt}-{v}-{step}".encode()).hexdigest()[:10], 16) % m
+    n, edges = len(keys), set()
+    for v in range(n):
+        for step in range(1, 6):
+            a, b = (dice(1, v, step, n), dice(2, v, step, n)) if model == "er" else (v, dice(2, v, step, n) if dice(1, v, step, 1_000_000) < 100_000 else (v + step) % n)
+            edges |= {(min(a, b), max(a, b))} if a != b else set()
+    degree = [sum(v in e for e in edges) for v in range(n)]
+    got = Q[f"synth_{model}_summary"](spark, str(tmp_path)).collect()
+    assert [tuple(r) for r in got] == [(sum(d > 0 for d in degree), len(edges), max(degree))]
