@@ -421,8 +421,7 @@ def _summary(g) -> DataFrame:
 
 
 _add("synth_ba_summary", lambda s, d: _summary(synthetic_graph(s, "ba", 1000)))
-_add("synth_ws_summary", lambda s, d: _summary(synthetic_graph(s, "ws", 1000)))
-for _m in ("er",):
+for _m in ("er", "ws"):
     _add(f"synth_{_m}_summary", lambda s, d, m=_m: _summary(customer_random_graph(s, d, m)), f"WITH {customer_random_sql(_m)}, deg AS (SELECT v, count(*) AS degree FROM (SELECT src AS v FROM und UNION ALL SELECT dst FROM und) GROUP BY v) SELECT count(*) AS n, (sum(degree) / 2)::BIGINT AS edges, max(degree) AS max_degree FROM deg")
 
 # --- streaming -------------------------------------------------------------------------------------------------------

@@ -90,7 +90,7 @@ def test_exact_support_is_solved_by_component(spark):
     assert S.mis_exact_many(g, ps, max_embeddings=2) == [None, 10]
 
 
-@pytest.mark.parametrize("model", ["er"])
+@pytest.mark.parametrize("model", ["er", "ws"])
 def test_random_graphs_over_the_customers(spark, tmp_path, model):
     """The random graphs number the rows of the table: gaps, a copy and a null among the keys, against draws made by hand."""
     from hashlib import md5
