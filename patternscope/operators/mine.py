@@ -98,6 +98,12 @@ class Measure:
                     self.cache[loose[i].code] = out[i]  # nothing left to verify
         return [out[i] for i in numbered]
 
+    def least_images(self, patterns: list[Pattern]) -> list[float]:
+        """Least images where domains are exact, else infinity: a vertex's share is at most 1, so no fractional support is above."""
+        hists = exact_histograms(self.g, {i: p for i, p in enumerate(patterns) if exact_domains(p)})
+        of = lambda h, p: float(bounds(h, h, [len(o) for o in p.orbits], "min_image")[1])
+        return [of(hists[i], p) if i in hists else float("inf") for i, p in enumerate(patterns)]
+
     def _progressive(self, patterns: list[Pattern], tau: float) -> list[float]:
         self.upper([p for p in patterns if p.code not in self._tables])
         numbered = {self._tables[p.code][0]: p for p in patterns}
@@ -144,7 +150,7 @@ def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Patter
 def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 32, timeout_s: float | None = None, progressive: bool | None = None, options: dict | None = None) -> Run:
     """Best-first search for the ``k`` patterns of highest support ('density', or 'min_image' as the rival top-k engine does).
 
-    ``progressive`` (the default; fractional supports have no such form): a child's upper bound is the least of its parent's support, its edges' and what
+    ``progressive`` (the default; fractional supports have no such form, their children are bounded by least images): a child's upper bound is the least of its parent's support, its edges' and what
     its initial candidates allow, all children of a step in one job; the heap's best ``batch`` entries are evaluated together by
     growing lower and shrinking upper bounds. Otherwise supports come from all embeddings. ``ties='strict'`` keeps only what
     beats the k-th value, 'complete' also what equals it, and orders answers by support and code. Patterns of support 0 are no
@@ -164,8 +170,9 @@ def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int
                 ub = min([s, *(by_pair[frozenset((c.labels[a], c.labels[b]))] for a, b in c.edges)])
                 if worth(ub):
                     children.append((ub, c))
-        if m.progressive and children:
-            children = [(min(ub, own), c) for (ub, c), own in zip(children, m.upper([c for _, c in children]))]
+        own = m.upper if m.progressive else m.least_images if m.name == "fractional" else None
+        if own and children:
+            children = [(min(ub, least), c) for (ub, c), least in zip(children, own([c for _, c in children]))]
         for ub, c in children:
             if worth(ub):
                 heapq.heappush(heap, (-ub, str(c), c))

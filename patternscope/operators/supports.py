@@ -174,28 +174,34 @@ def embedding_items(g: PropertyGraph, patterns: list[Pattern], conflict: str = "
 def greedy_disjoint_many(g: PropertyGraph, patterns: list[Pattern], seed: int = 0) -> list[int]:
     """Size of a maximal family of disjoint embeddings of each pattern, in order of (conflict degree, seeded hash), chosen in
     parallel rounds for all patterns at once: a set goes in when it is the first at all of its vertices; what touches it goes
-    out. Equal to the sequential scan of that order. Per-vertex values are aggregates joined back, which a hub cannot overload."""
+    out. Equal to the sequential scan of that order. A set stays one row: what its vertices say is joined place by place, and the
+    first at every vertex are found among the vertices' best, so no table has a row per set and vertex."""
     total = [0] * len(patterns)
     if not patterns:
         return total
-    sets = cut(embedding_items(g, patterns).select("pid", F.xxhash64("items").alias("id"), "items"), "sets")
-    at = sets.select("pid", "id", F.explode("items").alias("v"))
-    degree = at.join(at.groupBy("pid", "v").agg(F.count("*").alias("here")), ["pid", "v"]).groupBy("pid", "id").agg(F.sum("here").alias("c"))
-    prio = F.struct(F.col("c"), F.xxhash64(F.lit(seed), F.col("id")).alias("h"), F.col("id")).alias("p")
-    left = cut(sets.join(degree, ["pid", "id"]).select("pid", "id", "items", prio), "disjoint")
+    sets = cut(embedding_items(g, patterns).select("pid", F.xxhash64("items").alias("id"), F.transform("items", lambda x: x.cast("long")).alias("items")), "sets")
+    places = range(max(p.n for p in patterns))
+    here = cut(sets.select("pid", F.explode("items").alias("v")).groupBy("pid", "v").agg(F.count("*").alias("here")), "degrees")
+    left = sets.withColumn("c", F.lit(0).cast("long"))
+    for i in places:
+        at = here.select("pid", F.col("v").alias("at"), "here")
+        left = left.withColumn("at", F.get("items", F.lit(i))).join(at, ["pid", "at"], "left").withColumn("c", F.col("c") + F.coalesce("here", F.lit(0))).drop("at", "here")
+    prio = F.struct(F.col("c"), F.xxhash64(F.lit(seed), F.col("id")).alias("h"), F.col("id"), F.size("items").alias("size")).alias("p")
+    left = cut(left.select("pid", "items", prio), "disjoint")
     while True:
-        at = left.select("pid", "id", "p", F.explode("items").alias("v"))
-        best = at.groupBy("pid", "v").agg(F.min("p").alias("best"))
-        chosen = at.join(best, ["pid", "v"]).groupBy("pid", "id").agg(F.min((F.col("p.id") == F.col("best.id")).cast("int")).alias("ok")).filter("ok = 1").select("pid", "id")
+        best = cut(left.select("pid", "p", F.explode("items").alias("v")).groupBy("pid", "v").agg(F.min("p").alias("p")), "best")
+        chosen = best.groupBy("pid", "p").agg(F.count("*").alias("n")).filter("n = p.size").select("pid", "p")
         chosen = cut(chosen, "chosen")
         got = chosen.groupBy("pid").agg(F.count("*").alias("n")).collect()  # a row per pattern
         if not got:
             return total
         for r in got:
             total[r.pid] += r.n
-        taken = left.join(chosen, ["pid", "id"], "left_semi").select("pid", F.explode("items").alias("v")).distinct()
-        hit = at.select("pid", "id", "v").join(taken, ["pid", "v"], "left_semi").select("pid", "id").distinct()
-        left = cut(left.join(hit, ["pid", "id"], "left_anti"), "disjoint")
+        # A chosen set is the best at each of its vertices.
+        taken = cut(best.join(chosen, ["pid", "p"], "left_semi").select("pid", F.col("v").alias("at")), "taken")
+        for i in places:
+            left = left.withColumn("at", F.get("items", F.lit(i))).join(taken, ["pid", "at"], "left_anti").drop("at")
+        left = cut(left.select("pid", "items", "p"), "disjoint")
 
 
 def greedy_disjoint(g: PropertyGraph, p: Pattern, seed: int = 0) -> int:

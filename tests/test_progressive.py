@@ -157,3 +157,14 @@ def test_writes_leave_no_shuffle_files(spark):
             break
         time.sleep(0.1)
     assert shuffles() <= before and spark.conf.get(scratch.CLEANUP, None) == was
+
+
+def test_fractional_children_are_bounded_by_least_images(spark):
+    """A rare label's wedges lie below the k-th answer by their images, and are not scored."""
+    labels = "A" * 6 + "B" * 6 + "CC"
+    g = make(spark, labels, [(a, b) for a in range(6) for b in range(6, 12) if (a + b) % 3 or a == b - 6] + [(0, 12), (6, 12), (7, 13), (0, 13), (5, 9), (1, 12)]).stored()
+    run = M.mine_topk(g, 2, "fractional", 2)
+    every = M.mine_bruteforce(g, 2, "fractional")
+    assert [s for s, _ in run.answers] == [s for s, _ in every[:2]]
+    tau = [s for s, p in every if len(p.edges) == 1][1]  # what the search starts with
+    assert run.stats["evaluated"] <= sum(S.min_image_of(h, p) >= tau for p, h in zip([p for _, p in every], S.histograms(g, [p for _, p in every])) if len(p.edges) == 2)
