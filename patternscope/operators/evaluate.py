@@ -108,16 +108,24 @@ def _columns(prefix: str, width: int) -> list[str]:
     return [f"{prefix}{c}" for c in range(width)]
 
 
-def exact_histograms(g: PropertyGraph, patterns: dict[int, Pattern]) -> dict[int, dict[int, int]]:
-    """By pattern whose domains are exact (see :func:`exact_domains`): masks of orbits with the number of vertices in them.
+def domains_of(g: PropertyGraph, own: DataFrame, state: list[str], keys: dict, names: list[str]) -> DataFrame:
+    """The distinct bit sets, each with the domains that it lies in as bits of the columns ``names``. ``keys``: what a domain asks
+    for, and its place."""
+    need = _columns("n", len(state))
+    rules = [(*n, *k) for n, k in zip(_bit_rows([((), bits) for bits in keys], len(state)), _bit_rows([((), {b}) for b in keys.values()], len(names)))]
+    rules = _small(g, rules, ", ".join(f"{c} long" for c in (*need, *names)))
+    holds = " AND ".join(f"{c} & {n} = {n}" for c, n in zip(state, need))
+    return cut(own.select(*state).distinct().join(rules, F.expr(holds)).groupBy(*state).agg(*(F.bit_or(c).alias(c) for c in names)), "domains")
+
 
-    A vertex carries one bit set of the tests that it passes, whatever the number of patterns: first counts of neighbours by
-    label, then, by sweep, which domains lie next to it. Patterns share tests that are the same. Neighbours at a pattern's leaf
-    are in its domain whenever the counts hold, so those arcs need no sweep. Domains are read off the distinct bit sets.
+def swept_bits(g: PropertyGraph, patterns: dict[int, Pattern]) -> tuple[DataFrame, list[str], dict[tuple[int, int], frozenset]]:
+    """A row per vertex with the tests that it passes as columns of bits, the names of the columns, and the bits that a vertex in the
+    domain of ``(pattern, u)`` has. For patterns whose domains are exact (see :func:`exact_domains`).
+
+    A vertex carries one bit set, whatever the number of patterns: first counts of neighbours by label, then, by sweep, which
+    domains lie next to it. Patterns share tests that are the same. Neighbours at a pattern's leaf are in its domain whenever the
+    counts hold, so those arcs need no sweep.
     """
-    out: dict[int, dict[int, int]] = {i: {} for i in patterns}
-    if not patterns:
-        return out
     tests: dict = {}
     passes: dict[tuple[int, int], frozenset] = {}
     for i, p in patterns.items():
@@ -136,13 +144,8 @@ def exact_histograms(g: PropertyGraph, patterns: dict[int, Pattern]) -> dict[int
         keys: dict = {}
         for i, _, w in arcs:
             keys.setdefault(passes[i, w], len(keys))
-        wide = len(keys) // BITS + 1
-        near = _columns(f"s{len(state)}_", wide)
-        need = _columns("n", len(state))
-        rules = [(*n, *k) for n, k in zip(_bit_rows([((), bits) for bits in keys], len(state)), _bit_rows([((), {b}) for b in keys.values()], wide))]
-        rules = _small(g, rules, ", ".join(f"{c} long" for c in (*need, *near)))
-        holds = " AND ".join(f"{c} & {n} = {n}" for c, n in zip(state, need))
-        domains = cut(own.select(*state).distinct().join(rules, F.expr(holds)).groupBy(*state).agg(*(F.bit_or(c).alias(c) for c in near)), "domains")
+        near = _columns(f"s{len(state)}_", len(keys) // BITS + 1)
+        domains = domains_of(g, own, state, keys, near)
         pairs = _small(g, sorted({(patterns[i].labels[u], patterns[i].labels[w]) for i, u, w in arcs}), "src_label string, dst_label string")
         ends = g.adj.join(pairs, ["src_label", "dst_label"], "left_semi").select(F.col("src").alias("v"), F.col("dst").alias("y"))
         reached = ends.join(own.join(domains, state).select(F.col("v").alias("y"), *near), "y").groupBy("v").agg(*(F.bit_or(c).alias(c) for c in near))
@@ -151,6 +154,15 @@ def exact_histograms(g: PropertyGraph, patterns: dict[int, Pattern]) -> dict[int
         first = len(state) * BITS
         passes = {(i, u): passes[i, u] | {first + keys[passes[i, w]] for w in patterns[i].neighbours[u] if len(patterns[i].neighbours[w]) > 1} for i, u in passes}
         state += near
+    return own, state, passes
+
+
+def exact_histograms(g: PropertyGraph, patterns: dict[int, Pattern]) -> dict[int, dict[int, int]]:
+    """By pattern whose domains are exact: masks of orbits with the number of vertices in them, read off the distinct bit sets."""
+    out: dict[int, dict[int, int]] = {i: {} for i in patterns}
+    if not patterns:
+        return out
+    own, state, passes = swept_bits(g, patterns)
     need = _columns("n", len(state))
     roles = _bit_rows([((i, k), passes[i, part[0]]) for i, p in patterns.items() for k, part in enumerate(p.orbits)], len(state))
     roles = _small(g, roles, "pid int, orbit int, " + ", ".join(f"{c} long" for c in need))

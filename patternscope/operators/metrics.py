@@ -21,7 +21,8 @@ def with_oer(rows: DataFrame) -> DataFrame:
 def support_accuracy(g: PropertyGraph, name: str, k: int = 20, measures=("density", "min_image", "fractional"), reference: str = "greedy", max_edges: int = 2) -> DataFrame:
     """Each measure's own top-k against the greedy or exact independent reference: one row per measure and pattern."""
     spark = g.edges.sparkSession
-    tops = [(m, s, p) for m in measures for s, p in mine_topk(g, k, m, max_edges).answers]
+    shared: dict = {}  # the measures meet the same patterns
+    tops = [(m, s, p) for m in measures for s, p in mine_topk(g, k, m, max_edges, shared=shared).answers]
     unique = list({p.code: p for _, _, p in tops}.values())
     found = S.mis_exact_many(g, unique) if reference == "exact" else S.greedy_disjoint_many(g, unique)
     known = {p.code: n for p, n in zip(unique, found)}

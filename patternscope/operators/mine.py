@@ -17,6 +17,9 @@ from ..plans.scratch import passing
 from . import supports as S
 from .evaluate import bounds, evaluate_many, exact_domains, exact_histograms, histograms, orbit_candidates
 
+#: Patterns with exact domains that one job scores by the fractional measure.
+MANY = 256
+
 ANSWERS = "rank int, code string, n_edges int, support double, family string"
 
 
@@ -66,19 +69,28 @@ class Deadline:
 
 class Measure:
     """Scores of patterns in batches. ``options`` go to the density solver (``level``, ``solver``, ``separable``) or, where
-    ``progressive``, to the evaluation (``use_lb``, ``select``, ``batch``, ``cap``)."""
+    ``progressive``, to the evaluation (``use_lb``, ``select``, ``batch``, ``cap``). ``shared``: exact histograms by pattern, which
+    several measures of one graph fill and read."""
 
-    def __init__(self, g: PropertyGraph, name: str, progressive: bool = False, options: dict | None = None):
+    def __init__(self, g: PropertyGraph, name: str, progressive: bool = False, options: dict | None = None, shared: dict | None = None):
         self.g, self.name, self.options = g, name, options or {}
         self.progressive = progressive and name in ("density", "min_image")
         self.cache: dict = {}
         self.stats = {"verifications": 0, "success": 0}
+        self.shared = {} if shared is None else shared
         self._tables: dict = {}  # code: (number, candidates)
         self._made = 0
 
     def edge(self, row) -> float:
         return float(row.density if self.name == "density" else row.min_image)
 
+    def _exact(self, patterns: dict[int, Pattern]) -> dict[int, dict[int, int]]:
+        """Histograms of the patterns whose domains are exact."""
+        exact = {i: p for i, p in patterns.items() if exact_domains(p)}
+        got = exact_histograms(self.g, {i: p for i, p in exact.items() if p not in self.shared})
+        self.shared.update((exact[i], h) for i, h in got.items())
+        return {i: self.shared[p] for i, p in exact.items()}
+
     def upper(self, patterns: list[Pattern]) -> list[float]:
         """Upper bounds from initial candidates; those of patterns that need verification are kept for the evaluation. The others are
         scored by the sets of vertices that pass the same tests, without a row per pattern and vertex."""
@@ -86,8 +98,8 @@ class Measure:
         self._made += len(patterns)
         sizes = {i: [len(o) for o in p.orbits] for i, p in numbered.items()}
         out = {}
-        exact = {i: p for i, p in numbered.items() if exact_domains(p)}
-        for i, hist in exact_histograms(self.g, exact).items():
+        exact = self._exact(numbered)
+        for i, hist in exact.items():
             out[i] = self.cache[numbered[i].code] = float(bounds(hist, hist, sizes[i], self.name)[1])
         if loose := {i: p for i, p in numbered.items() if i not in exact}:
             cand = orbit_candidates(self.g, loose)
@@ -98,11 +110,17 @@ class Measure:
                     self.cache[loose[i].code] = out[i]  # nothing left to verify
         return [out[i] for i in numbered]
 
-    def least_images(self, patterns: list[Pattern]) -> list[float]:
-        """Least images where domains are exact, else infinity: a vertex's share is at most 1, so no fractional support is above."""
-        hists = exact_histograms(self.g, {i: p for i, p in enumerate(patterns) if exact_domains(p)})
+    def fractional_bounds(self, patterns: list[Pattern], worth) -> list[float]:
+        """Least images where domains are exact, else infinity: a vertex's share is at most 1, so no fractional support is above.
+        Patterns that are ``worth`` more by that bound are scored, many in a job, as its cost is hardly theirs."""
+        hists = self._exact(dict(enumerate(patterns)))
         of = lambda h, p: float(bounds(h, h, [len(o) for o in p.orbits], "min_image")[1])
-        return [of(hists[i], p) if i in hists else float("inf") for i, p in enumerate(patterns)]
+        out = [of(hists[i], p) if i in hists else float("inf") for i, p in enumerate(patterns)]
+        todo = [p for i, p in enumerate(patterns) if i in hists and p.code not in self.cache and worth(out[i])]
+        for i in range(0, len(todo), MANY):
+            some = todo[i : i + MANY]
+            self.cache.update(zip((p.code for p in some), S.fractional_of(self.g, some)))
+        return [min(ub, self.cache.get(p.code, ub)) for ub, p in zip(out, patterns)]
 
     def _progressive(self, patterns: list[Pattern], tau: float) -> list[float]:
         self.upper([p for p in patterns if p.code not in self._tables])
@@ -147,16 +165,16 @@ def _edges(g: PropertyGraph, measure: Measure) -> tuple[list[tuple[float, Patter
 
 
 @passing()
-def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 32, timeout_s: float | None = None, progressive: bool | None = None, options: dict | None = None) -> Run:
+def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int = 3, ties: str = "complete", batch: int = 32, timeout_s: float | None = None, progressive: bool | None = None, options: dict | None = None, shared: dict | None = None) -> Run:
     """Best-first search for the ``k`` patterns of highest support ('density', or 'min_image' as the rival top-k engine does).
 
-    ``progressive`` (the default; fractional supports have no such form, their children are bounded by least images): a child's upper bound is the least of its parent's support, its edges' and what
+    ``progressive`` (the default; fractional supports have no such form, their children are bounded by least images, and those with exact domains scored together): a child's upper bound is the least of its parent's support, its edges' and what
     its initial candidates allow, all children of a step in one job; the heap's best ``batch`` entries are evaluated together by
     growing lower and shrinking upper bounds. Otherwise supports come from all embeddings. ``ties='strict'`` keeps only what
     beats the k-th value, 'complete' also what equals it, and orders answers by support and code. Patterns of support 0 are no
     answers. After ``timeout_s`` running jobs are cancelled and ``stats['complete']`` is False.
     """
-    m, run, began = Measure(g, measure, progressive is not False, options), Run(), time.time()
+    m, run, began = Measure(g, measure, progressive is not False, options, shared), Run(), time.time()
     answers: list = []
     heap: list = []
     tau = lambda: sorted((s for s, _ in answers), reverse=True)[k - 1] if len(answers) >= k else 0.0
@@ -170,7 +188,7 @@ def mine_topk(g: PropertyGraph, k: int, measure: str = "density", max_edges: int
                 ub = min([s, *(by_pair[frozenset((c.labels[a], c.labels[b]))] for a, b in c.edges)])
                 if worth(ub):
                     children.append((ub, c))
-        own = m.upper if m.progressive else m.least_images if m.name == "fractional" else None
+        own = m.upper if m.progressive else (lambda ps: m.fractional_bounds(ps, worth)) if m.name == "fractional" else None
         if own and children:
             children = [(min(ub, least), c) for (ub, c), least in zip(children, own([c for _, c in children]))]
         for ub, c in children:

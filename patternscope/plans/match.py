@@ -67,8 +67,9 @@ def shape_embeddings(g: PropertyGraph, p: Pattern) -> DataFrame:
     return rows.select(F.concat_ws("|", *(f"l{v}" for v in range(p.n))).alias("labels"), *(f"u{v}" for v in range(p.n)))
 
 
-def pattern_embeddings(g: PropertyGraph, patterns: list[Pattern]) -> DataFrame:
+def pattern_embeddings(g: PropertyGraph, patterns: list[Pattern], first: DataFrame | None = None) -> DataFrame:
     """Embeddings of patterns that share one unlabelled edge list, in one chain: ``pattern_id`` (their place) and ``u0..``.
+    ``first(v)``: the only vertices that the chain may begin at (see :func:`order_vertices`).
 
     The label tuples are a broadcast table of the patterns asked for, so its size is theirs.
     """
@@ -78,6 +79,8 @@ def pattern_embeddings(g: PropertyGraph, patterns: list[Pattern]) -> DataFrame:
     live = spark.createDataFrame([(i, *q.labels) for i, q in enumerate(patterns)], "pattern_id int, " + ", ".join(f"l{v} string" for v in range(p.n)))
     order = order_vertices(bare)
     rows = g.adj.select(F.col("src").alias(f"u{order[0]}"), F.col("dst").alias(f"u{order[1]}"), F.col("src_label").alias(f"l{order[0]}"), F.col("dst_label").alias(f"l{order[1]}"))
+    if first is not None:
+        rows = rows.join(first.select(F.col("v").alias(f"u{order[0]}")).distinct(), f"u{order[0]}", "left_semi")
     for i in range(2, p.n + 1):
         # Rows whose labels so far begin no asked pattern end here.
         rows = rows.join(F.broadcast(live.select(*(f"l{v}" for v in order[:i])).distinct()), [f"l{v}" for v in order[:i]], "left_semi")

@@ -168,3 +168,65 @@ def test_fractional_children_are_bounded_by_least_images(spark):
     assert [s for s, _ in run.answers] == [s for s, _ in every[:2]]
     tau = [s for s, p in every if len(p.edges) == 1][1]  # what the search starts with
     assert run.stats["evaluated"] <= sum(S.min_image_of(h, p) >= tau for p, h in zip([p for _, p in every], S.histograms(g, [p for _, p in every])) if len(p.edges) == 2)
+
+
+def sequential(g, p):
+    """The scan of all sets in the greedy order, on the driver."""
+    sets = [(r.id, r.h, frozenset(r["items"])) for r in S.embedding_items(g, [p]).selectExpr("items", "xxhash64(items) AS id", "xxhash64(0, xxhash64(items)) AS h").collect()]
+    at = {}
+    for _, _, s in sets:
+        for v in s:
+            at[v] = at.get(v, 0) + 1
+    taken, count = set(), 0
+    for _, _, s in sorted(sets, key=lambda x: (sum(at[v] for v in x[2]), x[1], x[0])):
+        if not s & taken:
+            taken |= s
+            count += 1
+    return count
+
+
+def hubs(shared=()):
+    """Three hubs U with A and B leaves and a chain through the leaves; ``shared`` ties leaves to further hubs."""
+    labels = "UUU" + "AABAB" * 3
+    own = [(h, 3 + 5 * h + i) for h in range(3) for i in range(5)]
+    return labels, own + [(3 + 5 * h + i, 4 + 5 * h + i) for h in range(3) for i in range(4)] + list(shared)
+
+
+HUB_PATTERNS = [Pattern.of("AU", [(0, 1)]), Pattern.of("AUB", [(0, 1), (1, 2)]), Pattern.of("AUA", [(0, 1), (1, 2)]), Pattern.of("UAB", [(0, 1), (1, 2)]), Pattern.of("UAA", [(0, 1), (1, 2)]), Pattern.of("AB", [(0, 1)]), Pattern.of("AAB", [(0, 1), (1, 2)]), Pattern.of("UAB", [(0, 1), (1, 2), (0, 2)]), Pattern.of("UAAB", [(0, 1), (0, 2), (0, 3)])]
+
+
+def test_greedy_counts_apart_sets_by_one_vertex(spark, monkeypatch):
+    """Rounds, scans and counts by a common vertex agree with the sequential scan, with leaves of one hub and of two."""
+    g = make(spark, *hubs([(0, 8)])).stored()
+    want = [sequential(g, p) for p in HUB_PATTERNS]
+    assert S.greedy_disjoint_many(g, HUB_PATTERNS) == want == S.greedy_disjoint_many(g, HUB_PATTERNS, scan=0)
+    assert S._key_roles(g, HUB_PATTERNS)[1] == 1
+    labels, edges = random_graph(11, 30, "ABC", 0.15)
+    g = make(spark, labels, edges).stored()
+    ps = [Pattern.of(x, [(0, 1), (1, 2)]) for x in ("ABC", "AAB", "BAB", "CCC")]
+    assert S.greedy_disjoint_many(g, ps) == [sequential(g, p) for p in ps] == S.greedy_disjoint_many(g, ps, scan=0)
+
+    def none(*_, **__):
+        raise AssertionError("embeddings of stars that meet no others")
+
+    g = make(spark, *hubs()).stored()
+    monkeypatch.setattr(S, "embedding_items", none)
+    assert S.greedy_disjoint_many(g, HUB_PATTERNS[:3]) == [3, 3, 3]
+
+
+def test_fractional_supports_of_exact_domains_build_no_images(spark, monkeypatch):
+    """All patterns in one pass over the edges: the same supports as from a row per pattern and image."""
+    labels, edges = random_graph(7, 40, "ABCD", 0.12)
+    names = "ABCD"
+    ps = [Pattern.of((a, b), [(0, 1)]) for a in names for b in names if a <= b]
+    ps += [Pattern.of((a, b, c), [(0, 1), (1, 2)]) for a in names for b in names for c in names if a <= c]
+    ps += [Pattern.of("ABCD", [(0, 1), (1, 2), (2, 3)]), Pattern.of("AABC", [(0, 1), (0, 2), (0, 3)])]
+    for es in (edges, edges + [(0, v) for v in range(1, 40)]):
+        g = make(spark, labels, es).stored()
+        arcs = spark.createDataFrame([(i, a, b) for i, p in enumerate(ps) for a in range(p.n) for b in p.neighbours[a]], "pattern_id int, u int, x int")
+        rows = {r.pattern_id: r.fractional for r in S.fractional_table(g, S.images_of(g, ps), "pattern_id", arcs).collect()}
+        with monkeypatch.context() as m:
+            m.setattr(S, "images_of", None)
+            got = S.fractional_of(g, ps)
+            few = {r.pattern_id: r.fractional for r in S.exact_fractional(g, dict(enumerate(ps)), rows=3).collect()}
+        assert all(abs(x - rows.get(i, 0.0)) <= 1e-6 and abs(x - few.get(i, 0.0)) <= 1e-6 for i, x in enumerate(got))
