@@ -11,10 +11,15 @@ from .plans.scratch import cut
 
 
 class PropertyGraph:
-    """Simple, undirected, vertex-labelled. Build with :meth:`from_edges` to enforce that, or directly from clean tables."""
+    """Simple, undirected, vertex-labelled. Build with :meth:`from_edges` to enforce that, or directly from clean tables. Without
+    ``vertices`` they are the ends of the edges."""
 
-    def __init__(self, vertices: DataFrame, edges: DataFrame):
-        self.vertices, self.edges = vertices, edges
+    def __init__(self, vertices: DataFrame | None, edges: DataFrame):
+        self.ends_only, self.edges = vertices is None, edges
+        self.vertices = self._ends() if vertices is None else vertices
+
+    def _ends(self) -> DataFrame:
+        return self.edges.select(F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("src_label").alias("label")), F.struct(F.col("dst").alias("v"), F.col("dst_label").alias("label")))).alias("e")).select("e.*").distinct()
 
     @staticmethod
     def from_edges(vertices: DataFrame, pairs: DataFrame) -> "PropertyGraph":
@@ -45,7 +50,8 @@ class PropertyGraph:
 
     def stored(self) -> "PropertyGraph":
         """The same graph over tables in the shared folder, for the many plans of a search. The adjacency stays a view of the edges."""
-        g = PropertyGraph(cut(self.vertices, "vertices"), cut(self.edges, "edges"))
+        g = PropertyGraph(None if self.ends_only else self.vertices, cut(self.edges, "edges"))
+        g.vertices = cut(g.vertices, "vertices")  # ends are read off the stored edges, which are derived once
         g.__dict__["profile"] = cut(g.label_profile(), "profile")
         return g
 

@@ -30,9 +30,7 @@ def copurchase_graph(spark: SparkSession, sf_dir: str, min_orders: int = 2, labe
     a, b = lines.withColumnRenamed("l_partkey", "a"), lines.withColumnRenamed("l_partkey", "b")
     pairs = a.join(b, "l_orderkey").filter("a < b").groupBy("a", "b").agg(F.count("*").alias("n")).filter(F.col("n") >= min_orders)
     part = read(spark, sf_dir, "part").select(F.col("p_partkey").cast("long").alias("v"), F.col(label).alias("label"))
-    g = PropertyGraph.from_edges(part, pairs)
-    ends = g.edges.select(F.explode(F.array(F.struct(F.col("src").alias("v"), F.col("src_label").alias("label")), F.struct(F.col("dst").alias("v"), F.col("dst_label").alias("label")))).alias("e"))
-    return PropertyGraph(ends.select("e.*").distinct(), g.edges)
+    return PropertyGraph(None, PropertyGraph.from_edges(part, pairs).edges)
 
 
 def event_graph(spark: SparkSession, sf_dir: str, hubs: bool = True, bands: int = 0, chains: bool = True) -> PropertyGraph:
